@@ -4,8 +4,9 @@ from __future__ import annotations
 
 from mixspark import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import byte_bpe, token_counts
+from . import byte_bpe, decontamination, minhash, neighbours, quality, secrets, sharding, token_counts, tool_calls, toxicity
 from .common import table
 
 
@@ -13,9 +14,46 @@ def op1_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.token_counts(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op2_tool_calls(spark: SparkSession, sf_dir: str) -> DataFrame:
+    messages = table(spark, sf_dir, "conversations")
+    calls, results = tool_calls.exchanges(messages)
+    more_calls, more_results = tool_calls.parse_messages(messages)
+    return tool_calls.link(calls.unionByName(more_calls), results.unionByName(more_results), (tool_calls.REPLY,)).withColumn("errors", F.concat_ws(",", "errors"))
+
+
+def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontamination.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op4_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_bpe.round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), pattern=_tokenizer_assets.PATTERN)
 
 
-QUERIES = {"op1_token_counts": op1_token_counts, "op4_byte_bpe": op4_byte_bpe}
+def op5_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.secret_digest(table(spark, sf_dir, "documents"))
+
+
+def op6_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.near_duplicates(table(spark, sf_dir, "documents"), minhash.Params(width=2))
+
+
+def op7_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neighbours.nearest(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0, 20)
+
+
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return toxicity.scores(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
+
+
+def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sharding.interleaved_shards(table(spark, sf_dir, "documents"), 24)
+
+
+def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return quality.scores(docs, quality.train(docs, table(spark, sf_dir, "labels")))
+
+
+QUERIES = {f.__name__: f for f in (op1_token_counts, op2_tool_calls, op3_decontamination, op4_byte_bpe, op5_secrets, op6_minhash, op7_neighbours, op8_toxicity, op9_sharding, op10_quality)}
 ORACLES: dict[str, str] = {}
