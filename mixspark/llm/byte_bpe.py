@@ -19,8 +19,8 @@ from pyspark.sql import functions as F
 
 from .token_counts import SPLIT, Remembered, splitter
 
-#: Pieces whose ids a worker remembers; beyond it the memory is emptied (results do not change).
-REMEMBERED_PIECES = 500_000
+#: Pieces whose ids a worker remembers; beyond it the older half is forgotten (results do not change).
+REMEMBERED_PIECES = 800_000
 #: Bits of a word of the bitmap, as a power of two: Python's integers make wide words as cheap as 64-bit ones.
 WORD = 8
 EMPTY_SHA256 = hashlib.sha256(b"").hexdigest()
@@ -39,18 +39,18 @@ class ByteBPE:
         self.words = [0] * ((top >> WORD) + 1)  # a bit for each rank whose bucket is filled; all empty between pieces
         self.pieces = splitter(pattern)
         self.ids = Remembered(lambda piece: tuple(self.encode_piece(piece.encode())), REMEMBERED_PIECES)
-        self.decimal = Remembered(lambda piece: (b"".join(b"%d " % i for i in self.ids[piece]), len(self.ids[piece])), REMEMBERED_PIECES)
+        self.written = Remembered(self._written, REMEMBERED_PIECES)
 
     def encode_piece(self, data: bytes) -> list[int]:
         whole = self.rank.get(data)
         if whole is not None:
             return [whole]
         n, rank, words, low = len(data), self.rank.get, self.words, (1 << WORD) - 1
-        end, before, after = list(range(1, n + 1)), list(range(-1, n - 1)), list(range(1, n + 1))
+        after, before, now = list(range(1, n + 1)), list(range(-1, n - 1)), [None] * n  # now: rank of the pair at a position
         buckets: dict[int, list[int]] = {}
         summary = 0  # a bit for each word that isn't empty
         for i in range(n - 1):
-            r = rank(data[i : i + 2])
+            r = now[i] = rank(data[i : i + 2])
             if r is not None:
                 if r in buckets:
                     buckets[r].append(i)
@@ -62,47 +62,62 @@ class ByteBPE:
             w = (summary & -summary).bit_length() - 1
             x = words[w]
             r = (w << WORD) + (x & -x).bit_length() - 1
-            x &= x - 1
-            words[w] = x
+            words[w] = x = x & (x - 1)
             if not x:
                 summary &= summary - 1
             bucket = buckets.pop(r)
             if len(bucket) > 1:
                 bucket.sort()
             for at, i in enumerate(bucket):
-                j = after[i]
-                if not end[i] or j >= n or rank(data[i : end[j]]) != r:
+                if now[i] != r:
                     continue  # stale
-                last = end[i] = end[j]
-                end[j] = 0
-                k, h, lower = after[j], before[i], False
-                after[i] = k
-                new = []
+                j = after[i]
+                k = after[i] = after[j]
+                now[i] = now[j] = None
+                least = r + 1
                 if k < n:
                     before[k] = i
-                    new.append((i, rank(data[i : end[k]])))
+                    q = rank(data[i : after[k]])
+                    if q is not None:
+                        now[i] = least = q
+                        if q in buckets:
+                            buckets[q].append(i)
+                        else:
+                            buckets[q] = [i]
+                            summary |= 1 << (q >> WORD)
+                            words[q >> WORD] |= 1 << (q & low)
+                h = before[i]
                 if h >= 0:
-                    new.append((h, rank(data[h:last])))
-                for place, q in new:
+                    q = now[h] = rank(data[h:k])
                     if q is not None:
+                        if q < least:
+                            least = q
                         if q in buckets:
-                            buckets[q].append(place)
+                            buckets[q].append(h)
                         else:
-                            buckets[q] = [place]
+                            buckets[q] = [h]
                             summary |= 1 << (q >> WORD)
                             words[q >> WORD] |= 1 << (q & low)
-                        lower |= q <= r
-                if lower and at + 1 < len(bucket):  # a lower rank goes first: the rest waits again
-                    buckets.setdefault(r, []).extend(bucket[at + 1 :])
-                    summary |= 1 << w
-                    words[w] |= 1 << (r & low)
+                if least <= r and at + 1 < len(bucket):  # a lower rank goes first: the rest waits again
+                    if r in buckets:
+                        buckets[r] += bucket[at + 1 :]
+                    else:
+                        buckets[r] = bucket[at + 1 :]
+                        summary |= 1 << w
+                        words[w] |= 1 << (r & low)
                     break
         out, i = [], 0
         while i < n:
-            out.append(self.rank[data[i : end[i]]])
-            i = after[i]
+            j = after[i]
+            out.append(self.rank[data[i:j]])
+            i = j
         return out
 
+    def _written(self, piece: str) -> tuple[bytes, bytes]:
+        """A piece's ids in decimal, each with a blank after it, and the bytes that these ids decode to."""
+        ids = self.encode_piece(piece.encode())
+        return b"".join([b"%d " % i for i in ids]), self.decode(ids)
+
     def encode(self, text: str) -> list[int]:
         return [i for piece in map(self.ids.__getitem__, self.pieces(text)) for i in piece]
 
@@ -148,21 +163,18 @@ def round_trip(docs: DataFrame, ranks: str, *, pattern: str = SPLIT, id_col: str
 
     def run(batches):
         bpe = coder(ranks, pattern)
-        piece_ids, decimal, split, token = bpe.ids.__getitem__, bpe.decimal.__getitem__, bpe.pieces, bpe.token.__getitem__
+        written, split = bpe.written.__getitem__, bpe.pieces
         for b in batches:
             n, ids_sha, text_sha = [], [], []
             for t in b.column(1).to_pylist():
                 if not t:
                     n.append(0), ids_sha.append(EMPTY_SHA256), text_sha.append(EMPTY_SHA256)
                     continue
-                pieces = split(t)
-                written = [decimal(p) for p in pieces]
-                n.append(sum(w[1] for w in written))
-                ids_sha.append(hashlib.sha256(b"".join([w[0] for w in written])[:-1]).hexdigest())
-                back = hashlib.sha256()
-                for p in range(0, len(pieces), 4096):
-                    back.update(b"".join([token(i) for ids in map(piece_ids, pieces[p : p + 4096]) for i in ids]))
-                text_sha.append(back.hexdigest())
+                pairs = list(map(written, split(t)))
+                ids = b"".join([p[0] for p in pairs])
+                n.append(ids.count(b" "))
+                ids_sha.append(hashlib.sha256(ids[:-1]).hexdigest())
+                text_sha.append(hashlib.sha256(b"".join([p[1] for p in pairs])).hexdigest())
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(ids_sha, pa.string()), pa.array(text_sha, pa.string())], names=[id_col, "n_tokens", "ids_sha256", "decoded_sha256"])
 
     src = docs.select(F.col(id_col), F.col(text_col).cast("string").alias("text"))

@@ -20,7 +20,7 @@ import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-#: Pieces whose counts a worker remembers; beyond it the memory is emptied (results do not change).
+#: Pieces whose counts a worker remembers; beyond it the older half is forgotten (results do not change).
 REMEMBERED_PIECES = 1_000_000
 REMEMBERED_PAIRS = 300_000
 
@@ -68,16 +68,20 @@ def _printable_bytes() -> dict[str, int]:
 
 
 class Remembered(dict):
-    """A bounded memory of a function's values."""
+    """A bounded memory of a function's values in two generations: what is asked for again outlives the older half."""
 
     def __init__(self, f, limit: int):
         super().__init__()
-        self.f, self.limit = f, limit
+        self.f, self.limit, self.older = f, limit // 2, {}
 
     def __missing__(self, key):
+        value = self.older.get(key)
+        if value is None:
+            value = self.f(key)
         if len(self) >= self.limit:
+            self.older = dict(self)
             self.clear()
-        value = self[key] = self.f(key)
+        self[key] = value
         return value
 
 
