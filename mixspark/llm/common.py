@@ -2,27 +2,19 @@
 
 from __future__ import annotations
 
-import os
 import tempfile
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..session import find_package
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     find_package(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def find_package(spark: SparkSession) -> None:
-    """Let Python workers import this package from where the driver has it, if they see that folder and have it nowhere else."""
-    home = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
-    environment = spark.sparkContext.environment
-    known = environment.get("PYTHONPATH", "").split(os.pathsep)
-    if home not in known:
-        environment["PYTHONPATH"] = os.pathsep.join([*filter(None, known), home])
-
-
 def shared_folder(spark: SparkSession) -> str:
     """The folder that driver and executors share: spark.checkpoint.dir, and only where that is unset a temporary one."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
@@ -40,6 +32,12 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def cut_narrow(df: DataFrame, per_part: int = 200_000) -> DataFrame:
+    """cut for rows of a few numbers: read back in as many partitions as they are worth, so that later shuffles write few files."""
+    done = cut(df)
+    return done.coalesce(max(1, done.count() // per_part))
+
+
 def bounded_rows(df: DataFrame, key: str, n: int, seed: str = "") -> list:
     """At most n rows, the same ones whatever the partitioning: those with the smallest hash of key."""
     return df.orderBy(F.xxhash64(F.lit(seed), F.col(key)), F.col(key)).limit(n).collect()
