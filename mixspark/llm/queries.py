@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from . import byte_bpe, decontamination, minhash, neighbours, quality, secrets, sharding, token_counts, tool_calls, toxicity
 from .common import table
+from .oracles import ORACLES
 
 
 def op1_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -56,4 +57,6 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_token_counts, op2_tool_calls, op3_decontamination, op4_byte_bpe, op5_secrets, op6_minhash, op7_neighbours, op8_toxicity, op9_sharding, op10_quality)}
-ORACLES: dict[str, str] = {}
+
+
+__all__ = ["ORACLES", "QUERIES"]
