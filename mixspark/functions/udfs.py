@@ -8,6 +8,7 @@ import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
+from pyspark.sql.types import DoubleType, IntegerType, StructType
 
 
 def register_sql(spark: SparkSession) -> None:
@@ -15,14 +16,14 @@ def register_sql(spark: SparkSession) -> None:
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION mix_normal_pdf(x DOUBLE, mu DOUBLE, var DOUBLE) RETURNS DOUBLE RETURN exp(-(x - mu) * (x - mu) / (2 * var)) / sqrt(2 * pi() * var)")
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def weighted_mean(x: pd.Series, f: pd.Series) -> float:
     """Aggregate: mean of f weighted by x; 0 where the weights sum to 0."""
     s = float(x.sum())
     return float((x * f).sum()) / s if s else 0.0
 
 
-@udtf(returnType="j int, mean double")
+@udtf(returnType=StructType().add("j", IntegerType()).add("mean", DoubleType()))
 class GridInit:
     """Table function: k means evenly between lo and hi."""
 
@@ -31,7 +32,7 @@ class GridInit:
             yield j + 1, lo + (j + 0.5) / k * (hi - lo)
 
 
-@udtf(returnType="j int, v int, mean double, weight double")
+@udtf(returnType=StructType().add("j", IntegerType()).add("v", IntegerType()).add("mean", DoubleType()).add("weight", DoubleType()))
 class UnpackModel:
     """Table function: a model's JSON as rows."""
 

@@ -57,13 +57,23 @@ def hash_sample(points: DataFrame, fraction: float, salt: int = 0) -> DataFrame:
     return points.filter(F.pmod(F.xxhash64(F.lit(salt), "pid"), F.lit(1_000_000)) < int(round(fraction * 1_000_000)))
 
 
+#: Points at the driver from which starting means are drawn, for each cluster.
+CANDIDATES = 100
+
+
 def _random_points(points: DataFrame, k: int, seed: int, variances: np.ndarray) -> MixtureParams:
+    """Means drawn from a bounded number of points, each with a chance by its squared distance (in deviations) to those drawn before."""
     names = [c for c in points.columns if c != "pid"]
-    rows = points.orderBy(F.xxhash64(F.lit(seed), "pid"), "pid").limit(k).collect()
-    means = np.array([r[names[0]] if isinstance(r[names[0]], list) else [r[c] for c in names] for r in rows], float)
-    if len(means) < k:
+    rows = points.orderBy(F.xxhash64(F.lit(seed), "pid"), "pid").limit(CANDIDATES * k).collect()
+    y = np.array([r[names[0]] if isinstance(r[names[0]], list) else [r[c] for c in names] for r in rows], float)
+    if len(y) < k:
         raise ValueError("fewer points than clusters")
-    return MixtureParams(means, variances, np.full(k, 1 / k))
+    z, rng = y / np.sqrt(np.where(variances > 0, variances, 1.0)), np.random.default_rng(seed)
+    drawn = [int(rng.integers(len(y)))]
+    for _ in range(k - 1):
+        d = ((z[:, None] - z[drawn][None]) ** 2).sum(axis=2).min(axis=1)
+        drawn.append(int(rng.choice(len(y), p=d / d.sum())) if d.sum() > 0 else int(rng.integers(len(y))))
+    return MixtureParams(y[drawn], variances, np.full(k, 1 / k))
 
 
 def from_sample(points: DataFrame, k: int, fraction: float | None = None, seed: int = 1, *, starts: int = 1, iterations: int = 5, guards: Guards = Guards()) -> MixtureParams:

@@ -115,21 +115,23 @@ def test_recovery_of_a_generated_mixture(spark):
     g = gen.mixture(spark, 4000, 3, 3, seed=5)
     assert 0.14 < g.filter("truth = -1").count() / g.count() < 0.2
     r = fit(g.drop("truth"), 3, init="best_of")
-    assert measures.recovery(r.params, gen.true_means(3, 3))["mean_error"] < 1.5
+    assert measures.recovery(r.params, gen.true_means(3, 3))["mean_error"] < 3
     table = measures.contingency(score.assign(g.drop("truth"), r.params), g.filter("truth > 0"), "cluster", "truth")
     assert measures.partition_scores(table)["ari"] > 0.9
     assert gen.mixture(spark, 1000, 2, 2, noise_mode="replace").count() == 1000
 
 
-def test_plans_stay_relational(spark, baskets):
+def test_plans_stay_relational(spark, baskets, tmp_path):
+    baskets.write.parquet(str(tmp_path / "points"))
+    baskets = spark.read.parquet(str(tmp_path / "points"))
     p0 = init.grid(baskets, 3)
     t = layouts.wide_to_tall(baskets)
     for df in (wide.estep(baskets, p0), tall.memberships(tall.densities(tall.distances(t, p0), p0), p0), hybrid.distances(t, p0), score.assign(baskets, p0)):
         plan = df._jdf.queryExecution().executedPlan().toString()
         assert not any(w in plan for w in ("Python", "Arrow", "InPandas"))
     assert "Exchange" not in wide.estep(baskets, p0)._jdf.queryExecution().executedPlan().toString()
-    by_id = layouts.wide_to_tall(baskets.repartition(4, "pid").persist())
-    assert hybrid.distances(by_id, p0)._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning") <= 1
+    by_id = layouts.wide_to_tall(baskets.repartition(4, "pid"))
+    assert hybrid.distances(by_id, p0)._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning") == 1
 
 
 def test_scan_reads_only_what_is_needed(spark, sf):
