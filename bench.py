@@ -42,6 +42,7 @@ def per_iteration(points, k: int, strategy: str, p: int, reps: int = 3) -> float
 
 def scaling(spark) -> dict:
     """The synthetic study: seconds an iteration by dimensions, clusters and points, with the straight line's R squared."""
+    from mixspark.driver import StopRule, fit
     from mixspark.plans.cost import fit_slope
     from mixspark.sources import features, gen
     from mixspark.sources.layouts import numbered
@@ -68,6 +69,10 @@ def scaling(spark) -> dict:
     for strategy in ("wide", "tall", "hybrid", "hybrid_sequential", "hybrid_parallel", "fused_sql", "fused_arrow"):
         t = per_iteration(pts, 9, strategy, 6)
         out[f"retail_{strategy}"] = {"sec": round(t, 3), "points_per_s": round(n / t), "terms_per_s": round(n * 54 / t)}
+    big = gen.mixture(spark, 1_545_075, 6, 9, noise_mode="replace").drop("truth").repartition(CPUS).persist()
+    big.count()
+    out["published_size"] = {"n": 1_545_075, "p": 6, "k": 9, "sec_5_iterations": round(timed(lambda: fit(big, 9, stop=StopRule(-1.0, 5))), 1)}
+    big.unpersist()
     from pyspark.sql import functions as F
 
     from mixspark import init
