@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, cut_narrow
 
 
 def _state(e: DataFrame) -> tuple:
@@ -20,7 +20,7 @@ def components(edges: DataFrame) -> DataFrame:
     Every round is cut to the shared folder. Rounds grow with the logarithm of the longest path.
     """
     e = edges.filter("a <> b").select(F.least("a", "b").alias("lo"), F.greatest("a", "b").alias("hi")).distinct()
-    e = cut(e)
+    e = cut_narrow(e)
     state = _state(e)
     while state[0]:
         both = e.select(F.col("lo").alias("u"), F.col("hi").alias("v")).union(e.select("hi", "lo"))
@@ -28,7 +28,7 @@ def components(edges: DataFrame) -> DataFrame:
         large = both.filter("v > u").join(least, "u").select(F.col("m").alias("lo"), F.col("v").alias("hi")).distinct()
         small = large.groupBy("hi").agg(F.min("lo").alias("m"))
         e2 = large.join(small, "hi").select("m", F.explode(F.array("lo", "hi")).alias("hi")).filter("m <> hi").select(F.col("m").alias("lo"), "hi").distinct()
-        e = cut(e2)
+        e = cut(e2.coalesce(max(1, state[0] // 200_000)))
         before, state = state, _state(e)
         if state == before:
             break

@@ -4,11 +4,14 @@ One pass hashes each text's word shingles and takes `bands * rows` minima. Group
 every minimum only the low `bits` bits stay, packed into longs. Documents with equal shingle sets form one class at once
 (pre-aggregated by a digest of the set), and classes are what is compared:
 
-1. in each band bucket every class is a candidate link to the bucket's smallest class (one row a member, never all pairs);
-   packed signatures give the collision-corrected similarity by bit counts, and the best candidates are confirmed on full sets;
-2. buckets that then still hold classes of different components are searched again, only between components: the members
-   outside the bucket's largest component against the others, under the same bit-count test inside the join, confirmed on
-   full sets likewise. Links inside a component can't change the result.
+1. Stars. In each band bucket every class is a candidate link to one center: the class that shares most with others (the sum of
+   its buckets' sizes), as the text that copies were made from does. Packed signatures give the collision-corrected similarity by
+   bit counts, and each class's best candidates are confirmed on full sets: one row a member, never all pairs of a bucket.
+2. Stars again among what a bucket still holds outside its largest component.
+3. Rest. Buckets that still hold several components are searched to the end, only between components, as links inside one
+   can't change the result. Against a large component a class is compared with all of its members in blocks of bounded size,
+   with intersections of whole blocks as one matrix product and one link a class as outcome. Classes of small components are
+   paired inside the bucket join, under the same bit-count test, and confirmed on full sets.
 
 So each candidate pair that could join two components is checked, however large a bucket is. A link is missed only if none of
 the bands collide (under 1e-6 at the threshold with the default parameters) or the estimate errs by over five deviations.
@@ -29,7 +32,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, cut_narrow
 from .components import components
 
 _MIX1, _MIX2, _FOLD = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53), np.uint64(0x9E3779B97F4A7C15)
@@ -142,17 +145,28 @@ def _passes(p: Params) -> Column:
     return (F.least("n", "n2") * 100 >= F.greatest("n", "n2") * p.percent) & (estimate(F.col("sig"), F.col("sig2"), p) >= p.percent / 100 - p.slack)
 
 
-def confirm(pairs: DataFrame, docs: DataFrame, p: Params, id_col: str, text_col: str) -> DataFrame:
-    """The pairs (a, b) whose full shingle sets reach the threshold. Texts that are in no pair are filtered out before hashing."""
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct()
+#: Ids up to which the filter of texts is broadcast (16 bytes each) instead of shuffling the texts.
+BROADCAST_IDS = 1_000_000
+
+
+def _sets(ids: DataFrame, docs: DataFrame, p: Params, id_col: str, text_col: str) -> DataFrame:
+    """id, set (packed sorted hashes) of the given distinct ids; other texts are filtered out before hashing."""
 
     def hashed(batches):
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([shingle_set(t, p.width).tobytes() for t in b.column(1).to_pylist()], pa.binary())], names=["id", "set"])
 
+    ids = cut_narrow(ids)
+    if ids.count() <= BROADCAST_IDS:
+        ids = F.broadcast(ids)
     src = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
-    # rows that repeat an id: the smallest digest's text stands for it, the same one everywhere
-    sets = cut(src.join(ids, "id", "left_semi").mapInArrow(hashed, "id long, set binary").dropDuplicates(["id"]))
+    found = src.join(ids, "id", "left_semi").mapInArrow(hashed, "id long, set binary")
+    return cut(found.groupBy("id").agg(F.min("set").alias("set")))  # rows that repeat an id: the same one everywhere
+
+
+def confirm(pairs: DataFrame, docs: DataFrame, p: Params, id_col: str, text_col: str) -> DataFrame:
+    """The pairs (a, b) whose full shingle sets reach the threshold."""
+    sets = _sets(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), docs, p, id_col, text_col)
 
     def compared(batches):
         for b in batches:
@@ -168,33 +182,117 @@ def confirm(pairs: DataFrame, docs: DataFrame, p: Params, id_col: str, text_col:
     return with_both.select("a", "b", "set_a", "set_b").mapInArrow(compared, "a long, b long")
 
 
+def intersections(xs: list[np.ndarray], ys: list[np.ndarray]) -> np.ndarray:
+    """Intersection sizes of all pairs of two lists of sorted distinct hashes, by matrix products over slices of the common hashes."""
+    out = np.zeros((len(xs), len(ys)), np.float32)
+    common = np.intersect1d(np.unique(np.concatenate(xs)), np.unique(np.concatenate(ys)), assume_unique=True)
+    for i in range(0, len(common), 4096):
+        part = common[i : i + 4096]
+
+        def marks(sets, part=part):
+            m = np.zeros((len(sets), len(part)), np.float32)
+            for r, s in enumerate(sets):
+                m[r, np.searchsorted(part, np.intersect1d(part, s, assume_unique=True))] = 1
+            return m
+
+        out += marks(xs) @ marks(ys).T
+    return out
+
+
+#: Members from which a component is compared in blocks, and the bounds of a block: classes and bytes of sets on either side.
+LARGE, BLOCK, BLOCK_BYTES = 64, 512, 8 << 20
+
+
+def against_components(units: DataFrame, members: DataFrame, sets: DataFrame, p: Params) -> DataFrame:
+    """Links (a, b) between classes and the large components they may belong to.
+
+    units (id, root): classes to compare with a component; members (id, root): the components' classes. Both sides are dealt to
+    blocks, each pair of blocks meets in one group, and a class reports at most one link from each.
+    """
+    u, m = units.join(sets, "id"), members.join(sets, "id")
+    size = lambda frame, name: frame.groupBy("root").agg(F.greatest(F.ceil(F.count("*") / BLOCK), F.ceil(F.sum(F.length("set")) / BLOCK_BYTES)).alias(name))
+    parts = size(u, "us").join(size(m, "ms"), "root")
+    every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.col(n) - 1))
+    own = lambda n: F.pmod(F.xxhash64("id"), F.col(n))
+    both = u.join(parts, "root").select("root", own("us").alias("ub"), every("ms").alias("mb"), "id", "set", F.lit(True).alias("asks"))
+    both = both.union(m.join(parts, "root").select("root", every("us").alias("ub"), own("ms").alias("mb"), "id", "set", F.lit(False).alias("asks")))
+
+    def compare(t: pa.Table) -> pa.Table:
+        ids, asks = t.column("id").to_numpy(), t.column("asks").to_numpy()
+        held = [np.frombuffer(s, np.uint64) for s in t.column("set").to_pylist()]
+        xi, yi = np.flatnonzero(asks), np.flatnonzero(~asks)
+        a, b = [], []
+        if len(xi) and len(yi):
+            xs, ys = [held[i] for i in xi], [held[i] for i in yi]
+            both = intersections(xs, ys)
+            union = np.array([len(s) for s in xs])[:, None] + np.array([len(s) for s in ys])[None] - both
+            linked = 100 * both >= p.percent * union
+            for r in np.flatnonzero(linked.any(axis=1)):
+                a.append(ids[xi[r]]), b.append(ids[yi[int(linked[r].argmax())]])
+        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
+
+    return both.groupBy("root", "ub", "mb").applyInArrow(compare, "a long, b long")
+
+
+def _stars(members: DataFrame, described: DataFrame, p: Params) -> DataFrame:
+    """Candidate links (a, b): for each class of members (key, id, fame) its two most similar bucket centers."""
+    centers = members.groupBy("key").agg(F.max(F.struct("fame", (-F.col("id")).alias("minus"))).alias("m"), F.count("*").alias("c")).filter("c > 1").select("key", (-F.col("m.minus")).alias("center"))
+    star = members.join(centers, "key").filter("id <> center").select("id", "center").distinct()
+    star = star.join(described, "id").join(described.select(F.col("id").alias("center"), F.col("n").alias("n2"), F.col("sig").alias("sig2")), "center").filter(_passes(p))
+    best = star.groupBy("id").agg(F.max(F.struct(estimate(F.col("sig"), F.col("sig2"), p).alias("s"), "center")).alias("m"), F.min(F.struct((-estimate(F.col("sig"), F.col("sig2"), p)).alias("s"), "center")).alias("o"))
+    both = best.select(F.explode(F.array("m.center", "o.center")).alias("center"), "id")
+    return both.select(F.least("id", "center").alias("a"), F.greatest("id", "center").alias("b")).distinct()
+
+
+def _rooted(members: DataFrame, links: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """members with the root of their component, and the components found (node, root)."""
+    found = cut_narrow(components(links))
+    return members.join(found.withColumnRenamed("node", "id"), "id", "left").withColumn("root", F.coalesce("root", "id")), found
+
+
+def _open(members: DataFrame) -> DataFrame:
+    """The members of buckets that hold several components, with the bucket's largest one as main."""
+    sizes = members.groupBy("key", "root").agg(F.count("*").alias("c"))
+    mixed = sizes.groupBy("key").agg(F.max_by("root", F.struct("c", "root")).alias("main"), F.count("*").alias("parts")).filter("parts > 1").select("key", "main")
+    return members.join(mixed, "key")
+
+
 def classes(docs: DataFrame, p: Params, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame, DataFrame]:
-    """The signed rows (id, n, set_key), the classes of equal sets (set_key, id, root) and the confirmed links (a, b) between classes."""
+    """The signed rows (id, n, set_key), the classes of equal sets (set_key, id, root) and confirmed links (a, b) between classes
+    that span the components."""
     signed = cut(signatures(docs, p, id_col, text_col))
     reps = signed.filter("set_key is not null and id is not null").groupBy("set_key").agg(F.min("id").alias("id"), F.first("n").alias("n"), F.first("keys").alias("keys"), F.first("sig").alias("sig"))
     reps = cut(reps)
-    banded = reps.select("id", F.explode("keys").alias("key"))
-    buckets = banded.groupBy("key").agg(F.min("id").alias("center"), F.max("id").alias("top")).filter("center < top")
-    members = cut(banded.join(buckets.select("key", "center"), "key"))
     described = reps.select("id", "n", "sig")
-    star = members.filter("id > center").groupBy("id", "center").agg(F.count("*").alias("shared"))
-    star = star.join(described, "id").join(described.select(F.col("id").alias("center"), F.col("n").alias("n2"), F.col("sig").alias("sig2")), "center").filter(_passes(p))
-    best = star.groupBy("id").agg(F.max(F.struct(estimate(F.col("sig"), F.col("sig2"), p).alias("s"), "center")).alias("m"), F.min("center").alias("first"))
-    first = best.select(F.col("m.center").alias("a"), F.col("id").alias("b")).union(best.filter("m.center <> first").select(F.col("first").alias("a"), F.col("id").alias("b")))
-    links = cut(confirm(cut(first), docs, p, id_col, text_col))
-    found = components(links)
-
-    now = members.select("key", "id").join(found.withColumnRenamed("node", "id"), "id", "left").select("key", "id", F.coalesce("root", "id").alias("root"))
-    sizes = now.groupBy("key", "root").agg(F.count("*").alias("c"))
-    mixed = sizes.groupBy("key").agg(F.max_by("root", F.struct("c", "root")).alias("main"), F.count("*").alias("parts")).filter("parts > 1").select("key", "main")
-    open_members = cut(now.join(mixed, "key").join(described, "id"))
-    outside = open_members.filter("root <> main").select("key", "id", "root", "n", "sig")
-    others = open_members.select("key", F.col("id").alias("id2"), F.col("root").alias("root2"), "main", F.col("n").alias("n2"), F.col("sig").alias("sig2"))
-    across = outside.join(others, (outside.key == others.key) & (F.col("root") != F.col("root2")) & ((F.col("root2") == F.col("main")) | (F.col("id") < F.col("id2"))) & _passes(p))
-    tried = first.select("a", "b")
-    rest = across.select(F.least("id", "id2").alias("a"), F.greatest("id", "id2").alias("b")).distinct().join(tried, ["a", "b"], "left_anti")
-    more = cut(confirm(cut(rest), docs, p, id_col, text_col))
-    every = links.union(more)
+    banded = reps.select("id", F.explode("keys").alias("key"))
+    buckets = banded.groupBy("key").agg(F.count("*").alias("c")).filter("c > 1")
+    members = cut(banded.join(buckets, "key"))
+    fame = members.groupBy("id").agg(F.sum("c").alias("fame"))
+    members = cut(members.select("key", "id").join(fame, "id"))
+
+    links = cut_narrow(confirm(cut_narrow(_stars(members, described, p)), docs, p, id_col, text_col))
+    now, _ = _rooted(members, links)
+    outside = cut_narrow(_open(now).filter("root <> main").select("key", "id", "fame"))
+    links = cut_narrow(links.union(confirm(cut_narrow(_stars(outside, described, p)), docs, p, id_col, text_col)))
+
+    now, found = _rooted(members, links)
+    rest = cut_narrow(_open(now).select("key", "id", "root", "main"))
+    large = found.groupBy("root").agg(F.count("*").alias("c")).filter(F.col("c") >= LARGE).select("root")
+    whole = found.join(large, "root").select(F.col("node").alias("id"), "root")
+    in_bucket = rest.join(large, "root").select("key", "root").distinct()
+    units = cut_narrow(rest.filter("root <> main").select("key", "id", F.col("root").alias("own")).join(in_bucket, "key").filter("root <> own").select("id", "root").distinct())
+    targets = cut_narrow(whole.join(units.select("root").distinct(), "root", "left_semi"))
+    sets = _sets(units.select("id").union(targets.select("id")).distinct(), docs, p, id_col, text_col)
+    blocked = cut_narrow(against_components(units, targets, sets, p))
+
+    keyed = reps.select("id", "n", "sig", "keys")
+    small = cut(rest.join(large.withColumnRenamed("root", "big"), F.col("root") == F.col("big"), "left_anti").select("key", "id", "root").join(keyed, "id"))
+    left = small.select("key", "id", "root", "n", "sig", "keys")
+    right = small.select("key", F.col("id").alias("id2"), F.col("root").alias("root2"), F.col("n").alias("n2"), F.col("sig").alias("sig2"), F.col("keys").alias("keys2"))
+    once = F.element_at(F.filter(F.zip_with("keys", "keys2", lambda a, b: F.when(a == b, a)), lambda k: k.isNotNull()), 1) == left.key  # in the first bucket they share
+    across = left.join(right, (left.key == right.key) & (F.col("id") < F.col("id2")) & (F.col("root") != F.col("root2")) & _passes(p) & once)
+    pairs = cut_narrow(across.select(F.col("id").alias("a"), F.col("id2").alias("b")))
+    every = cut_narrow(links.union(blocked).union(confirm(pairs, docs, p, id_col, text_col)))
     joined = reps.select("set_key", "id").join(components(every).withColumnRenamed("node", "id"), "id", "left").select("set_key", "id", F.coalesce("root", "id").alias("root"))
     return signed.select("id", "n", "set_key"), joined, every
 
