@@ -231,7 +231,8 @@ def against_components(units: DataFrame, members: DataFrame, sets: DataFrame, p:
                 a.append(ids[xi[r]]), b.append(ids[yi[int(linked[r].argmax())]])
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
-    return both.groupBy("root", "ub", "mb").applyInArrow(compare, "a long, b long")
+    # dealt by block, not by component alone, so that the blocks of a large component spread over tasks
+    return both.repartition("root", "ub", "mb").groupBy("root", "ub", "mb").applyInArrow(compare, "a long, b long")
 
 
 def _stars(members: DataFrame, described: DataFrame, p: Params) -> DataFrame:
@@ -277,7 +278,8 @@ def classes(docs: DataFrame, p: Params, id_col: str = "doc_id", text_col: str =
 
     now, found = _rooted(members, links)
     rest = cut_narrow(_open(now).select("key", "id", "root", "main"))
-    large = found.groupBy("root").agg(F.count("*").alias("c")).filter(F.col("c") >= LARGE).select("root")
+    large = cut_narrow(found.groupBy("root").agg(F.count("*").alias("c")).filter(F.col("c") >= LARGE).select("root"))
+    large = F.broadcast(large) if large.count() <= BROADCAST_IDS else large
     whole = found.join(large, "root").select(F.col("node").alias("id"), "root")
     in_bucket = rest.join(large, "root").select("key", "root").distinct()
     units = cut_narrow(rest.filter("root <> main").select("key", "id", F.col("root").alias("own")).join(in_bucket, "key").filter("root <> own").select("id", "root").distinct())
