@@ -15,6 +15,7 @@ rejected. Repeated rows are scored alike. Of a document's several labels the lar
 from __future__ import annotations
 
 import re
+from collections import Counter
 from dataclasses import dataclass
 
 import numpy as np
@@ -76,20 +77,27 @@ class Chain:
         return x[:, len(self.vocabulary) :]
 
 
-def significant(bags: list[dict[str, int]], y: np.ndarray, *, z: float = 4.0, least: int = 4, most: int = 256) -> tuple[str, ...]:
-    """Words whose log-odds for y = 1 stand out, most telling first."""
+def significant(texts: list[str | None], y: np.ndarray, *, z: float = 4.0, least: int = 4, most: int = 256) -> tuple[str, ...]:
+    """Features whose log-odds for y = 1 stand out, most telling first.
+
+    Only features of enough texts with y = 1 are counted among the others, and no text's features are kept.
+    """
     totals = np.bincount(y, minlength=2).tolist()
-    counts: dict[str, list[int]] = {}
-    for bag, label in zip(bags, y, strict=True):
-        for w in bag:
-            counts.setdefault(w, [0, 0])[int(label)] += 1
+    ones: Counter[str] = Counter()
+    for t, label in zip(texts, y, strict=True):
+        if label:
+            ones.update(bag(t).keys())
+    wanted = {w: n for w, n in ones.items() if n >= least}
+    zeros: Counter[str] = Counter()
+    for t, label in zip(texts, y, strict=True):
+        if not label:
+            zeros.update(wanted.keys() & bag(t).keys())
     scored = []
-    for w, (n0, n1) in counts.items():
-        if n1 >= least:
-            a, b, c, d = n1 + 0.5, totals[1] - n1 + 0.5, n0 + 0.5, totals[0] - n0 + 0.5
-            score = np.log(a * d / (b * c)) / np.sqrt(1 / a + 1 / b + 1 / c + 1 / d)
-            if score >= z:
-                scored.append((-score, w))
+    for w, n1 in wanted.items():
+        a, b, c, d = n1 + 0.5, totals[1] - n1 + 0.5, zeros[w] + 0.5, totals[0] - zeros[w] + 0.5
+        score = np.log(a * d / (b * c)) / np.sqrt(1 / a + 1 / b + 1 / c + 1 / d)
+        if score >= z:
+            scored.append((-score, w))
     return tuple(w for _, w in sorted(scored)[:most])
 
 
@@ -110,13 +118,12 @@ def fit_chain(texts: list[str | None], labels: dict[str, np.ndarray], *, folds:
     categories, alone = tuple(labels), apart(texts)
     texts = [t for t, k in zip(texts, alone, strict=True) if k]
     labels = {c: y[alone] for c, y in labels.items()}
-    bags = [bag(t) for t in texts]
-    if not bags or labels[categories[-1]].min() == labels[categories[-1]].max():
+    if not texts or labels[categories[-1]].min() == labels[categories[-1]].max():
         return Chain(categories, (), tuple(np.append(np.zeros(k), -12.0) for k in range(len(categories))))
-    chain = Chain(categories, significant(bags, labels[categories[-1]]), ())
+    chain = Chain(categories, significant(texts, labels[categories[-1]]), ())
     x, fold, weights = chain.features(texts), np.array([xxhash.xxh3_64_intdigest(t or "") % folds for t in texts]), []
     for c in categories:
-        y, out = labels[c].astype(float), np.zeros(len(bags))
+        y, out = labels[c].astype(float), np.zeros(len(texts))
         for k in range(folds):
             out[fold == k] = predict(x[fold == k], logistic(x[fold != k], y[fold != k], ridge=0.3))
         weights.append(logistic(x, y, ridge=0.3))
