@@ -67,7 +67,7 @@ def density_regions(points: DataFrame, eps: float, least: int, dims: int = 2, ro
         for g in keys:
             near = near.withColumn("step", F.explode(steps)).withColumn(g, F.col(g) + F.col("step")).drop("step")
         least_label = near.groupBy(*keys).agg(F.min("region").alias("low"))
-        new = cells.join(least_label, keys, "left").select(*keys, "n", F.least("region", F.coalesce("low", "region")).alias("region")).checkpoint() if cells.sparkSession.sparkContext._jsc.sc().getCheckpointDir().isDefined() else cells.join(least_label, keys, "left").select(*keys, "n", F.least("region", F.coalesce("low", "region")).alias("region")).persist()
+        new = cells.join(least_label, keys, "left").select(*keys, "n", F.least("region", F.coalesce("low", "region")).alias("region")).persist()
         changed = new.select(F.sum(F.col("region").cast("decimal(38,0)"))).first()[0] != cells.select(F.sum(F.col("region").cast("decimal(38,0)"))).first()[0]
         cells = new
         if not changed:
