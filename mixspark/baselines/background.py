@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..params import MixtureParams
+from ..session import cut
 from ..sources.features import feature_names
 
 
@@ -60,14 +61,14 @@ def density_regions(points: DataFrame, eps: float, least: int, dims: int = 2, ro
     names = feature_names(points)[:dims]
     cells = points.groupBy(*[F.floor(F.col(c) / eps).alias(f"g{i}") for i, c in enumerate(names)]).agg(F.count("*").alias("n")).filter(F.col("n") >= least)
     keys = [f"g{i}" for i in range(len(names))]
-    cells = cells.withColumn("region", F.xxhash64(*keys)).persist()
+    cells = cut(cells.withColumn("region", F.xxhash64(*keys)))
     steps = F.array(F.lit(-1), F.lit(0), F.lit(1))
     for _ in range(rounds):
         near = cells
         for g in keys:
             near = near.withColumn("step", F.explode(steps)).withColumn(g, F.col(g) + F.col("step")).drop("step")
         least_label = near.groupBy(*keys).agg(F.min("region").alias("low"))
-        new = cells.join(least_label, keys, "left").select(*keys, "n", F.least("region", F.coalesce("low", "region")).alias("region")).persist()
+        new = cut(cells.join(least_label, keys, "left").select(*keys, "n", F.least("region", F.coalesce("low", "region")).alias("region")))
         changed = new.select(F.sum(F.col("region").cast("decimal(38,0)"))).first()[0] != cells.select(F.sum(F.col("region").cast("decimal(38,0)"))).first()[0]
         cells = new
         if not changed:

@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 import os
+import tempfile
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 
 def find_package(spark: SparkSession) -> None:
@@ -16,6 +17,14 @@ def find_package(spark: SparkSession) -> None:
         environment["PYTHONPATH"] = os.pathsep.join([*filter(None, known), home])
 
 
+def cut(df: DataFrame) -> DataFrame:
+    """End a growing lineage in the folder of spark.checkpoint.dir; only where that is unset in a temporary one."""
+    sc = df.sparkSession.sparkContext
+    if not df.sparkSession.conf.get("spark.checkpoint.dir", None) and sc._jsc.sc().getCheckpointDir().isEmpty():
+        sc.setCheckpointDir(tempfile.mkdtemp(prefix="mixspark-"))
+    return df.checkpoint(eager=True)
+
+
 def local(cores: int = 8, partitions: int = 8, memory: str = "8g") -> SparkSession:
     """A local session for tests and benches; queries themselves take any session as it is."""
     return (
