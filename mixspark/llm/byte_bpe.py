@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from .token_counts import SPLIT, Remembered, splitter
 
 #: Pieces whose ids a worker remembers; beyond it the older half is forgotten (results do not change).
-REMEMBERED_PIECES = 800_000
+REMEMBERED_PIECES = 300_000
 #: Bits of a word of the bitmap, as a power of two: Python's integers make wide words as cheap as 64-bit ones.
 WORD = 8
 EMPTY_SHA256 = hashlib.sha256(b"").hexdigest()

@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 #: Pieces whose counts a worker remembers; beyond it the older half is forgotten (results do not change).
-REMEMBERED_PIECES = 1_000_000
+REMEMBERED_PIECES = 600_000
 REMEMBERED_PAIRS = 300_000
 
 # Fixed value: the split pattern of byte-level BPE.
