@@ -44,8 +44,7 @@ def features(text: str | None) -> list[float]:
         seen[x] = seen.get(x, 0) + 1
     repeats = sum(map(str.__eq__, w, w[1:])) / m
     lines = text.split("\n")
-    head = w[:: max(1, len(w) // 400)]
-    share = lambda f: sum(map(f, head)) / max(1, len(head))
+    share = lambda f: sum(c for x, c in seen.items() if f(x)) / m
     damped = lambda s: float(np.log1p(50 * s))
     return [
         float(np.log1p(len(w))), *(damped(k) for k in kinds), damped(raw.count(b"!") / n), damped(raw.count(b"|") / n),

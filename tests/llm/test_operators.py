@@ -334,3 +334,13 @@ def test_tool_calls(spark):
     linked = {x["call_id"]: x for x in tool_calls.link(c.unionByName(m), r.unionByName(n), (tool_calls.REPLY,)).collect()}
     assert linked["1:0"]["status"] == "linked" and linked["1:2"]["status"] == "orphan_call" and linked["t"]["status"] == "linked"
     assert json.loads(linked["1:0"]["arguments"]) == {"prompt": 'say "hi"\n', "turn": 0}
+
+
+def test_quality_features_look_at_every_word_of_a_long_text():
+    for n, junk in ((1000, range(1, 41, 2)), (40_000, range(1, 90))):
+        words = ["plain"] * n
+        for i in junk:
+            words[i] = "JUNK#"
+        got = dict(zip(quality.FEATURES, quality.features(" ".join(words)), strict=True))
+        share = len(junk) / n
+        assert got["symbol_words"] == got["upper_words"] == pytest.approx(np.log1p(50 * share))
