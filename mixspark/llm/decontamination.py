@@ -6,6 +6,11 @@ windows. Of an item, the share of its windows found in a document is the coverag
 every benchmark value must stand for one value of the document throughout, as it does if the question's parameters were
 changed and does not if the template matches by chance. Pairs with enough coverage and consistent slots are hits.
 
+A document that is not consistent throughout may still hold an item once as it is and once more with other values, or next to
+a chance match. Its matches are parted into occurrences by how far into the document the item is shifted: matches of one shift,
+and runs of shifts whose gaps are at most an eighth, a quarter or half of the item's windows, which bridge inserted and left
+out words. The pair is a hit if any occurrence has enough coverage by itself and is consistent; the fullest one is reported.
+
 The benchmark's window table is broadcast only if it is under `broadcast_rows` rows; otherwise both sides are shuffled by hash.
 Only id, position and hash leave a document's row. Pairs are counted per (document, item), so a passage that many documents
 share is no hot key.
@@ -17,7 +22,7 @@ repeat a document are one; items with equal texts are each reported.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import cut
@@ -73,6 +78,22 @@ def item_windows(benchmark: DataFrame, width: int, id_col: str, text_col: str) -
     return w.select("item_id", F.when(F.col("useful") > 0, F.col("useful")).otherwise(F.col("all")).alias("n"), "len", "at", "hash", "slots")
 
 
+def _judged(covered: DataFrame, held: DataFrame, key: list[str]) -> DataFrame:
+    """covered with the number of benchmark values that stand for several values of the document (broken), and for one other (substituted)."""
+    per_value = held.groupBy(*key, "value").agg(F.min("own").alias("a"), F.max("own").alias("b"))
+    per_key = per_value.groupBy(*key).agg(F.count_if(F.col("a") != F.col("b")).alias("broken"), F.count_if((F.col("a") == F.col("b")) & (F.col("a") != F.col("value"))).alias("substituted"))
+    return covered.join(per_key, key, "left").withColumn("substituted", F.coalesce("substituted", F.lit(0))).withColumn("broken", F.coalesce("broken", F.lit(0)))
+
+
+def _occurrences(shifted: DataFrame) -> DataFrame:
+    """The run that each shift of a pair (id, item_id) belongs to, for each level of gaps that a run bridges."""
+    gaps = F.array(F.lit(0), *[F.floor(F.col("n") / d).cast("int") for d in (8, 4, 2)])
+    levels = shifted.select("id", "item_id", "n", "shift").distinct().select("id", "item_id", "shift", F.posexplode(gaps).alias("level", "gap"))
+    pair = Window.partitionBy("id", "item_id", "level").orderBy("shift")
+    begins = levels.withColumn("begins", (F.col("shift") - F.lag("shift").over(pair) > F.col("gap")).cast("int"))
+    return begins.select("id", "item_id", "shift", "level", F.coalesce(F.sum("begins").over(pair), F.lit(0)).alias("run"))
+
+
 def contaminated(docs: DataFrame, benchmark: DataFrame, *, width: int = 8, coverage: float = 0.5, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", broadcast_rows: int = 2_000_000) -> DataFrame:
     """id, item_id, n_matched, n_windows, coverage, substituted (slots whose values differ) for every hit."""
     windows = cut(item_windows(benchmark, width, item_col, item_text_col))
@@ -90,19 +111,28 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, *, width: int = 8, cover
         matches = matches.union(more)
     matches = cut(matches)
     covered = matches.groupBy("id", "item_id", "n").agg(F.count_distinct("at").alias("n_matched")).filter(F.col("n_matched") >= coverage * F.col("n"))
+    shift = F.col("place") - F.col("at")
     slots = windows.filter("size(slots) > 0").select("item_id", "at", F.explode("slots").alias("slot"))
-    needed = matches.join(covered, ["id", "item_id"], "left_semi").join(slots, ["item_id", "at"]).select("id", "item_id", (F.col("place") + F.col("slot.offset")).alias("word"), F.col("slot.value").alias("value")).distinct()
+    needed = matches.join(covered, ["id", "item_id"], "left_semi").join(slots, ["item_id", "at"]).select("id", "item_id", shift.alias("shift"), (F.col("place") + F.col("slot.offset")).alias("word"), F.col("slot.value").alias("value")).distinct()
     needed = cut(needed)
     if needed.isEmpty():
-        judged = covered.withColumn("substituted", F.lit(0).cast("long")).withColumn("broken", F.lit(0).cast("long"))
+        hits = covered.withColumn("substituted", F.lit(0).cast("long"))
     else:
         texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(needed.select("id").distinct(), "id", "left_semi").dropDuplicates(["id"]).select("id", raw_words(F.col("text")).alias("r"))
         bare = lambda c: F.regexp_replace(F.lower(c), r"[^\p{L}\p{M}\p{N}]+", "")
-        held = needed.join(texts, "id").select("id", "item_id", bare(F.col("value")).alias("value"), bare(F.get("r", "word")).alias("own"))
-        per_value = held.groupBy("id", "item_id", "value").agg(F.min("own").alias("a"), F.max("own").alias("b"))
-        per_pair = per_value.groupBy("id", "item_id").agg(F.count_if(F.col("a") != F.col("b")).alias("broken"), F.count_if((F.col("a") == F.col("b")) & (F.col("a") != F.col("value"))).alias("substituted"))
-        judged = covered.join(per_pair, ["id", "item_id"], "left").withColumn("substituted", F.coalesce("substituted", F.lit(0))).withColumn("broken", F.coalesce("broken", F.lit(0)))
-    return judged.filter("broken = 0").select(F.col("id").alias(id_col), "item_id", "n_matched", F.col("n").cast("long").alias("n_windows"), (F.col("n_matched") / F.col("n")).alias("coverage"), F.col("substituted").cast("long").alias("substituted"))
+        held = cut(needed.join(texts, "id").select("id", "item_id", "shift", bare(F.col("value")).alias("value"), bare(F.get("r", "word")).alias("own")))
+        judged = cut(_judged(covered, held, ["id", "item_id"]))
+        hits = judged.filter("broken = 0").drop("broken")
+        broken = judged.filter("broken > 0").select("id", "item_id")
+        if not broken.isEmpty():
+            shifted = matches.join(broken, ["id", "item_id"], "left_semi").select("id", "item_id", "n", "at", shift.alias("shift"))
+            places = ["id", "item_id", "level", "run"]
+            of_shift = cut(_occurrences(shifted))
+            inside = shifted.join(of_shift, ["id", "item_id", "shift"]).groupBy(*places, "n").agg(F.count_distinct("at").alias("n_matched")).filter(F.col("n_matched") >= coverage * F.col("n"))
+            single = _judged(inside, held.join(of_shift, ["id", "item_id", "shift"]), places).filter("broken = 0")
+            best = single.groupBy("id", "item_id", "n").agg(F.max(F.struct("n_matched", (-F.col("substituted")).alias("minus"))).alias("m"))
+            hits = hits.unionByName(best.select("id", "item_id", "n", F.col("m.n_matched").alias("n_matched"), (-F.col("m.minus")).alias("substituted")))
+    return hits.select(F.col("id").alias(id_col), "item_id", "n_matched", F.col("n").cast("long").alias("n_windows"), (F.col("n_matched") / F.col("n")).alias("coverage"), F.col("substituted").cast("long").alias("substituted"))
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:

@@ -344,3 +344,18 @@ def test_quality_features_look_at_every_word_of_a_long_text():
         got = dict(zip(quality.FEATURES, quality.features(" ".join(words)), strict=True))
         share = len(junk) / n
         assert got["symbol_words"] == got["upper_words"] == pytest.approx(np.log1p(50 * share))
+
+
+def test_decontamination_judges_each_occurrence(spark):
+    item = "If Maria buys 12 apples for 3 dollars each and later sells 5 of them to Peter for 4 dollars each then how much money does Maria have left"
+    changed = item.replace("Maria", "Julia").replace("Peter", "Oscar").replace("12", "40").replace(" 3 ", " 7 ").replace(" 5 ", " 9 ")
+    chance = "money does Robert have left " * 2 + " ".join(item.split()[-8:]).replace("Maria", "Robert")
+    longer = item.replace("each and later", "each at the market and later")
+    inconsistent = item.replace("does Maria", "does Robert").replace("Maria buys", "Julia buys")
+    texts = [item + ". " + changed, changed + ". " + changed.replace("Julia", "Anna").replace("40", "50"), item + " and so on. " * 300 + chance, longer + ". " + changed, inconsistent, inconsistent + ". " + inconsistent.replace("Robert", "Hugo")]
+    bench = spark.createDataFrame([(1, item)], "item_id long, text string")
+    hits = {r["doc_id"]: r for r in decontamination.contaminated(docs(spark, texts), bench).collect()}
+    assert set(hits) == {0, 1, 2, 3}
+    assert hits[0]["coverage"] == 1 and hits[0]["substituted"] == 0 and hits[1]["substituted"] >= 3 and hits[2]["substituted"] == 0
+    kept = decontamination.drop_contaminated(docs(spark, texts), bench)
+    assert sorted(r["doc_id"] for r in kept.collect()) == [4, 5]
