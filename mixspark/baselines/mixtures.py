@@ -51,11 +51,11 @@ def sample_only(points: DataFrame, k: int, fraction: float = 0.1, seed: int = 1,
     return from_sample(numbered(points), k, fraction, seed, iterations=iterations)
 
 
-def summaries(points: DataFrame, model: MixtureParams, cells: int = 8) -> DataFrame:
+def summaries(points: DataFrame, model: MixtureParams, cells: float = 8) -> DataFrame:
     """n, sums and sums of squares of points that share their nearest component and their cell about its mean.
 
     A cell is a box of 1 / cells deviations a side; rows of a cell become one row, by a grouped aggregate that pre-combines in
-    every task. Points far from every mean keep small cells of their own.
+    every task. Points far from every mean keep small cells of their own. Below one, cells are wider than a deviation; 0 is one cell.
     """
     names = feature_names(points)
     array = F.array(*[F.col(c).cast("double") for c in names])
@@ -64,18 +64,20 @@ def summaries(points: DataFrame, model: MixtureParams, cells: int = 8) -> DataFr
     return points.select(cell.alias("cell"), *names).groupBy("cell").agg(F.count("*").cast("double").alias("n"), *[F.avg(c).alias(f"a{i}") for i, c in enumerate(names)], *[F.var_pop(c).alias(f"b{i}") for i, c in enumerate(names)])
 
 
-def compressed_em(points: DataFrame, start: MixtureParams, iterations: int = 5, cells: int = 8, guards: Guards = Guards(), most_rows: int = 1_000_000) -> MixtureParams:
+def compressed_em(points: DataFrame, start: MixtureParams, iterations: int = 5, cells: float = 8, guards: Guards = Guards(), most_rows: int = 1_000_000) -> MixtureParams:
     """Fit on sufficient statistics of compressed points held in one memory, as in-memory EM over a bounded buffer does.
 
-    Cells are widened until at most most_rows are left, so what reaches the driver is bounded whatever the number of points.
+    Cells are widened until at most most_rows are left, in the end to one cell for all points, so what reaches the driver is
+    bounded whatever the number of points, and every point counts.
     """
-    while True:
-        table = summaries(points, start, cells).persist()
-        if table.count() <= most_rows or cells <= 1:
-            break
+    table = summaries(points, start, cells).persist()
+    while table.count() > most_rows:
         table.unpersist()
-        cells //= 2
-    pdf: pd.DataFrame = table.drop("cell").limit(most_rows).toPandas()
+        if cells == 0:
+            raise ValueError(f"one cell a pattern of nulls makes more than {most_rows} rows")
+        cells = cells / 2 if cells > 2.0**-40 else 0
+        table = summaries(points, start, cells).persist()
+    pdf: pd.DataFrame = table.drop("cell").toPandas()
     table.unpersist()
     p, w = start.p, pdf["n"].to_numpy()
     y, inner = pdf[[f"a{i}" for i in range(p)]].to_numpy(), pdf[[f"b{i}" for i in range(p)]].to_numpy()

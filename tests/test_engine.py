@@ -159,6 +159,17 @@ def test_baselines(spark, baskets):
         local_em(z, start, 1, most_rows=10)
 
 
+def test_compressed_em_counts_every_point_in_however_few_cells(spark):
+    y = np.random.default_rng(4).normal(0, 30, (300, 6))
+    points = spark.createDataFrame([(i, *map(float, r)) for i, r in enumerate(y)], "pid long, " + ", ".join(f"f{v + 1} double" for v in range(6)))
+    start = MixtureParams(np.zeros((1, 6)), np.ones(6), np.ones(1))
+    for most in (150, 3, 1):
+        got = compressed_em(points, start, 1, most_rows=most)
+        assert got.n == 300
+        np.testing.assert_allclose(got.means[0], y.mean(axis=0), rtol=1e-9, atol=1e-9)
+        np.testing.assert_allclose(got.row_variances()[0], y.var(axis=0), rtol=1e-9)
+
+
 def test_cost_model():
     assert cost.scans("hybrid", 9) == {"n": 21, "pn": 1, "kn": 0, "kpn": 0}
     assert cost.minimum_scans() == 4 and cost.statement_chars("horizontal", 50, 100) == 50_000
