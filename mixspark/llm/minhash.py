@@ -282,7 +282,9 @@ def classes(docs: DataFrame, p: Params, id_col: str = "doc_id", text_col: str =
     large = F.broadcast(large) if large.count() <= BROADCAST_IDS else large
     whole = found.join(large, "root").select(F.col("node").alias("id"), "root")
     in_bucket = rest.join(large, "root").select("key", "root").distinct()
-    units = cut_narrow(rest.filter("root <> main").select("key", "id", F.col("root").alias("own")).join(in_bucket, "key").filter("root <> own").select("id", "root").distinct())
+    # all classes of a bucket but those of a large main, which every other class asks; a small main has to ask the large ones itself
+    asking = rest.join(large.withColumnRenamed("root", "big"), F.col("main") == F.col("big"), "left").filter("root <> main or big is null")
+    units = cut_narrow(asking.select("key", "id", F.col("root").alias("own")).join(in_bucket, "key").filter("root <> own").select("id", "root").distinct())
     targets = cut_narrow(whole.join(units.select("root").distinct(), "root", "left_semi"))
     sets = _sets(units.select("id").union(targets.select("id")).distinct(), docs, p, id_col, text_col)
     blocked = cut_narrow(against_components(units, targets, sets, p))

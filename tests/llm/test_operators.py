@@ -359,3 +359,18 @@ def test_decontamination_judges_each_occurrence(spark):
     assert hits[0]["coverage"] == 1 and hits[0]["substituted"] == 0 and hits[1]["substituted"] >= 3 and hits[2]["substituted"] == 0
     kept = decontamination.drop_contaminated(docs(spark, texts), bench)
     assert sorted(r["doc_id"] for r in kept.collect()) == [4, 5]
+
+
+def test_a_small_main_component_is_compared_with_a_large_one(spark, monkeypatch):
+    monkeypatch.setattr(minhash, "LARGE", 12)
+    words = [f"w{i}" for i in range(100)]
+    chain = [[f"c{i}" if i < 5 * k else w for i, w in enumerate(words)] for k in range(16)]  # each links to the next one
+    lone = [f"m{i}" if 90 <= i < 99 else w for i, w in enumerate(words)]  # links to the first of the chain only
+    small = [lone[:99] + [f"last{k}"] for k in range(10)]
+    texts = [" ".join(w) for w in chain + small]
+    inside = [(k, k + 1) for k in range(15)] + [(16, k) for k in range(17, 26)]  # the stars find the two components, but no link between them
+    monkeypatch.setattr(minhash, "_stars", lambda *_: spark.createDataFrame(inside, "a long, b long"))
+    _, root = brute_components(texts, 1)
+    assert set(root) == {0}
+    got = {r["doc_id"]: r["component_id"] for r in minhash.near_duplicates(docs(spark, texts), minhash.Params(width=1)).collect()}
+    assert got == dict(enumerate(root))
