@@ -141,14 +141,14 @@ def exchanges(messages: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Plain chat as calls and results: a user's turn calls `reply` with its text, the next turn is the result if an assistant's.
 
     The call's id is conversation:turn, and it depends on the user's turn two before, if there is one.
+    Without a conversation or turn the id is null, so such messages are orphans.
     """
     m = messages.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), "role", "text")
-    ident = lambda t: F.concat_ws(":", F.col("conv_id").cast("string"), t.cast("string"))
-    named = m.filter("conv_id is not null and turn is not null")
-    calls = named.filter("role = 'user'").select(
+    ident = lambda t: F.concat(F.col("conv_id").cast("string"), F.lit(":"), t.cast("string"))
+    calls = m.filter("role = 'user'").select(
         "conv_id", "turn", ident(F.col("turn")).alias("call_id"), F.lit("reply").alias("name"),
-        F.concat(F.lit('{"turn":'), F.col("turn").cast("string"), F.lit(',"prompt":'), json_string(F.col("text")), F.lit("}")).alias("arguments"),
+        F.concat(F.lit('{"turn":'), F.coalesce(F.col("turn").cast("string"), F.lit("null")), F.lit(',"prompt":'), json_string(F.col("text")), F.lit("}")).alias("arguments"),
         F.array(ident(F.col("turn") - 2)).alias("after"),
     )
-    results = named.filter("role = 'assistant'").select("conv_id", "turn", ident(F.col("turn") - 1).alias("call_id"), F.col("text").alias("content"))
+    results = m.filter("role = 'assistant'").select("conv_id", "turn", ident(F.col("turn") - 1).alias("call_id"), F.col("text").alias("content"))
     return calls, results

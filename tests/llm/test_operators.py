@@ -374,3 +374,9 @@ def test_a_small_main_component_is_compared_with_a_large_one(spark, monkeypatch)
     assert set(root) == {0}
     got = {r["doc_id"]: r["component_id"] for r in minhash.near_duplicates(docs(spark, texts), minhash.Params(width=1)).collect()}
     assert got == dict(enumerate(root))
+
+
+def test_messages_without_conversation_or_turn_are_orphans(spark):
+    messages = spark.createDataFrame([(None, 0, "user", "a"), (None, 1, "assistant", "b"), (1, None, "user", "c"), (1, None, "assistant", "d"), (1, 0, "user", "e"), (1, 1, "assistant", "f")], "conv_id long, turn long, role string, text string")
+    rows = tool_calls.link(*tool_calls.exchanges(messages), (tool_calls.REPLY,)).collect()
+    assert sorted((r["call_id"] or "", r["status"]) for r in rows) == [("", "orphan_call")] * 2 + [("", "orphan_result")] * 2 + [("1:0", "linked")]
