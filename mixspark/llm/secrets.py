@@ -3,7 +3,8 @@
 From each rule's regular expression a Boolean query over lower-cased byte trigrams is derived: literals give conjunctions,
 alternatives disjunctions, optional parts and character classes nothing. Every segment (a bounded run of rows) gets an inverted
 index of the trigrams that some rule asks for; a rule's postings are intersected and joined, and only the candidate rows are
-verified with the expression itself. A rule without a mandatory trigram has no query and scans every row fully.
+verified with the expression itself. A rule without a mandatory trigram has no query and scans every row fully. Queries are
+sound for any expression: trigrams never reach over a class, a repeat or an unknown part.
 
 Offsets are code points, end exclusive. Null texts count as empty: no spans. Repeated rows are kept.
 """
@@ -54,94 +55,100 @@ ADDED = (
 
 Query = frozenset  # of alternatives, each a frozenset of trigrams; None: no restriction
 
+#: Strings that a part may stand for before it counts as unknown, and alternatives that a conjunction may multiply out to.
+MOST_STRINGS, MOST_ALTERNATIVES = 64, 64
 
-def _strings(tree, limit: int = 64) -> tuple[set[bytes] | None, list]:
-    """Exact strings a parsed expression can match (None: too many) and the queries its parts demand."""
-    exact: set[bytes] | None = {b""}
-    demands: list = []
 
-    def close(strings):
-        if strings and all(len(s) >= 3 for s in strings):
-            demands.append(frozenset(frozenset(s[i : i + 3] for i in range(len(s) - 2)) for s in strings))
+def _demand(strings: set[bytes] | None) -> list[Query]:
+    """What a text that holds one of the strings must show; nothing if one of them is too short for a trigram."""
+    if not strings or min(map(len, strings)) < 3:
+        return []
+    return [frozenset(frozenset(s[i : i + 3] for i in range(len(s) - 2)) for s in strings)]
 
-    def extend(options):
-        nonlocal exact
-        joined = {s + o for s in exact for o in options}
-        if len(joined) > limit:
-            close(exact)
-            exact = set(options)
+
+def _class(members) -> set[bytes] | None:
+    """The bytes of a character class, A-Z lowered; None for negated or named ones."""
+    out: set[bytes] = set()
+    for kind, v in members:
+        if kind is rc.LITERAL:
+            out.add(bytes([v]).lower())
+        elif kind is rc.RANGE:
+            out |= {bytes([c]).lower() for c in range(v[0], v[1] + 1)}
         else:
-            exact = joined
+            return None
+    return out
+
 
+def _either(branches: list[tuple[set[bytes] | None, list[Query]]]) -> list[Query]:
+    """The demand of alternatives: one for all of them, or none if a branch demands nothing."""
+    every: set = set()
+    for exact, demands in branches:
+        queries = sorted(_demand(exact) if exact is not None else demands, key=len)
+        if not queries:
+            return []
+        joint = queries[0]
+        for q in queries[1:]:  # all conjuncts of the branch, as far as their product stays small
+            if len(joint) * len(q) <= MOST_ALTERNATIVES:
+                joint = frozenset(x | y for x in joint for y in q)
+        every |= joint
+    return [frozenset(every)]
+
+
+def _part(op, value) -> tuple[set[bytes] | None, list[Query]]:
+    """One item of an expression: the strings it can match, or None and the queries that any match satisfies."""
+    if op is rc.LITERAL:
+        return {bytes([value]).lower()}, []
+    if op is rc.IN:
+        options = _class(value)
+        return (options if options and len(options) <= 4 else None), []
+    if op is rc.AT:
+        return {b""}, []
+    if op is rc.SUBPATTERN:
+        return _strings(value[3])
+    if op is rc.BRANCH:
+        branches = [_strings(branch) for branch in value[1]]
+        if all(exact is not None for exact, _ in branches):
+            options = set().union(*(exact for exact, _ in branches))
+            if len(options) <= MOST_STRINGS:
+                return options, []
+        return None, _either(branches)
+    if op in (rc.MAX_REPEAT, rc.MIN_REPEAT):
+        least, most, inside = value
+        exact, demands = _strings(inside)
+        if (least, most) == (1, 1):
+            return exact, demands
+        if (least, most) == (0, 1) and exact is not None:
+            return exact | {b""}, []
+        if least == 0:
+            return None, []
+        return None, demands if exact is None else _demand(exact)
+    return None, []
+
+
+def _strings(tree) -> tuple[set[bytes] | None, list[Query]]:
+    """The strings a sequence can match, or None and its demands.
+
+    Only parts that follow each other directly and are known to the letter are joined. A part that isn't ends the run before
+    it, and the next run begins with nothing, so no trigram reaches over a class, a repeat or an unknown part.
+    """
+    run, whole, demands = {b""}, True, []
     for op, value in tree:
-        if op is rc.LITERAL:
-            extend({bytes([value]).lower()})
-        elif op is rc.IN:
-            options: set[bytes] = set()
-            for o, v in value:
-                if o is rc.LITERAL:
-                    options.add(bytes([v]).lower())
-                elif o is rc.RANGE:
-                    options |= {bytes([c]).lower() for c in range(v[0], v[1] + 1)}
-                else:
-                    options = set(range(99))  # type: ignore[arg-type]
-                    break
-            if len(options) <= 4:
-                extend(options)
-            else:
-                close(exact)
-                exact = {b""}
-        elif op is rc.SUBPATTERN:
-            inner, more = _strings(value[3], limit)
-            demands += more
-            if inner is None:
-                close(exact)
-                exact = {b""}
-            else:
-                extend(inner)
-        elif op is rc.BRANCH:
-            options, queries = set(), []
-            for branch in value[1]:
-                inner, more = _strings(branch, limit)
-                queries.append(more)
-                options = None if inner is None or options is None else options | inner
-            if options is not None and not any(queries):
-                extend(options)
-            else:
-                close(exact)
-                exact = {b""}
-                if all(queries):
-                    demands.append(frozenset(alternative for q in queries for alternative in q[0]))
-        elif op in (rc.MAX_REPEAT, rc.MIN_REPEAT) and value[0] == 0 and value[1] == 1:
-            inner, more = _strings(value[2], limit)
-            if inner is None or more:
-                close(exact)
-                exact = {b""}
-            else:
-                extend(inner | {b""})
-        elif op in (rc.MAX_REPEAT, rc.MIN_REPEAT):
-            if value[0] >= 1:
-                inner, more = _strings(value[2], limit)
-                demands += more
-            close(exact)
-            exact = {b""}
-        elif op is rc.AT:
+        exact, more = _part(op, value)
+        if exact is not None and len(run) * len(exact) <= MOST_STRINGS:
+            run = {r + e for r in run for e in exact}
             continue
-        else:
-            close(exact)
-            exact = {b""}
-    if demands:
-        close(exact)
-        return None, demands
-    return exact, []
+        demands += _demand(run) + more
+        run, whole = exact if exact is not None else {b""}, False
+    return (run, []) if whole else (None, demands + _demand(run))
 
 
 def trigram_query(pattern: bytes) -> list[Query] | None:
-    """A conjunction of queries, each a disjunction of trigram sets; None if the expression demands no trigram."""
+    """A conjunction of queries, each a disjunction of trigram sets; None if the expression demands no trigram.
+
+    Every text in which the expression matches satisfies it: trigrams come from mandatory parts only.
+    """
     exact, demands = _strings(rp.parse(pattern))
-    if not demands and exact and all(len(s) >= 3 for s in exact):
-        demands = [frozenset(frozenset(s[i : i + 3] for i in range(len(s) - 2)) for s in exact)]
-    return demands or None
+    return (_demand(exact) if exact is not None else demands) or None
 
 
 class Scanner:

@@ -380,3 +380,55 @@ def test_messages_without_conversation_or_turn_are_orphans(spark):
     messages = spark.createDataFrame([(None, 0, "user", "a"), (None, 1, "assistant", "b"), (1, None, "user", "c"), (1, None, "assistant", "d"), (1, 0, "user", "e"), (1, 1, "assistant", "f")], "conv_id long, turn long, role string, text string")
     rows = tool_calls.link(*tool_calls.exchanges(messages), (tool_calls.REPLY,)).collect()
     assert sorted((r["call_id"] or "", r["status"]) for r in rows) == [("", "orphan_call")] * 2 + [("", "orphan_result")] * 2 + [("1:0", "linked")]
+
+
+def random_expression(r, depth=0):
+    """A random expression over a few letters and a function that draws a text which it matches."""
+    kind = r.choice("lllcnqrsgba" if depth < 3 else "llc")
+    if kind == "l":
+        word = "".join(r.choice("abcK1é") for _ in range(r.randint(1, 5))).encode()
+        return re.escape(word), lambda: word
+    if kind == "c":
+        letters = r.sample("abcdefgK", r.randint(1, 7))
+        return f"[{''.join(letters)}]".encode(), lambda: r.choice(letters).encode()
+    if kind == "n":
+        return rb"[^ab]", lambda: r.choice([b"x", b"K", b"7"])
+    if kind == "b":
+        return rb"(?=a|.|\s|$)", lambda: b""
+    if kind == "a":
+        return rb"(?:)", lambda: b""
+    parts = [random_expression(r, depth + 1) for _ in range(r.randint(1, 3))]
+    if kind == "g":
+        return b"(?:" + b"|".join(p for p, _ in parts) + b")", lambda: r.choice(parts)[1]()
+    inner, draw = b"".join(p for p, _ in parts), lambda: b"".join(d() for _, d in parts)
+    if kind == "s":
+        return b"(" + inner + b")", draw
+    least, most = r.choice([(0, 1), (0, 2), (1, 3), (2, 2), (2, 4), (1, 1)])
+    lazy = b"?" if kind == "q" else b""
+    return b"(?:" + inner + b"){%d,%d}" % (least, most) + lazy, lambda: b"".join(draw() for _ in range(r.randint(least, most)))
+
+
+def test_trigram_queries_hold_for_every_match_of_random_expressions():
+    r, used = random.Random(21), 0
+    for _ in range(600):
+        parts = [random_expression(r) for _ in range(r.randint(1, 4))]
+        pattern = r.choice([b"", b"(?i)"]) + b"".join(p for p, _ in parts)
+        scanner = secrets.Scanner((secrets.Rule("any", pattern),))
+        texts = [b"xx " + b"".join(d() for _, d in parts) + b" yy" for _ in range(12)]
+        texts = [t for t in texts if re.search(pattern, t)]
+        query = scanner.queries[0]
+        if not query or not texts:
+            continue
+        used += 1
+        offsets = np.cumsum([0, *map(len, texts)])
+        found = scanner.candidates(query, scanner.postings(np.frombuffer(b"".join(texts), np.uint8), offsets))
+        assert found.tolist() == list(range(len(texts))), pattern
+    assert used > 150
+
+
+def test_trigrams_never_reach_over_classes_and_repeats(spark):
+    assert secrets.trigram_query(rb"abc([0-9]+)def") == [frozenset({frozenset({b"abc"})}), frozenset({frozenset({b"def"})})]
+    assert secrets.trigram_query(rb"foo(?:[a-z]+|bar)baz") == [frozenset({frozenset({b"foo"})}), frozenset({frozenset({b"baz"})})]
+    rules = (secrets.Rule("one", rb"abc([0-9]+)def"), secrets.Rule("two", rb"foo(?:[a-z]+|bar)baz"))
+    got = [r["spans"] for r in secrets.secret_spans(docs(spark, ["abc123def", "x foobarbaz", "fooqqbaz abcdef"]), rules=rules).orderBy("doc_id").collect()]
+    assert [[s["kind"] for s in spans] for spans in got] == [["one"], ["two"], ["two"]]
