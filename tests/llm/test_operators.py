@@ -219,10 +219,66 @@ def test_multi_index_retrieves_every_code_within_the_radius():
     x = rng.standard_normal((500, 16))
     index = neighbours.fit(x, rotations=2)
     shard = neighbours.Shard(index, np.arange(500), x)
-    for q in range(0, 500, 50):
-        code = index.codes(x[q][None])[0]
-        for radius in (0, 3, 8, 14):
-            assert shard.retrieve(code, radius).tolist() == np.flatnonzero(neighbours.distances(shard.codes, code) <= radius).tolist()
+    codes = index.codes(x[::50])
+    for radius in (0, 1, 3, 8, 14, 32):
+        true = [np.flatnonzero(neighbours.distances(shard.codes, c) <= radius).tolist() for c in codes]
+        assert [shard.probed(c, radius).tolist() for c in codes] == true
+        for q, r in (shard.scanned(codes, np.full(len(codes), radius)), shard.retrieve(codes, np.full(len(codes), radius))):
+            assert [sorted(r[q == i].tolist()) for i in range(len(codes))] == true
+
+
+def test_probes_prune_where_neighbours_are_close():
+    """Clustered vectors: radii are small, so buckets are probed, and few rows are met."""
+    rng = np.random.default_rng(31)
+    centres = rng.standard_normal((400, 32)) * 4
+    x = np.repeat(centres, 10, axis=0) + rng.standard_normal((4000, 32)) * 0.02
+    index = neighbours.fit(x, rotations=1, k=5)
+    shard, codes = neighbours.Shard(index, np.arange(4000), x), index.codes(x[::100])
+    q, r = shard.retrieve(codes, np.full(len(codes), 2))
+    assert shard._tables is not None and len(r) < 0.02 * len(codes) * len(x)
+    assert all(np.isin(np.flatnonzero(neighbours.distances(shard.codes, c) <= 2), r[q == i]).all() for i, c in enumerate(codes))
+
+
+def brute_neighbours(rows, k):
+    """query: [(vec_id, score)] by plain double-precision sums."""
+    ids, x = [r[0] for r in rows], np.array([r[1] for r in rows], float)
+    out = {}
+    for i, q in zip(ids, x, strict=True):
+        if i % 20 == 0:
+            s = (x * q).sum(axis=1)
+            order = [j for j in np.lexsort((ids, -s)) if ids[j] != i][:k]
+            out[i] = [(ids[j], s[j]) for j in order]
+    return out
+
+
+@pytest.mark.parametrize("folder", ["sf0.01", "sf0.1"])
+def test_recall_on_the_embeddings_table(spark, folder):
+    rows = [(r["vec_id"], r["embedding"]) for r in spark.read.parquet(f"/root/testdata/{folder}/embeddings.parquet").collect()]
+    true = brute_neighbours(rows, 20)
+    got: dict = {}
+    for r in neighbours.nearest(spark.read.parquet(f"/root/testdata/{folder}/embeddings.parquet"), F.col("vec_id") % 20 == 0, 20).collect():
+        got.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"], r["score"]))
+    assert set(got) == set(true) and all(len(v) == 20 for v in got.values())
+    hits = sum(len({v for v, _ in true[q]} & {v for _, v, _ in found}) for q, found in got.items())
+    assert hits / (20 * len(true)) >= 0.93
+    scores = {q: dict(brute) for q, brute in true.items()}
+    assert all(s == scores[q][v] for q, found in got.items() for _, v, s in found if v in scores[q])
+
+
+def test_neighbours_odd_tables(spark):
+    """Ties, repeated ids, few rows, several blocks, a very common vector, clashing extra columns and vectors of other lengths."""
+    rows = [(i, [1.0, 0.0, 0.0] if i % 3 else [0.5, float(i), 1.0]) for i in range(1, 120)] + [(20, [1.0, 0.0, 0.0])] * 2 + [(40, [9.0]), (41, [])]
+    df = spark.createDataFrame([(i, v, -1, "x") for i, v in rows], "vec_id long, embedding array<double>, rank int, score string")
+    got = neighbours.nearest(df, F.col("vec_id") % 20 == 0, 7, shard_rows=16, block=2)
+    assert got.columns == ["query_id", "rank", "vec_id", "score"]
+    kept = [r for r in rows if len(r[1]) == 3]
+    for q in (20, 40, 60, 80, 100):
+        asking = min(v for i, v in kept if i == q)
+        true = sorted((-(a[0] * asking[0] + a[1] * asking[1] + a[2] * asking[2]), i) for i, a in kept if i != q)[:7]
+        found = [(-r["score"], r["vec_id"]) for r in got.filter(F.col("query_id") == q).orderBy("rank").collect()]
+        assert found == true, q
+    assert neighbours.nearest(df.limit(0), F.col("vec_id") == 0).count() == 0
+    assert neighbours.nearest(df.filter("vec_id = 60"), F.col("vec_id") == 60).count() == 0
 
 
 def test_toxicity(spark):
