@@ -2,18 +2,28 @@
 
 Categories are predicted one after the other; each linear model reads word features and the probabilities of the categories
 before it. While fitting, those probabilities are out of fold, so later models learn from what they will meet. The last
-category is the decision.
-
-Words and beginnings of words enter as features if their log-odds between toxic and other labelled texts stand `z` standard errors above zero. The
-model is fitted at the driver on at most `sample` labelled documents (those with the smallest id hashes; equal texts count
-once); scoring covers every whole text in one narrow pass.
-
-Null texts have no words. Rows with null labels are not learned from; without labelled rows, or with one class only, nothing is
-rejected. Repeated rows are scored alike. Of a document's several labels the largest counts.
+category, `toxic`, is the decision. The categories before it are learned: toxic labelled texts are parted into `groups` kinds by
+which telling features they share (seeded clustering by direction), whatever their language, and each kind, largest first, is
+one category. No word is given beforehand.
+
+Features are words and beginnings of words. A word counts 1, a beginning the logarithm of one more than the number of distinct
+words of the text that share it. Features enter if their log-odds between toxic and other labelled texts stand `z` standard
+errors above zero.
+
+Models are learned from at most `sample` labelled documents (those with the smallest id hashes). Near copies among them, equal
+texts too, would make folds leak: of the texts that share their least or greatest 3-word shingle hash with a text of smaller
+id, none is learned from. Texts stay on executors; the driver gets each learned text's two hashes and its counts of the chosen
+features, and fits there. Scoring covers every whole text in one narrow pass.
+
+Null and empty texts have no words and are not rejected unless the intercept says so. Rows with null labels or ids are not
+learned from; without labelled rows, or with one class only, nothing is rejected. Rows that repeat an id are each scored by
+their own text; of their texts the least (as strings) is learned from, and of their labels the largest. Extra columns are kept
+or left alone.
 """
 
 from __future__ import annotations
 
+import math
 import re
 from collections import Counter
 from dataclasses import dataclass
@@ -24,34 +34,26 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import cut
 from .linear import logistic, predict
 from .minhash import shingle_set
 
-# English words that mark the two earlier categories among labelled toxic texts.
-NAME_CALLING = ("clown", "fool", "idiot", "loser", "moron", "scum", "trash")
-DEMEANING = ("disgusting", "pathetic", "stupid", "useless", "vile", "worthless")
-
 WORD = re.compile(r"[^\W\d_]+")
 
-
 #: Lengths of word beginnings that are features beside whole words: inflected and compounded forms share them.
 HEADS = (5, 6)
-MOST_HEADS = 4
+FOLDS, RIDGE = 5, 0.3
 
 
 def words(text: str | None) -> set[str]:
     return set(WORD.findall((text or "").lower()))
 
 
-def bag(text: str | None) -> dict[str, int]:
-    """Words (1 each), and beginnings marked by a star with the number of distinct words that share them, up to MOST_HEADS."""
-    out = dict.fromkeys(words(text), 1)
-    for x in list(out):
-        for n in HEADS:
-            if len(x) > n:
-                h = x[:n] + "*"
-                out[h] = min(MOST_HEADS, out.get(h, 0) + 1)
-    return out
+def bag(text: str | None) -> dict[str, float]:
+    """Words (1 each), and beginnings marked by a star with the damped number of distinct words that share them."""
+    found = words(text)
+    heads = Counter(x[:n] + "*" for x in found for n in HEADS if len(x) > n)
+    return dict.fromkeys(found, 1.0) | {h: math.log2(1 + c) for h, c in heads.items()}
 
 
 @dataclass(frozen=True)
@@ -77,69 +79,117 @@ class Chain:
         return x[:, len(self.vocabulary) :]
 
 
-def significant(texts: list[str | None], y: np.ndarray, *, z: float = 4.0, least: int = 4, most: int = 256) -> tuple[str, ...]:
-    """Features whose log-odds for y = 1 stand out, most telling first.
+def kinds(x: np.ndarray, groups: int, rounds: int = 20) -> np.ndarray:
+    """A group from 0 on for each row, largest first, by the direction of its features; -1 for rows without any.
 
-    Only features of enough texts with y = 1 are counted among the others, and no text's features are kept.
+    Centres begin with the row nearest to the mean direction, then the rows farthest from those chosen; ties go to the first row.
     """
-    totals = np.bincount(y, minlength=2).tolist()
-    ones: Counter[str] = Counter()
-    for t, label in zip(texts, y, strict=True):
-        if label:
-            ones.update(bag(t).keys())
-    wanted = {w: n for w, n in ones.items() if n >= least}
-    zeros: Counter[str] = Counter()
-    for t, label in zip(texts, y, strict=True):
-        if not label:
-            zeros.update(wanted.keys() & bag(t).keys())
-    scored = []
-    for w, n1 in wanted.items():
-        a, b, c, d = n1 + 0.5, totals[1] - n1 + 0.5, zeros[w] + 0.5, totals[0] - zeros[w] + 0.5
-        score = np.log(a * d / (b * c)) / np.sqrt(1 / a + 1 / b + 1 / c + 1 / d)
-        if score >= z:
-            scored.append((-score, w))
-    return tuple(w for _, w in sorted(scored)[:most])
-
-
-def apart(texts: list[str | None]) -> np.ndarray:
-    """Which texts to learn from: not those that share the least or the greatest 3-word shingle hash with one before, as copies do."""
+    out = np.full(len(x), -1)
+    some = np.flatnonzero((x != 0).any(axis=1))
+    if not len(some) or groups < 1:
+        return out
+    z = x[some] / np.linalg.norm(x[some], axis=1, keepdims=True)
+    chosen = [int((z @ z.mean(axis=0)).argmax())]
+    while len(chosen) < groups:
+        nearest = (z @ z[chosen].T).max(axis=1)
+        if nearest.min() > 1 - 1e-12:
+            break
+        chosen.append(int(nearest.argmin()))
+    centres = z[chosen]
+    for _ in range(rounds):
+        label = (z @ centres.T).argmax(axis=1)
+        sums = np.stack([z[label == g].sum(axis=0) if (label == g).any() else centres[g] for g in range(len(centres))])
+        centres = sums / np.linalg.norm(sums, axis=1, keepdims=True)
+    label = (z @ centres.T).argmax(axis=1)
+    order = sorted(range(len(centres)), key=lambda g: (-(label == g).sum(), np.flatnonzero(label == g)[:1].tolist()))
+    out[some] = np.argsort(order)[label]
+    return out
+
+
+def fit_chain(x: np.ndarray, y: np.ndarray, fold: np.ndarray, vocabulary: tuple[str, ...], *, groups: int = 3) -> Chain:
+    """A chain over the learned kinds and toxic; x holds the texts' features, fold the fold of each."""
+    kind = np.full(len(y), -1)
+    if len(y):
+        kind[y == 1] = kinds(x[y == 1], groups)
+    labels = {f"kind_{g + 1}": (kind == g).astype(float) for g in range(groups)} | {"toxic": y.astype(float)}
+    if not len(y) or y.min() == y.max():
+        return Chain(tuple(labels), (), tuple(np.append(np.zeros(k), -12.0) for k in range(len(labels))))
+    weights = []
+    for target in labels.values():
+        out = np.zeros(len(y))
+        for k in range(FOLDS):
+            out[fold == k] = predict(x[fold == k], logistic(x[fold != k], target[fold != k], ridge=RIDGE))
+        weights.append(logistic(x, target, ridge=RIDGE))
+        x = np.hstack([x, out[:, None]])
+    return Chain(tuple(labels), vocabulary, tuple(weights))
+
+
+def apart(ends: list[tuple[int, int]]) -> np.ndarray:
+    """Which texts to learn from: not those that share one of their two hashes with a text before."""
     seen: set[int] = set()
-    keep = np.zeros(len(texts), bool)
-    for i, t in enumerate(texts):
-        s = shingle_set(t, 3)
-        ends = {int(s[0]), int(s[-1])} if len(s) else {0}
-        keep[i] = not ends & seen
-        seen |= ends
+    keep = np.zeros(len(ends), bool)
+    for i, pair in enumerate(ends):
+        keep[i] = not seen & set(pair)
+        seen |= set(pair)
     return keep
 
 
-def fit_chain(texts: list[str | None], labels: dict[str, np.ndarray], *, folds: int = 5) -> Chain:
-    """A chain over the categories in the order of labels (name to 0/1); the last one selects the vocabulary."""
-    categories, alone = tuple(labels), apart(texts)
-    texts = [t for t, k in zip(texts, alone, strict=True) if k]
-    labels = {c: y[alone] for c, y in labels.items()}
-    if not texts or labels[categories[-1]].min() == labels[categories[-1]].max():
-        return Chain(categories, (), tuple(np.append(np.zeros(k), -12.0) for k in range(len(categories))))
-    chain = Chain(categories, significant(texts, labels[categories[-1]]), ())
-    x, fold, weights = chain.features(texts), np.array([xxhash.xxh3_64_intdigest(t or "") % folds for t in texts]), []
-    for c in categories:
-        y, out = labels[c].astype(float), np.zeros(len(texts))
-        for k in range(folds):
-            out[fold == k] = predict(x[fold == k], logistic(x[fold != k], y[fold != k], ridge=0.3))
-        weights.append(logistic(x, y, ridge=0.3))
-        x = np.hstack([x, out[:, None]])
-    return Chain(categories, chain.vocabulary, tuple(weights))
+def significant(counts: DataFrame, ones: int, zeros: int, *, z: float = 4.0, least: int = 4, most: int = 256) -> tuple[str, ...]:
+    """Of terms with their number of toxic (n1) and other texts (n0), those whose log-odds stand out, most telling first."""
+    a, b, c, d = F.col("n1") + 0.5, ones - F.col("n1") + 0.5, F.col("n0") + 0.5, zeros - F.col("n0") + 0.5
+    score = F.log(a * d / (b * c)) / F.sqrt(1 / a + 1 / b + 1 / c + 1 / d)
+    telling = counts.filter(F.col("n1") >= least).withColumn("score", score).filter(F.col("score") >= z)
+    return tuple(r["term"] for r in telling.orderBy(F.desc("score"), "term").limit(most).collect())
 
 
-def train(docs: DataFrame, labels: DataFrame, *, sample: int = 8000, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> Chain:
+def train(docs: DataFrame, labels: DataFrame, *, sample: int = 8000, groups: int = 3, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> Chain:
     """Fit on at most `sample` labelled documents."""
-    known = labels.filter(F.col(label_col).isNotNull() & F.col(id_col).isNotNull()).groupBy(F.col(id_col).alias("id")).agg(F.max(label_col).alias("y"))
+    known = labels.filter(F.col(label_col).isNotNull() & F.col(id_col).isNotNull()).groupBy(F.col(id_col).alias("id")).agg((F.max(label_col) > 0).cast("int").alias("y"))
     chosen = known.orderBy(F.xxhash64("id"), "id").limit(sample)
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(chosen), "id").dropDuplicates(["id"]).collect()
-    once = {r["text"]: int(r["y"] > 0) for r in sorted(rows, key=lambda r: r["id"], reverse=True)}
-    texts, y = list(once), np.array(list(once.values()), int)
-    has = lambda group: np.array([v and bool(words(t) & set(group)) for t, v in once.items()], int)
-    return fit_chain(texts, {"name_calling": has(NAME_CALLING), "demeaning": has(DEMEANING), "toxic": y})
+    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(chosen), "id")
+    texts = cut(rows.groupBy("id").agg(F.min("text").alias("text"), F.max("y").alias("y")))
+    kind = dict(texts.dtypes)["id"]
+
+    def hashed(batches):
+        for b in batches:
+            sets = [shingle_set(t, 3) for t in b.column(1).to_pylist()]
+            low, high = ([int(s[k]) - (1 << 63) if len(s) else 0 for s in sets] for k in (0, -1))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(low, pa.int64()), pa.array(high, pa.int64())], names=["id", "y", "low", "high"])
+
+    ends = sorted(texts.mapInArrow(hashed, f"id {kind}, y int, low long, high long").collect(), key=lambda r: r["id"])
+    keep = apart([(r["low"], r["high"]) for r in ends])
+    learned = {r["id"]: r["y"] for r, k in zip(ends, keep, strict=True) if k}
+    ones = sum(learned.values())
+
+    def counted(batches):
+        n = {0: Counter(), 1: Counter()}
+        for b in batches:
+            for i, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                if i in learned:
+                    n[learned[i]].update(bag(t).keys())
+        terms = list(n[0].keys() | n[1].keys())
+        for at in range(0, len(terms), 10_000):
+            part = terms[at : at + 10_000]
+            yield pa.RecordBatch.from_arrays([pa.array(part, pa.string()), pa.array([n[1][t] for t in part], pa.int64()), pa.array([n[0][t] for t in part], pa.int64())], names=["term", "n1", "n0"])
+
+    counts = texts.mapInArrow(counted, "term string, n1 long, n0 long").groupBy("term").agg(F.sum("n1").alias("n1"), F.sum("n0").alias("n0"))
+    vocabulary = significant(counts, ones, len(learned) - ones)
+    reader = Chain((), vocabulary, ())
+
+    def described(batches):
+        for b in batches:
+            at = [k for k, i in enumerate(b.column(0).to_pylist()) if i in learned]
+            own = [b.column(1)[k].as_py() for k in at]
+            x = reader.features(own)
+            some = [np.flatnonzero(r) for r in x]
+            fold = [xxhash.xxh3_64_intdigest(t or "") % FOLDS for t in own]
+            yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(at, pa.int64())), pa.array(fold, pa.int32()), pa.array(some, pa.list_(pa.int32())), pa.array([r[s] for r, s in zip(x, some, strict=True)], pa.list_(pa.float64()))], names=["id", "fold", "at", "value"])
+
+    found = sorted(texts.mapInArrow(described, f"id {kind}, fold int, at array<int>, value array<double>").collect(), key=lambda r: r["id"])
+    x = np.zeros((len(found), len(vocabulary)))
+    for row, r in zip(x, found, strict=True):
+        row[r["at"]] = r["value"]
+    return fit_chain(x, np.array([learned[r["id"]] for r in found], int), np.array([r["fold"] for r in found], int), vocabulary, groups=groups)
 
 
 def scores(docs: DataFrame, chain: Chain, *, threshold: float = 0.5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

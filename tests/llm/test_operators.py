@@ -8,6 +8,7 @@ import random
 import re
 import zlib
 
+import brute
 import numpy as np
 from mixspark import _tokenizer_assets as P
 import pytest
@@ -281,25 +282,67 @@ def test_neighbours_odd_tables(spark):
     assert neighbours.nearest(df.filter("vec_id = 60"), F.col("vec_id") == 60).count() == 0
 
 
-def test_toxicity(spark):
-    r = random.Random(11)
+def toxic_rows(n=600, seed=11):
+    """Texts of invented words; a sixth are toxic, of two kinds that share no word."""
+    r = random.Random(seed)
     vocabulary = [a + b + c for a in "bdfgk" for b in ("ala", "emo", "iru", "oto") for c in ("n", "rs", "ts", "ld", "mp", "x", "q", "v", "z", "st")]
     rows, labels = [], []
-    for i in range(600):
+    for i in range(n):
         toxic = i % 6 == 0
         t = [r.choice(vocabulary) for _ in range(40)]
         for _ in range(3 if toxic else 0):
-            t[r.randrange(40)] = r.choice(["idiot", "stupid", "Moron", "worthless"])
+            t[r.randrange(40)] = r.choice(["idiot", "stupid", "Moron", "worthless"] if i % 12 else ["grobschimpf" + r.choice(["en", "er", "t"]), "pfuibah"])
         rows.append((i, " ".join(t)))
-        labels.append((i, int(toxic) if i < 400 else None))
-    d = spark.createDataFrame(rows + [(600, None), (601, "")], "doc_id long, text string")
-    chain = toxicity.train(d, spark.createDataFrame(labels, "doc_id long, toxic int"))
-    assert chain.categories[-1] == "toxic" and "idiot" in chain.vocabulary and len(chain.weights[-1]) == len(chain.vocabulary) + 3
-    got = {x["doc_id"]: x["toxic"] for x in toxicity.scores(d, chain).collect()}
-    assert np.mean([got[i] == (i % 6 == 0) for i in range(400, 600)]) > 0.98 and not any(got[i] for i in range(602) if i % 6 or i == 600)
-    assert toxicity.drop_toxic(d, chain).count() == 602 - sum(got.values())
+        labels.append((i, int(toxic)))
+    return rows, labels
+
+
+def test_toxicity(spark):
+    rows, labels = toxic_rows(900)
+    d = spark.createDataFrame([(i, t, 0.5, "x") for i, t in rows] + [(900, None, None, None), (901, "", 1.0, ""), (None, "idiot", 1.0, "")], "doc_id long, text string, p_toxic double, toxic string").repartition(3)
+    chain = toxicity.train(d, spark.createDataFrame([(i, y if i < 600 else None) for i, y in labels] + [(None, 1), (5, 0), (901, 0)], "doc_id long, toxic int"))
+    assert chain.categories == ("kind_1", "kind_2", "kind_3", "toxic") and {"idiot", "pfuibah"} <= set(chain.vocabulary) and len(chain.weights[-1]) == len(chain.vocabulary) + 4
+    got = {x["doc_id"]: x for x in toxicity.scores(d, chain).collect()}
+    assert np.mean([got[i]["toxic"] == (i % 6 == 0) for i in range(600, 900)]) > 0.98 and not any(got[i]["toxic"] for i in range(902) if i % 6 or i == 900)
+    kept = toxicity.drop_toxic(d, chain)
+    assert kept.count() == 903 - sum(x["toxic"] for x in got.values()) and kept.columns == d.columns
+    probabilities = brute.toxicity_chain(dict(rows) | {901: ""}, {i: y for i, y in labels if i < 600} | {901: 0})
+    for i, t in [*rows, (900, None), (901, ""), (None, "idiot")]:
+        assert [got[i][f"p_{c}"] for c in chain.categories] == pytest.approx(probabilities(t), abs=1e-9)
     nothing = toxicity.train(d, spark.createDataFrame([], "doc_id long, toxic int"))
-    assert toxicity.drop_toxic(d, nothing).count() == 602
+    assert toxicity.drop_toxic(d, nothing).count() == 903
+    one_class = toxicity.train(d, spark.createDataFrame([(1, 1), (2, 1)], "doc_id long, toxic int"))
+    assert toxicity.drop_toxic(d, one_class).count() == 903
+    assert toxicity.scores(d.limit(0), chain).count() == 0 and not toxicity.train(d.limit(0), spark.createDataFrame(labels, "doc_id long, toxic int")).vocabulary
+
+
+def test_toxicity_of_repeated_ids_and_very_long_texts(spark):
+    rows, labels = toxic_rows(900)
+    again = [*rows, *rows[:30], (12, "zzz last text"), (900, "harmless " * 200_000 + "idiot pfuibah"), (901, "harmless " * 200_000)]
+    first = toxicity.train(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(labels, "doc_id long, toxic int"))
+    d = spark.createDataFrame(again, "doc_id long, text string").repartition(5)
+    chain = toxicity.train(d, spark.createDataFrame(labels + [(12, 0)], "doc_id long, toxic int"))
+    assert chain.vocabulary == first.vocabulary and all(np.allclose(a, b, atol=1e-9) for a, b in zip(chain.weights, first.weights, strict=True))
+    got = toxicity.scores(d, chain).collect()
+    assert len(got) == len(again)
+    p = {x["doc_id"]: x["p_toxic"] for x in got if x["doc_id"] >= 900}
+    assert p[900] > p[901]
+
+
+def test_earlier_categories_change_the_last_model(spark):
+    """On the given labels: the chain's held-out loss differs from that of the last model alone, and it finds all four languages."""
+    d = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    labels = spark.read.parquet("/root/testdata/sf0.1/labels.parquet")
+    chosen = labels.groupBy("doc_id").agg(F.max("toxic").alias("y")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(2000).select("doc_id")
+    held = labels.join(chosen, "doc_id", "left_anti").groupBy("doc_id").agg(F.max("toxic").alias("y")).join(d.select("doc_id", "lang"), "doc_id")
+    loss = {}
+    for groups in (0, 3):
+        r = toxicity.scores(d, toxicity.train(d, labels, sample=2000, groups=groups)).join(held, "doc_id").toPandas()
+        p = r["p_toxic"].clip(1e-9, 1 - 1e-9)
+        loss[groups] = float(-(r["y"] * np.log(p) + (1 - r["y"]) * np.log(1 - p)).mean())
+        hit = r["p_toxic"] >= 0.5
+        assert hit[r["y"] == 0].mean() < 0.01 and all(hit[(r["y"] == 1) & (r["lang"] == lang)].mean() > 0.8 for lang in ("de", "en", "es", "fr"))
+    assert loss[3] < loss[0] - 0.0003
 
 
 def test_sharding(spark):
