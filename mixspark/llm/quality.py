@@ -7,8 +7,9 @@ labels best) then places the decision, and scores are mapped to 0..1 so that it
 Features are shape measures of the whole text, computed on executors; ids, languages, sources and labels are no inputs. At most
 `sample` labelled documents (smallest id hashes) are learned from, and at most `pairs` of their pairs; every row is scored.
 
-Null texts are empty texts, which are scored by their features like any other. Rows with null labels are not learned from;
-without two classes every score is `cut`.
+Null texts are empty texts, which are scored by their features like any other. Rows with null labels or ids are not learned
+from; without two classes every score is `cut`. Rows that repeat an id are each scored by their own text; of their features the
+least (as arrays) are learned from, and of their labels the largest. Null ids are not held out. Extra columns are left alone.
 """
 
 from __future__ import annotations
@@ -107,7 +108,8 @@ def train(docs: DataFrame, labels: DataFrame, *, sample: int = 12_000, cut: floa
     known = labels.filter(F.col(label_col).isNotNull() & F.col(id_col).isNotNull() & ~held_out(id_col)).groupBy(F.col(id_col).cast("long").alias("id")).agg(F.max(label_col).alias("y"))
     chosen = F.broadcast(known.orderBy(F.xxhash64("id"), "id").limit(sample))
     texts = docs.join(chosen.select(F.col("id").alias(id_col)), id_col, "left_semi")
-    rows = sorted(_vectors(texts, id_col, text_col).join(chosen, "id").collect(), key=lambda r: (r["id"], r["x"]))
+    once = _vectors(texts, id_col, text_col).groupBy("id").agg(F.min("x").alias("x"))  # at most `sample` rows, however often an id repeats
+    rows = sorted(once.join(chosen, "id").collect(), key=lambda r: r["id"])
     return fit(np.array([r["x"] for r in rows]).reshape(len(rows), len(FEATURES)), np.array([int(r["y"] > 0) for r in rows], int), cut=cut)
 
 

@@ -107,3 +107,49 @@ def toxicity_chain(texts, labels, groups=3):
         return r[len(vocabulary) :]
 
     return probabilities
+
+
+def quality_features(text):
+    """The seventeen shape measures of a text, by counting characters and words one after the other."""
+    if not text:
+        return [0.0] * 17
+    raw, words, lines = text.encode(), text.split(), text.split("\n")
+    kinds = [0] * 7
+    for b in raw:
+        c = chr(b) if b < 128 else ""
+        kinds[6 if not c else 0 if c.islower() else 1 if c.isupper() else 2 if c.isdigit() else 3 if c.isspace() else 4 if c in ".,;:'-?()\"" else 5] += 1
+    m, damp = max(1, len(words)), lambda v: math.log1p(50 * v)
+    share = lambda f: sum(map(f, words)) / m
+    return [
+        math.log1p(len(words)), *(damp(k / len(raw)) for k in kinds), damp(text.count("!") / len(raw)), damp(text.count("|") / len(raw)), len(set(words)) / m,
+        damp(sum(a == b for a, b in zip(words, words[1:])) / m), len(raw) / m / 10, damp(share(lambda w: not w[-1].isalnum() and w[-1] not in ".,;:!?'\")")), damp(share(str.isupper)),
+        damp(1 - len(set(lines)) / len(lines)), damp(max([words.count(w) for w in set(words)], default=0) / m),
+    ]
+
+
+def quality_scorer(texts, labels, pairs=60_000):
+    """A function from a text to its score, learned from id to text and id to 0/1 (not held out, within the sample)."""
+    ids = sorted(i for i in labels.keys() & texts.keys())
+    x, y = np.array([quality_features(texts[i]) for i in ids]), [labels[i] for i in ids]
+    mean = [float(np.mean(c)) for c in x.T]
+    deviation = [max(float(np.std(c)), 1e-6) for c in x.T]
+    scaled = lambda row: [max(-8.0, min(8.0, (v - m) / s)) for v, m, s in zip(row, mean, deviation, strict=True)]
+    z = [scaled(r) for r in x]
+    good, bad, rng = [i for i, v in enumerate(y) if v], [i for i, v in enumerate(y) if not v], np.random.default_rng(3)
+    many = min(pairs, len(good) * len(bad))
+    first, second = rng.choice(np.array(good), many), rng.choice(np.array(bad), many)  # the same draws as the operator's
+    wins = np.array([[a - b for a, b in zip(z[i], z[j], strict=True)] for i, j in zip(first, second, strict=True)])
+    w, ridge = np.zeros(17), many / 2000
+    for _ in range(200):  # the preferred one wins every pair: maximise the log of sigmoid(difference)
+        p = 1 / (1 + np.exp(-(wins @ w)))
+        step = np.linalg.solve(wins.T @ (wins * (p * (1 - p))[:, None]) + ridge * np.eye(17), wins.T @ (1 - p) - ridge * w)
+        w = w + step * min(1.0, 1.0 / abs(step).max())
+        if abs(step).max() < 1e-12:
+            break
+    raw = [float(np.dot(r, w)) for r in z]
+    order = sorted(range(len(raw)), key=lambda i: raw[i])
+    right = [sum(1 for i in order[:q] if not y[i]) + sum(1 for i in order[q:] if y[i]) for q in range(len(order) + 1)]
+    q = right.index(max(right))
+    edge = [raw[i] for i in order]
+    threshold = edge[0] - 1 if q == 0 else edge[-1] + 1 if q == len(edge) else (edge[q - 1] + edge[q]) / 2
+    return lambda text: sigmoid(float(np.dot(scaled(quality_features(text)), w)) - threshold + math.log(0.3 / 0.7))

@@ -531,3 +531,32 @@ def test_trigrams_never_reach_over_classes_and_repeats(spark):
     rules = (secrets.Rule("one", rb"abc([0-9]+)def"), secrets.Rule("two", rb"foo(?:[a-z]+|bar)baz"))
     got = [r["spans"] for r in secrets.secret_spans(docs(spark, ["abc123def", "x foobarbaz", "fooqqbaz abcdef"]), rules=rules).orderBy("doc_id").collect()]
     assert [[s["kind"] for s in spans] for spans in got] == [["one"], ["two"], ["two"]]
+
+
+def test_quality_equals_brute_force_and_predicts_held_out_labels(spark):
+    d, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
+    texts = {r["doc_id"]: r["text"] for r in d.collect()}
+    known = {r["doc_id"]: r["quality"] for r in labels.collect()}
+    held = lambda i: zlib.crc32(str(i).encode()) % 5 == 0
+    scorer = brute.quality_scorer(texts, {i: y for i, y in known.items() if not held(i)})
+    got = {r["doc_id"]: r for r in quality.scores(d, quality.train(d, labels)).collect()}
+    for i, t in texts.items():
+        assert got[i]["score"] == pytest.approx(scorer(t), abs=1e-9) and got[i]["held_out"] == held(i)
+    out = [i for i in known if held(i)]
+    assert np.mean([got[i]["predicted"] == known[i] for i in out]) > 0.97
+    bad, good = [got[i]["score"] for i in out if not known[i]], [got[i]["score"] for i in out if known[i]]
+    assert np.mean([a < b for a in bad for b in good]) > 0.97
+
+
+def test_quality_of_odd_rows(spark):
+    """Repeated ids, null ids, clashing extra columns, very long texts and empty tables."""
+    r = random.Random(14)
+    rows = [(i, " ".join(r.choice(["some", "plain", "words", "here"]) for _ in range(30)) + ("!! || $$ " * 6 if i % 4 == 0 else ".")) for i in range(200)]
+    labels = spark.createDataFrame([(i, int(i % 4 > 0)) for i in range(200)] + [(None, 1), (7, None)], "doc_id long, quality int")
+    first = quality.train(spark.createDataFrame(rows, "doc_id long, text string"), labels)
+    d = spark.createDataFrame([(i, t, "x", 2.0, None) for i, t in [*rows, *rows[:50], *rows[:50], (None, "a b"), (900, "word " * 300_000), (901, None)]], "doc_id long, text string, predicted string, score double, x string")
+    again = quality.train(d.repartition(4), labels)
+    assert np.allclose(first.weights, again.weights, atol=1e-12) and first.threshold == pytest.approx(again.threshold, abs=1e-12)
+    got = quality.scores(d, again).collect()
+    assert len(got) == 303 and all(0 <= x["score"] <= 1 for x in got) and [x["held_out"] for x in got if x["doc_id"] is None] == [False]
+    assert quality.scores(d.limit(0), again).count() == 0 and quality.train(d.limit(0), labels).threshold == 0
