@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..session import find_package
+from ..session import cut, find_package, remove, shared_folder
+
+__all__ = ["bounded_rows", "cut", "cut_narrow", "find_package", "join_few", "remove", "shared_folder", "shuffle_parts", "table"]
+
+#: Rows up to which a table of a few numbers is broadcast; every such table is counted first.
+FEW = 1_000_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -15,29 +18,23 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, and only where that is unset a temporary one."""
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    if folder:
-        return folder
-    sc = spark.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="mixspark-"))
-    return sc._jsc.sc().getCheckpointDir().get()
-
-
-def cut(df: DataFrame) -> DataFrame:
-    """Write df once to the shared checkpoint folder and go on from the files, so lost executors lose nothing."""
-    shared_folder(df.sparkSession)
-    return df.checkpoint(eager=True)
-
-
 def cut_narrow(df: DataFrame, per_part: int = 200_000) -> DataFrame:
     """cut for rows of a few numbers: read back in as many partitions as they are worth, so that later shuffles write few files."""
     done = cut(df)
     return done.coalesce(max(1, done.count() // per_part))
 
 
+def join_few(many: DataFrame, few: DataFrame, on: str, how: str = "inner", most: int | None = None, salts: int = 32) -> DataFrame:
+    """many joined with few (distinct by `on`), so that a value of `on` with most rows of many doesn't go to one task: few is
+    broadcast up to `most` (FEW) rows, counted first; beyond that it is repeated for each salt and the rows of many are salted."""
+    few = cut_narrow(few)
+    if few.count() <= (FEW if most is None else most):
+        return many.join(F.broadcast(few), on, how)
+    salted = many.withColumn("_salt", F.pmod(F.monotonically_increasing_id(), F.lit(salts)))
+    repeated = few.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1)).cast("array<long>")))
+    return salted.join(repeated, [on, "_salt"], how).drop("_salt")
+
+
 def bounded_rows(df: DataFrame, key: str, n: int, seed: str = "") -> list:
     """At most n rows, the same ones whatever the partitioning: those with the smallest hash of key."""
     return df.orderBy(F.xxhash64(F.lit(seed), F.col(key)), F.col(key)).limit(n).collect()

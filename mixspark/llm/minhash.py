@@ -32,7 +32,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, cut_narrow
+from .common import cut, cut_narrow, join_few
 from .components import components
 
 _MIX1, _MIX2, _FOLD = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53), np.uint64(0x9E3779B97F4A7C15)
@@ -145,10 +145,6 @@ def _passes(p: Params) -> Column:
     return (F.least("n", "n2") * 100 >= F.greatest("n", "n2") * p.percent) & (estimate(F.col("sig"), F.col("sig2"), p) >= p.percent / 100 - p.slack)
 
 
-#: Ids up to which the filter of texts is broadcast (16 bytes each) instead of shuffling the texts.
-BROADCAST_IDS = 1_000_000
-
-
 def _sets(ids: DataFrame, docs: DataFrame, p: Params, id_col: str, text_col: str) -> DataFrame:
     """id, set (packed sorted hashes) of the given distinct ids; other texts are filtered out before hashing."""
 
@@ -156,11 +152,8 @@ def _sets(ids: DataFrame, docs: DataFrame, p: Params, id_col: str, text_col: str
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([shingle_set(t, p.width).tobytes() for t in b.column(1).to_pylist()], pa.binary())], names=["id", "set"])
 
-    ids = cut_narrow(ids)
-    if ids.count() <= BROADCAST_IDS:
-        ids = F.broadcast(ids)
     src = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
-    found = src.join(ids, "id", "left_semi").mapInArrow(hashed, "id long, set binary")
+    found = join_few(src, ids, "id", salts=1).mapInArrow(hashed, "id long, set binary")
     return cut(found.groupBy("id").agg(F.min("set").alias("set")))  # rows that repeat an id: the same one everywhere
 
 
@@ -211,11 +204,12 @@ def against_components(units: DataFrame, members: DataFrame, sets: DataFrame, p:
     """
     u, m = units.join(sets, "id"), members.join(sets, "id")
     size = lambda frame, name: frame.groupBy("root").agg(F.greatest(F.ceil(F.count("*") / BLOCK), F.ceil(F.sum(F.length("set")) / BLOCK_BYTES)).alias(name))
-    parts = size(u, "us").join(size(m, "ms"), "root")
+    parts = size(u, "us").join(size(m, "ms"), "root")  # one row a component, so a component with most rows is no hot key below
     every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.col(n) - 1))
     own = lambda n: F.pmod(F.xxhash64("id"), F.col(n))
-    both = u.join(parts, "root").select("root", own("us").alias("ub"), every("ms").alias("mb"), "id", "set", F.lit(True).alias("asks"))
-    both = both.union(m.join(parts, "root").select("root", every("us").alias("ub"), own("ms").alias("mb"), "id", "set", F.lit(False).alias("asks")))
+    parts = cut_narrow(parts)
+    both = join_few(u, parts, "root").select("root", own("us").alias("ub"), every("ms").alias("mb"), "id", "set", F.lit(True).alias("asks"))
+    both = both.union(join_few(m, parts, "root").select("root", every("us").alias("ub"), own("ms").alias("mb"), "id", "set", F.lit(False).alias("asks")))
 
     def compare(t: pa.Table) -> pa.Table:
         ids, asks = t.column("id").to_numpy(), t.column("asks").to_numpy()
@@ -279,22 +273,25 @@ def classes(docs: DataFrame, p: Params, id_col: str = "doc_id", text_col: str =
     now, found = _rooted(members, links)
     rest = cut_narrow(_open(now).select("key", "id", "root", "main"))
     large = cut_narrow(found.groupBy("root").agg(F.count("*").alias("c")).filter(F.col("c") >= LARGE).select("root"))
-    large = F.broadcast(large) if large.count() <= BROADCAST_IDS else large
-    whole = found.join(large, "root").select(F.col("node").alias("id"), "root")
-    in_bucket = rest.join(large, "root").select("key", "root").distinct()
+    whole = join_few(found, large, "root").select(F.col("node").alias("id"), "root")
+    in_bucket = join_few(rest, large, "root").select("key", "root").distinct()
     # all classes of a bucket but those of a large main, which every other class asks; a small main has to ask the large ones itself
-    asking = rest.join(large.withColumnRenamed("root", "big"), F.col("main") == F.col("big"), "left").filter("root <> main or big is null")
+    asking = join_few(rest, large.select(F.col("root").alias("main"), F.lit(True).alias("big")), "main", "left").filter("root <> main or big is null")
     units = cut_narrow(asking.select("key", "id", F.col("root").alias("own")).join(in_bucket, "key").filter("root <> own").select("id", "root").distinct())
-    targets = cut_narrow(whole.join(units.select("root").distinct(), "root", "left_semi"))
+    targets = cut_narrow(join_few(whole, units.select("root").distinct(), "root"))
     sets = _sets(units.select("id").union(targets.select("id")).distinct(), docs, p, id_col, text_col)
     blocked = cut_narrow(against_components(units, targets, sets, p))
 
     keyed = reps.select("id", "n", "sig", "keys")
-    small = cut(rest.join(large.withColumnRenamed("root", "big"), F.col("root") == F.col("big"), "left_anti").select("key", "id", "root").join(keyed, "id"))
-    left = small.select("key", "id", "root", "n", "sig", "keys")
-    right = small.select("key", F.col("id").alias("id2"), F.col("root").alias("root2"), F.col("n").alias("n2"), F.col("sig").alias("sig2"), F.col("keys").alias("keys2"))
+    few = join_few(rest, large.withColumn("big", F.lit(True)), "root", "left").filter("big is null").select("key", "id", "root")
+    # a bucket with many classes left is dealt over several tasks: one side by block, the other repeated for each block
+    blocks = few.groupBy("key").agg(F.ceil(F.count("*") / BLOCK).alias("blocks")).filter("blocks > 1")
+    few = join_few(few, blocks, "key", "left").withColumn("blocks", F.coalesce("blocks", F.lit(1).cast("long")))
+    small = cut(few.join(keyed, "id"))
+    left = small.select("key", F.pmod(F.xxhash64("id"), F.col("blocks")).alias("block"), "id", "root", "n", "sig", "keys")
+    right = small.select("key", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("block2"), F.col("id").alias("id2"), F.col("root").alias("root2"), F.col("n").alias("n2"), F.col("sig").alias("sig2"), F.col("keys").alias("keys2"))
     once = F.element_at(F.filter(F.zip_with("keys", "keys2", lambda a, b: F.when(a == b, a)), lambda k: k.isNotNull()), 1) == left.key  # in the first bucket they share
-    across = left.join(right, (left.key == right.key) & (F.col("id") < F.col("id2")) & (F.col("root") != F.col("root2")) & _passes(p) & once)
+    across = left.join(right, (left.key == right.key) & (F.col("block") == F.col("block2")) & (F.col("id") < F.col("id2")) & (F.col("root") != F.col("root2")) & _passes(p) & once)
     pairs = cut_narrow(across.select(F.col("id").alias("a"), F.col("id2").alias("b")))
     every = cut_narrow(links.union(blocked).union(confirm(pairs, docs, p, id_col, text_col)))
     joined = reps.select("set_key", "id").join(components(every).withColumnRenamed("node", "id"), "id", "left").select("set_key", "id", F.coalesce("root", "id").alias("root"))
@@ -305,7 +302,7 @@ def near_duplicates(docs: DataFrame, p: Params = Params(), id_col: str = "doc_id
     """id, n_shingles, component_id (smallest id reachable over links), kept (whether it is that one) for every row."""
     signed, joined, _ = classes(docs, p, id_col, text_col)
     out = signed.join(joined.select("set_key", "root"), "set_key", "left")
-    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("root", "id").alias("component_id"), (F.col("id").isNull() | (F.col("id") == F.coalesce("root", "id"))).alias("kept"))
+    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("id").isNotNull(), F.coalesce("root", "id")).alias("component_id"), (F.col("id").isNull() | (F.col("id") == F.coalesce("root", "id"))).alias("kept"))
 
 
 def keep_one(docs: DataFrame, p: Params = Params(width=5), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

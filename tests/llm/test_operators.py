@@ -16,7 +16,7 @@ import tiktoken
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from mixspark.llm import byte_bpe, components, decontamination, minhash, neighbours, quality, secrets, sharding, token_counts, tool_calls, toxicity
+from mixspark.llm import byte_bpe, common, components, decontamination, minhash, neighbours, quality, secrets, sharding, token_counts, tool_calls, toxicity
 
 JSON, RANKS = P.path("byte_bpe_50k.json"), P.path("byte_bpe_50k.tiktoken")
 AWKWARD = [None, "", " ", "a", "don't we've", "  two  blanks \n\n", "<|endoftext|> inside <|endoftext|>", "ünï çödé 中文 🙂🙂", "x" * 3000, "ab " * 2000, "same text again", "same text again", "\x1c\x85  odd spaces", "123 4567 ½²"]
@@ -560,3 +560,24 @@ def test_quality_of_odd_rows(spark):
     got = quality.scores(d, again).collect()
     assert len(got) == 303 and all(0 <= x["score"] <= 1 for x in got) and [x["held_out"] for x in got if x["doc_id"] is None] == [False]
     assert quality.scores(d.limit(0), again).count() == 0 and quality.train(d.limit(0), labels).threshold == 0
+
+
+def test_near_duplicates_of_odd_rows(spark, monkeypatch):
+    """Null and repeated ids, very long texts, clashing extra columns; tables of components too large to broadcast are salted."""
+    monkeypatch.setattr(common, "FEW", 0)
+    monkeypatch.setattr(minhash, "LARGE", 5)
+    r = random.Random(15)
+    base = [f"w{r.randrange(5000)}" for _ in range(150_000)]
+    near = [*base[:149_000], *(f"v{i}" for i in range(1000))]
+    short = "one two three four five six seven eight nine ten eleven twelve"
+    rows = [(1, " ".join(base)), (2, " ".join(near)), (3, short), (3, short), (4, short.upper()), (None, short), (None, None), (5, ""), (6, None), (7, short + " thirteen")]
+    rows += [(10 + i, short + f" thirteen x{i}") for i in range(8)]
+    d = spark.createDataFrame([(i, t, "a", True, 0) for i, t in rows], "doc_id long, text string, id string, kept boolean, n_shingles int").repartition(4)
+    got = minhash.near_duplicates(d, minhash.Params(width=2)).collect()
+    _, root = brute_components([t for i, t in rows if i is not None], 2)
+    ids = [i for i, _ in rows if i is not None]
+    expected = {i: min(j for j, other in zip(ids, root, strict=True) if other == own) for i, own in zip(ids, root, strict=True)}
+    assert len(got) == len(rows) and {x["doc_id"]: x["component_id"] for x in got if x["doc_id"] is not None} == expected
+    assert all(x["component_id"] is None and x["kept"] for x in got if x["doc_id"] is None)
+    kept = minhash.keep_one(d, minhash.Params(width=2))
+    assert kept.columns == d.columns and sorted(x["doc_id"] for x in kept.collect() if x["doc_id"] is not None) == sorted(i for i in ids if expected[i] == i)
