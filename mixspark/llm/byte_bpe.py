@@ -19,8 +19,8 @@ from pyspark.sql import functions as F
 
 from .token_counts import SPLIT, Remembered, splitter
 
-#: Pieces whose ids a worker remembers; beyond it the older half is forgotten (results do not change).
-REMEMBERED_PIECES = 300_000
+#: Pieces whose ids a worker remembers, long ones excepted; beyond it the older half is forgotten (results do not change).
+REMEMBERED_PIECES = 400_000
 #: Bits of a word of the bitmap, as a power of two: Python's integers make wide words as cheap as 64-bit ones.
 WORD = 8
 EMPTY_SHA256 = hashlib.sha256(b"").hexdigest()
@@ -40,6 +40,7 @@ class ByteBPE:
         self.pieces = splitter(pattern)
         self.ids = Remembered(lambda piece: tuple(self.encode_piece(piece.encode())), REMEMBERED_PIECES)
         self.written = Remembered(self._written, REMEMBERED_PIECES)
+        self.other: dict[str, bytes] = {}  # what pieces decode to, where that isn't their own bytes
 
     def encode_piece(self, data: bytes) -> list[int]:
         whole = self.rank.get(data)
@@ -113,10 +114,22 @@ class ByteBPE:
             i = j
         return out
 
-    def _written(self, piece: str) -> tuple[bytes, bytes]:
-        """A piece's ids in decimal, each with a blank after it, and the bytes that these ids decode to."""
-        ids = self.encode_piece(piece.encode())
-        return b"".join([b"%d " % i for i in ids]), self.decode(ids)
+    def _written(self, piece: str) -> bytes:
+        """A piece's ids in decimal, each with a blank after it. The ids are decoded, too; only what differs from the piece is kept."""
+        data = piece.encode()
+        ids = self.encode_piece(data)
+        back = self.decode(ids)
+        if back != data:
+            self.other[piece] = back
+        return b"%d " * len(ids) % tuple(ids)
+
+    def round_trip(self, text: str) -> tuple[bytes, bytes]:
+        """The ids of a text in decimal, each with a blank after it, and the bytes that they decode to."""
+        pieces = self.pieces(text)
+        ids = b"".join(map(self.written.__getitem__, pieces))
+        if self.other:
+            return ids, b"".join([self.other.get(p) or p.encode() for p in pieces])
+        return ids, "".join(pieces).encode()
 
     def encode(self, text: str) -> list[int]:
         return [i for piece in map(self.ids.__getitem__, self.pieces(text)) for i in piece]
@@ -163,18 +176,16 @@ def round_trip(docs: DataFrame, ranks: str, *, pattern: str = SPLIT, id_col: str
 
     def run(batches):
         bpe = coder(ranks, pattern)
-        written, split = bpe.written.__getitem__, bpe.pieces
         for b in batches:
             n, ids_sha, text_sha = [], [], []
             for t in b.column(1).to_pylist():
                 if not t:
                     n.append(0), ids_sha.append(EMPTY_SHA256), text_sha.append(EMPTY_SHA256)
                     continue
-                pairs = list(map(written, split(t)))
-                ids = b"".join([p[0] for p in pairs])
+                ids, back = bpe.round_trip(t)
                 n.append(ids.count(b" "))
                 ids_sha.append(hashlib.sha256(ids[:-1]).hexdigest())
-                text_sha.append(hashlib.sha256(b"".join([p[1] for p in pairs])).hexdigest())
+                text_sha.append(hashlib.sha256(back).hexdigest())
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(ids_sha, pa.string()), pa.array(text_sha, pa.string())], names=[id_col, "n_tokens", "ids_sha256", "decoded_sha256"])
 
     src = docs.select(F.col(id_col), F.col(text_col).cast("string").alias("text"))

@@ -3,7 +3,8 @@
 For a piece of text (one match of the split pattern) the table over its byte prefixes holds the last token of the prefix's
 encoding and the number of tokens. The last token is the one suffix token t that may follow the last token of what stands
 before it; two tokens may stand side by side exactly if encoding their joined bytes gives these two again. So every prefix's
-count is exact and budget or truncation questions need no second encoding.
+count is exact. Stored prefix counts (`prefix_counts`) answer budget and truncation questions for any budget by array functions
+alone (`fits`, `truncate`), without a second encoding. Prefix tables take steps in proportion to a text's bytes.
 
 Nulls count as empty text (0 bytes, 0 tokens). Repeated rows are kept. Other columns are not touched.
 """
@@ -14,15 +15,18 @@ import json
 import re
 from collections.abc import Iterator
 from functools import cache
+from itertools import accumulate
 
 import pyarrow as pa
 import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-#: Pieces whose counts a worker remembers; beyond it the older half is forgotten (results do not change).
+#: Pieces whose counts a worker remembers; beyond it the older half is forgotten. Longer pieces aren't remembered, so a memory's
+#: bytes are bounded too (results do not change).
 REMEMBERED_PIECES = 600_000
 REMEMBERED_PAIRS = 300_000
+LONGEST_REMEMBERED = 48
 
 # Fixed value: the split pattern of byte-level BPE.
 SPLIT = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
@@ -68,13 +72,18 @@ def _printable_bytes() -> dict[str, int]:
 
 
 class Remembered(dict):
-    """A bounded memory of a function's values in two generations: what is asked for again outlives the older half."""
+    """A bounded memory of a function's values in two generations: what is asked for again outlives the older half.
 
-    def __init__(self, f, limit: int):
+    Values of keys longer than `longest` are worked out each time.
+    """
+
+    def __init__(self, f, limit: int, longest: int = LONGEST_REMEMBERED):
         super().__init__()
-        self.f, self.limit, self.older = f, limit // 2, {}
+        self.f, self.limit, self.older, self.longest = f, limit // 2, {}, longest
 
     def __missing__(self, key):
+        if len(key) > self.longest:
+            return self.f(key)
         value = self.older.get(key)
         if value is None:
             value = self.f(key)
@@ -101,6 +110,7 @@ class PrefixCounter:
         self.special_split = regex.compile("|".join(map(regex.escape, sorted(self.specials, key=len, reverse=True)))) if self.specials else None
         self.split, self.pieces = regex.compile(SPLIT), splitter(SPLIT)
         self.parts = {a + b: (a, b) for (a, b) in reversed(self.pair_rank)}
+        self.space, self.short = regex.compile(r"\s+"), regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d")
         self.right_edge = Remembered(lambda t: self._edge(t, 1), len(self.tokens))
         self.left_edge = Remembered(lambda t: self._edge(t, 0), len(self.tokens))
         self.fits = Remembered(lambda ab: self._fit(*ab), REMEMBERED_PAIRS)
@@ -195,31 +205,28 @@ class PrefixCounter:
         return out
 
     def _plain_prefixes(self, text: str) -> list[int]:
-        out, done, space_from, before_space = [0], 0, 0, 0
+        out, done, run_end = [0], 0, 0
         for m in self.split.finditer(text):
             piece, s = m[0], m.start()
-            if not (piece.isspace() and s == space_from) and not (s and text[s - 1].isspace()):
-                space_from, before_space = s, done
-            table, n_bytes = self.prefix_table(piece.encode()), 0
-            for k in range(1, len(piece) + 1):
-                n_bytes += len(piece[k - 1].encode())
-                head = piece[:k]
-                if head.isspace():  # a prefix that ends in white space: the whole run is one piece there
-                    out.append(before_space + sum(map(self.counts.__getitem__, self.pieces(text[space_from : s + k]))))
-                elif len(self.pieces(head)) == 1:
+            blanks = self.space.match(piece)
+            lead = blanks.end() if blanks else 0
+            if lead and s >= run_end:  # a run of white space begins: where a prefix ends in it, its part of the run is one piece
+                run = self.space.match(text, s)[0]
+                before_run, run_start, run_end = done, s, s + len(run)
+                sizes = list(accumulate((len(c.encode()) for c in run), initial=0))
+                run_table = self.prefix_table(run.encode())
+            table, n_bytes, contraction = self.prefix_table(piece.encode()), 0, self.short.fullmatch(piece)
+            for k, c in enumerate(piece, 1):
+                n_bytes += len(c.encode())
+                if k <= lead:
+                    out.append(before_run + run_table[sizes[s + k - run_start]])
+                elif contraction:  # cut short it splits otherwise
+                    out.append(done + sum(map(self.counts.__getitem__, self.pieces(piece[:k]))))
+                else:
                     out.append(done + table[n_bytes])
-                else:  # a contraction cut short splits otherwise
-                    out.append(done + sum(map(self.counts.__getitem__, self.pieces(head))))
             done += table[-1]
         return out
 
-    def cut_at(self, text: str, budget: int) -> int:
-        """Characters of the longest prefix that takes at most budget tokens."""
-        if budget <= 0:
-            return 0
-        prefixes = self.at_prefixes(text)
-        return max(k for k, c in enumerate(prefixes) if c <= budget)
-
 
 _counters: dict[str, PrefixCounter] = {}
 
@@ -250,7 +257,8 @@ def token_counts(docs: DataFrame, vocabulary: str, *, id_col: str = "doc_id", te
 
 
 def prefix_counts(vocabulary: str, text: Column) -> Column:
-    """Token count of every prefix of a text (index 0 to its length), as an array: the stored table of the operator."""
+    """Token count of every prefix of a text (index 0 to its length in code points), as an array: the stored table of the operator.
+    Null text gives the table of the empty text."""
 
     @F.pandas_udf("array<int>")
     def table(s):
@@ -261,13 +269,19 @@ def prefix_counts(vocabulary: str, text: Column) -> Column:
     return table(text)
 
 
-def truncate_to_budget(vocabulary: str, text: Column, budget: int) -> Column:
-    """The longest prefix of a text whose own encoding takes at most budget tokens."""
+def fits(counts: Column, budget: Column | int) -> Column:
+    """Code points of the longest prefix that takes at most budget tokens, from a stored table: array functions, no encoding.
 
-    @F.pandas_udf("string")
-    def cut(s):
-        import pandas as pd
+    Counts needn't grow with the prefix, so the last one within the budget is taken; budgets under 0 give 0.
+    """
+    return F.coalesce(F.array_max(F.transform(counts, lambda c, at: F.when(c <= budget, at))), F.lit(0))
+
+
+def truncate(text: Column, counts: Column, budget: Column | int) -> Column:
+    """The longest prefix of a text whose own encoding takes at most budget tokens, from its stored table; null stays null."""
+    return F.substring(text, F.lit(1), fits(counts, budget))
 
-        return pd.Series([None if t is None else t[: counter(vocabulary).cut_at(t, budget)] for t in s])
 
-    return cut(text)
+def truncate_to_budget(vocabulary: str, text: Column, budget: Column | int) -> Column:
+    """truncate for a text whose table isn't stored."""
+    return truncate(text, prefix_counts(vocabulary, text), budget)

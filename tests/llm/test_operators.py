@@ -6,6 +6,7 @@ import itertools
 import json
 import random
 import re
+import time
 import zlib
 
 import brute
@@ -62,6 +63,28 @@ def test_every_prefix_count_and_truncation(spark, hf):
     text = "the quick brown fox jumps over"
     row = spark.createDataFrame([(text,)], "t string").select(token_counts.truncate_to_budget(JSON, F.col("t"), 3), token_counts.prefix_counts(JSON, F.col("t"))).first()
     assert hf(row[0]) <= 3 and row[1][-1] == hf(text)
+    texts = [*noise(22, 40), *AWKWARD[:8]]
+    stored = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "id long, t string").withColumn("counts", token_counts.prefix_counts(JSON, F.col("t")))
+    cuts = stored.select("id", *[token_counts.truncate(F.col("t"), F.col("counts"), b).alias(f"b{b}") for b in (-1, 0, 1, 5, 1000)]).collect()
+    for r in cuts:
+        t = texts[r["id"]]
+        for b in (-1, 0, 1, 5, 1000):
+            assert r[f"b{b}"] == (None if t is None else t[: max((k for k in range(len(t) + 1) if hf(t[:k]) <= b), default=0)])
+
+
+def test_prefix_tables_of_long_runs_and_pieces(hf):
+    c = token_counts.counter(JSON)
+    for t in (" " * 6000 + "x", "a" + "\n " * 3000, "ab" * 4000, "é" * 3000, "\u3000" * 500 + "y"):
+        begin = time.perf_counter()
+        got = c.at_prefixes(t)
+        assert time.perf_counter() - begin < 3
+        assert len(got) == len(t) + 1 and all(got[k] == hf(t[:k]) for k in [*range(0, len(t), 499), len(t)])
+
+
+def test_memories_hold_no_long_pieces():
+    bpe = byte_bpe.ByteBPE(RANKS, P.PATTERN)
+    bpe.round_trip("short " + "q" * 100_000)
+    assert all(len(p) <= token_counts.LONGEST_REMEMBERED for p in bpe.written)
 
 
 def test_byte_bpe(spark, tik):
