@@ -24,7 +24,7 @@ def cut_narrow(df: DataFrame, per_part: int = 200_000) -> DataFrame:
     return done.coalesce(max(1, done.count() // per_part))
 
 
-def join_few(many: DataFrame, few: DataFrame, on: str, how: str = "inner", most: int | None = None, salts: int = 32) -> DataFrame:
+def join_few(many: DataFrame, few: DataFrame, on: str | list[str], how: str = "inner", most: int | None = None, salts: int = 32) -> DataFrame:
     """many joined with few (distinct by `on`), so that a value of `on` with most rows of many doesn't go to one task: few is
     broadcast up to `most` (FEW) rows, counted first; beyond that it is repeated for each salt and the rows of many are salted."""
     few = cut_narrow(few)
@@ -32,7 +32,7 @@ def join_few(many: DataFrame, few: DataFrame, on: str, how: str = "inner", most:
         return many.join(F.broadcast(few), on, how)
     salted = many.withColumn("_salt", F.pmod(F.monotonically_increasing_id(), F.lit(salts)))
     repeated = few.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1)).cast("array<long>")))
-    return salted.join(repeated, [on, "_salt"], how).drop("_salt")
+    return salted.join(repeated, [*([on] if isinstance(on, str) else on), "_salt"], how).drop("_salt")
 
 
 def bounded_rows(df: DataFrame, key: str, n: int, seed: str = "") -> list:

@@ -11,7 +11,8 @@ a chance match. Its matches are parted into occurrences by how far into the docu
 and runs of shifts whose gaps are at most an eighth, a quarter or half of the item's windows, which bridge inserted and left
 out words. The pair is a hit if any occurrence has enough coverage by itself and is consistent; the fullest one is reported.
 
-The benchmark's window table is broadcast only if it is under `broadcast_rows` rows; otherwise both sides are shuffled by hash.
+The benchmark's window table is broadcast only if it is under `broadcast_rows` rows; otherwise both sides are shuffled by hash and
+a salt, so a window that most documents share is no hot key.
 Only id, position and hash leave a document's row. Pairs are counted per (document, item), so a passage that many documents
 share is no hot key.
 
@@ -25,7 +26,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, join_few
 
 # Units of measure that are replaced after a number.
 UNITS = (
@@ -97,19 +98,16 @@ def _occurrences(shifted: DataFrame) -> DataFrame:
 def contaminated(docs: DataFrame, benchmark: DataFrame, *, width: int = 8, coverage: float = 0.5, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", broadcast_rows: int = 2_000_000) -> DataFrame:
     """id, item_id, n_matched, n_windows, coverage, substituted (slots whose values differ) for every hit."""
     windows = cut(item_windows(benchmark, width, item_col, item_text_col))
-    found = []
-    for n in sorted(r["len"] for r in windows.select("len").distinct().collect()):
-        mine = windows.filter(F.col("len") == n).select("hash", "item_id", "n", "len", "at")
-        mine = F.broadcast(mine) if mine.count() <= broadcast_rows else mine
-        seen = docs.filter(F.col(id_col).isNotNull()).select(F.col(id_col).alias("id"), template_words(F.col(text_col)).alias("t")).select("id", F.posexplode(_hashes(F.col("t"), n)).alias("place", "hash"))
-        found.append(seen.join(mine, "hash").select("id", "item_id", "n", "len", "at", "place"))
-    kind = dict(docs.dtypes)[id_col]
-    if not found:
-        return docs.sparkSession.createDataFrame([], f"`{id_col}` {kind}, item_id long, n_matched long, n_windows long, coverage double, substituted long")
-    matches = found[0]
-    for more in found[1:]:
-        matches = matches.union(more)
-    matches = cut(matches)
+    lengths = sorted(r["len"] for r in windows.select("len").distinct().collect())
+    if not lengths:
+        return docs.sparkSession.createDataFrame([], f"`{id_col}` {dict(docs.dtypes)[id_col]}, item_id long, n_matched long, n_windows long, coverage double, substituted long")
+    templates = docs.filter(F.col(id_col).isNotNull()).select(F.col(id_col).alias("id"), template_words(F.col(text_col)).alias("t"))
+    if len(lengths) == 1:
+        seen = templates.select("id", F.lit(lengths[0]).alias("len"), F.posexplode(_hashes(F.col("t"), lengths[0])).alias("place", "hash"))
+    else:  # templates are made once, whatever the number of window lengths
+        of_length = lambda n: F.transform(_hashes(F.col("t"), n), lambda h, at: F.struct(F.lit(n).alias("len"), at.alias("place"), h.alias("hash")))
+        seen = templates.select("id", F.inline(F.concat(*map(of_length, lengths))))
+    matches = cut(join_few(seen, windows.select("hash", "item_id", "n", "len", "at"), ["hash", "len"], most=broadcast_rows).select("id", "item_id", "n", "len", "at", "place"))
     covered = matches.groupBy("id", "item_id", "n").agg(F.count_distinct("at").alias("n_matched")).filter(F.col("n_matched") >= coverage * F.col("n"))
     shift = F.col("place") - F.col("at")
     slots = windows.filter("size(slots) > 0").select("item_id", "at", F.explode("slots").alias("slot"))

@@ -6,16 +6,16 @@ from .decontamination import UNITS
 
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
-OP2 = r"""WITH m AS (SELECT * FROM conversations WHERE conv_id IS NOT NULL AND turn IS NOT NULL),
-calls AS (SELECT conv_id, turn, conv_id || ':' || turn AS call_id, text, count(*) OVER (PARTITION BY conv_id, turn) AS n_calls FROM m WHERE role = 'user'),
-answers AS (SELECT conv_id, turn, conv_id || ':' || (turn - 1) AS call_id, text FROM m WHERE role = 'assistant'),
-best AS (SELECT conv_id, call_id, count(*) AS n_results, min(turn) AS result_turn, min(text) AS content FROM answers GROUP BY conv_id, call_id),
+OP2 = r"""WITH calls AS (SELECT conv_id, turn, conv_id || ':' || turn AS call_id, text, count(*) OVER (PARTITION BY conv_id, turn) AS n_calls FROM conversations WHERE role = 'user'),
+answers AS (SELECT conv_id, turn, conv_id || ':' || (turn - 1) AS call_id, text FROM conversations WHERE role = 'assistant'),
+first AS (SELECT conv_id, call_id, count(*) AS n_results, min(turn) AS result_turn, min(text) AS content FROM answers GROUP BY conv_id, call_id),
 linked AS (SELECT c.conv_id, c.call_id, c.turn, 'reply' AS name, CASE WHEN n_results IS NULL THEN 'orphan_call' WHEN n_calls > 1 THEN 'repeated' WHEN n_results > 1 THEN 'ambiguous' ELSE 'linked' END AS status, result_turn,
-  CASE WHEN text IS NULL THEN 'type:prompt' ELSE '' END AS errors, c.turn AS position, '{"prompt":' || coalesce(CAST(to_json(text) AS VARCHAR), 'null') || ',"turn":' || c.turn || '}' AS arguments, content
-  FROM calls c LEFT JOIN best b ON c.conv_id = b.conv_id AND c.call_id = b.call_id
-  UNION ALL SELECT conv_id, call_id, NULL, NULL, 'orphan_result', turn, '', NULL, NULL, text FROM answers a WHERE NOT EXISTS (SELECT 1 FROM calls c WHERE c.conv_id = a.conv_id AND c.call_id = a.call_id))
-SELECT conv_id, call_id, turn, name, status, result_turn, errors, position, arguments, errors = '' AS valid,
-  '{"arguments":' || coalesce(arguments, 'null') || ',"content":' || coalesce(CAST(to_json(content) AS VARCHAR), 'null') || ',"id":' || CAST(to_json(call_id) AS VARCHAR) || ',"name":' || coalesce(CAST(to_json(name) AS VARCHAR), 'null') || ',"status":"' || status || '"}' AS json FROM linked"""
+  concat_ws(',', CASE WHEN text IS NULL THEN 'type:prompt' END, CASE WHEN c.turn IS NULL THEN 'type:turn' END) AS errors, c.turn AS position, 'turn' AS ordered_by,
+  '{"prompt":' || coalesce(CAST(to_json(text) AS VARCHAR), 'null') || ',"turn":' || coalesce(CAST(c.turn AS VARCHAR), 'null') || '}' AS arguments, content
+  FROM calls c LEFT JOIN first f ON c.conv_id = f.conv_id AND c.call_id = f.call_id
+  UNION ALL SELECT conv_id, call_id, NULL, NULL, 'orphan_result', turn, '', NULL, NULL, NULL, text FROM answers a WHERE NOT EXISTS (SELECT 1 FROM calls c WHERE c.conv_id = a.conv_id AND c.call_id = a.call_id))
+SELECT conv_id, call_id, turn, name, status, result_turn, errors, position, ordered_by, arguments, errors = '' AS valid,
+  '{"arguments":' || coalesce(arguments, 'null') || ',"content":' || coalesce(CAST(to_json(content) AS VARCHAR), 'null') || ',"id":' || coalesce(CAST(to_json(call_id) AS VARCHAR), 'null') || ',"name":' || coalesce(CAST(to_json(name) AS VARCHAR), 'null') || ',"status":"' || status || '"}' AS json FROM linked"""
 
 _LETTERS = r"\p{L}\p{N}"
 _UNITS = "|".join(sorted(UNITS, key=len, reverse=True))
@@ -41,9 +41,20 @@ seen AS (SELECT doc_id, width, place, list_aggregate(list_slice(t, place, place
 m AS MATERIALIZED (SELECT doc_id, item_id, n, pos, place FROM seen s JOIN used u ON s.win = u.win AND s.width = u.width),
 covered AS (SELECT doc_id, item_id, n, count(DISTINCT pos) AS n_matched FROM m GROUP BY ALL HAVING count(DISTINCT pos) >= 0.5 * n),
 slots AS (SELECT item_id, pos, k, lower(r[pos + k]) AS value FROM (SELECT item_id, r, t, pos, unnest(range(0, width)) AS k FROM used) WHERE contains(t[pos + k], '<')),
-held AS (SELECT DISTINCT m.doc_id, m.item_id, regexp_replace(value, '[^\p{{L}}\p{{M}}\p{{N}}]+', '', 'g') AS value, regexp_replace(lower(d.r[place + k]), '[^\p{{L}}\p{{M}}\p{{N}}]+', '', 'g') AS own FROM m JOIN slots s ON m.item_id = s.item_id AND m.pos = s.pos JOIN d ON d.id = m.doc_id),
-judged AS (SELECT doc_id, item_id, count(*) FILTER (lo <> hi) AS broken, count(*) FILTER (lo = hi AND lo <> value) AS substituted FROM (SELECT doc_id, item_id, value, min(own) AS lo, max(own) AS hi FROM held GROUP BY ALL) GROUP BY ALL)
-SELECT c.doc_id, c.item_id, n_matched, n AS n_windows, CAST(n_matched AS DOUBLE) / n AS coverage, coalesce(substituted, 0) AS substituted FROM covered c LEFT JOIN judged j ON c.doc_id = j.doc_id AND c.item_id = j.item_id WHERE coalesce(broken, 0) = 0"""
+held AS MATERIALIZED (SELECT DISTINCT m.doc_id, m.item_id, place - m.pos AS shift, regexp_replace(value, '[^\p{{L}}\p{{M}}\p{{N}}]+', '', 'g') AS value, regexp_replace(lower(d.r[place + k]), '[^\p{{L}}\p{{M}}\p{{N}}]+', '', 'g') AS own FROM m JOIN slots s ON m.item_id = s.item_id AND m.pos = s.pos JOIN d ON d.id = m.doc_id),
+judged AS (SELECT doc_id, item_id, count(*) FILTER (lo <> hi) AS broken, count(*) FILTER (lo = hi AND lo <> value) AS substituted FROM (SELECT doc_id, item_id, value, min(own) AS lo, max(own) AS hi FROM held GROUP BY ALL) GROUP BY ALL),
+whole AS (SELECT c.*, coalesce(substituted, 0) AS substituted, coalesce(broken, 0) AS broken FROM covered c LEFT JOIN judged j ON c.doc_id = j.doc_id AND c.item_id = j.item_id),
+torn AS (SELECT DISTINCT m.doc_id, m.item_id, m.n, place - pos AS shift, pos FROM m JOIN whole w ON m.doc_id = w.doc_id AND m.item_id = w.item_id WHERE broken > 0),
+gaps AS (SELECT DISTINCT doc_id, item_id, shift, level, CASE level WHEN 0 THEN 0 ELSE n // level END AS gap FROM torn, (VALUES (0), (8), (4), (2)) AS l(level)),
+steps AS (SELECT *, CASE WHEN shift - lag(shift) OVER (PARTITION BY doc_id, item_id, level ORDER BY shift) > gap THEN 1 ELSE 0 END AS begins FROM gaps),
+runs AS MATERIALIZED (SELECT doc_id, item_id, shift, level, sum(begins) OVER (PARTITION BY doc_id, item_id, level ORDER BY shift) AS run FROM steps),
+inside AS (SELECT t.doc_id, t.item_id, level, run, n, count(DISTINCT pos) AS n_matched FROM torn t JOIN runs r ON t.doc_id = r.doc_id AND t.item_id = r.item_id AND t.shift = r.shift GROUP BY ALL HAVING count(DISTINCT pos) >= 0.5 * n),
+single AS (SELECT doc_id, item_id, level, run, count(*) FILTER (lo <> hi) AS broken, count(*) FILTER (lo = hi AND lo <> value) AS substituted FROM
+  (SELECT h.doc_id, h.item_id, level, run, value, min(own) AS lo, max(own) AS hi FROM held h JOIN runs r ON h.doc_id = r.doc_id AND h.item_id = r.item_id AND h.shift = r.shift GROUP BY ALL) GROUP BY ALL),
+fullest AS (SELECT i.doc_id, i.item_id, n, n_matched, coalesce(substituted, 0) AS substituted, row_number() OVER (PARTITION BY i.doc_id, i.item_id ORDER BY n_matched DESC, coalesce(substituted, 0)) AS place
+  FROM inside i LEFT JOIN single s ON i.doc_id = s.doc_id AND i.item_id = s.item_id AND i.level = s.level AND i.run = s.run WHERE coalesce(broken, 0) = 0)
+SELECT doc_id, item_id, n_matched, n AS n_windows, CAST(n_matched AS DOUBLE) / n AS coverage, substituted FROM whole WHERE broken = 0
+UNION ALL SELECT doc_id, item_id, n_matched, n, CAST(n_matched AS DOUBLE) / n, substituted FROM fullest WHERE place = 1"""
 
 OP6 = rf"""WITH RECURSIVE w AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), '{_UPPER}', '{_LOWER}'), '[^\x20\x09-\x0D]+') AS ws FROM documents),
 s AS (SELECT doc_id, CASE WHEN len(ws) < 2 THEN ws ELSE list_distinct(list_transform(range(1, len(ws)), lambda i: ws[i] || ' ' || ws[i + 1])) END AS sh FROM w),

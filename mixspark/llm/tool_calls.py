@@ -5,9 +5,9 @@ however often, never multiply rows. Arguments are checked against schemas and wr
 every level, no blanks, numbers in shortest form.
 
 Order: where every dependency of a conversation points to an earlier turn, its turns are a topological order already and are
-kept. Only conversations with a dependency that points forward are levelled, by rounds that place the calls all of whose
-dependencies are placed; calls on or behind a cycle are never placed and get a null position. Nothing is gathered by conversation, so
-one that holds a third of all rows is no hot spot.
+kept. Only conversations with a dependency that points forward are levelled: a call's level is the longest chain of dependencies
+before it; calls on or behind a cycle get a null position. `position` sorts a conversation's calls topologically, `ordered_by`
+says whether it is the turn or the level. Nothing is gathered by conversation, so one that holds a third of all rows is no hot spot.
 
 Null conversation or call ids take no part in links: such calls are orphans. Arguments that are null or no JSON object are
 invalid and written as null. A call with several results is `ambiguous` and takes the earliest (ties: the smaller content);
@@ -80,26 +80,51 @@ def parse_messages(messages: DataFrame) -> tuple[DataFrame, DataFrame]:
 
 
 def _positions(calls: DataFrame, edges: DataFrame) -> DataFrame:
-    """conv_id, call_id, position for the conversations in which an edge points forward; position is null behind a cycle."""
+    """conv_id, call_id, position (longest chain of dependencies before the call) for the conversations in which an edge points
+    forward; null on or behind a cycle.
+
+    Calls with one dependency make up chains: pointers along them are doubled until they end at a call with none or several, so a
+    chain takes rounds by the logarithm of its length. Only calls with several dependencies are then placed round by round.
+    """
+    key = ["conv_id", "call_id"]
     bad = edges.filter("turn <= dep_turn").select("conv_id").distinct()
-    nodes = cut(calls.filter("call_id is not null").groupBy("conv_id", "call_id").agg(F.min("turn").alias("turn")).join(bad, "conv_id", "left_semi"))
-    arcs = cut(edges.join(bad, "conv_id", "left_semi").select("conv_id", "call_id", "dep").distinct())
-    placed, level = nodes.select("conv_id", "call_id", F.lit(0).cast("long").alias("position")).limit(0), 0
-    while not nodes.isEmpty():
-        waiting = arcs.join(placed.select("conv_id", F.col("call_id").alias("dep")), ["conv_id", "dep"], "left_anti").select("conv_id", "call_id").distinct()
-        ready = cut(nodes.join(waiting, ["conv_id", "call_id"], "left_anti"))
+    arcs = cut(edges.join(bad, "conv_id", "left_semi").select(*key, "dep").distinct())
+    degree = arcs.groupBy(*key).agg(F.count("*").alias("degree"))
+    nodes = calls.filter("call_id is not null").join(bad, "conv_id", "left_semi").select(*key).distinct().join(degree, key, "left")
+    nodes = cut(nodes.withColumn("degree", F.coalesce("degree", F.lit(0))))
+    chain = cut(arcs.join(nodes.filter("degree = 1"), key).select(*key, F.col("dep").alias("end"), F.lit(1).cast("long").alias("steps")))
+    longest = nodes.groupBy("conv_id").agg(F.count("*").alias("c")).agg(F.max("c")).first()[0] or 0
+    for _ in range(max(1, longest.bit_length())):
+        on = chain.select("conv_id", F.col("call_id").alias("end"), F.col("end").alias("end2"), F.col("steps").alias("steps2"))
+        more = cut(chain.join(on, ["conv_id", "end"], "left").select(*key, F.coalesce("end2", "end").alias("end"), (F.col("steps") + F.coalesce("steps2", F.lit(0))).alias("steps"), F.col("end2").isNotNull().alias("moved")))
+        chain = more.drop("moved")
+        if more.filter("moved").isEmpty():
+            break
+    chain = chain.join(on.select("conv_id", "end"), ["conv_id", "end"], "left_anti")  # an end that is still inside a chain lies on a cycle of single dependencies
+    heads = nodes.filter("degree = 0").select(*key, F.lit(0).cast("long").alias("position"))
+    ends = chain.select("conv_id", F.col("call_id").alias("dep"), "end", "steps")
+    several = nodes.filter("degree > 1").select(*key)
+    # a dependency is a head or a call with several itself, or leads along its chain to one
+    waits = arcs.join(several, key, "left_semi").join(ends, ["conv_id", "dep"], "left").join(nodes.select("conv_id", F.col("call_id").alias("dep"), "degree"), ["conv_id", "dep"])
+    waits = cut(waits.select(*key, F.when(F.col("degree") == 1, F.col("end")).otherwise(F.col("dep")).alias("end"), (F.coalesce("steps", F.lit(0)) + 1).alias("steps")))
+    placed = cut(heads)
+    while not waits.isEmpty():
+        known = waits.join(placed.select("conv_id", F.col("call_id").alias("end"), "position"), ["conv_id", "end"], "left")
+        ready = known.groupBy(*key).agg(F.count_if(F.col("position").isNull()).alias("open"), F.max(F.col("position") + F.col("steps")).alias("position")).filter("open = 0").select(*key, "position")
+        ready = cut(ready)
         if ready.isEmpty():
             break
-        placed = cut(placed.union(ready.select("conv_id", "call_id", F.lit(level).cast("long").alias("position"))))
-        nodes, level = cut(nodes.join(ready, ["conv_id", "call_id"], "left_anti")), level + 1
-    return placed.union(nodes.select("conv_id", "call_id", F.lit(None).cast("long").alias("position")))
+        placed, waits = cut(placed.union(ready)), cut(waits.join(ready, key, "left_anti"))
+    along = chain.join(placed.select("conv_id", F.col("call_id").alias("end"), F.col("position").alias("from")), ["conv_id", "end"]).select(*key, (F.col("from") + F.col("steps")).alias("position"))
+    return nodes.select(*key).join(placed.union(along), key, "left")
 
 
 def link(calls: DataFrame, results: DataFrame, tools: tuple[Tool, ...]) -> DataFrame:
     """One row for each call, and one for each result whose id no call has (status `orphan_result`).
 
     conv_id, call_id, turn, name, status (linked, ambiguous, repeated, orphan_call or orphan_result), result_turn, errors,
-    valid, position (topological order in the conversation), arguments (canonical JSON), json (canonical record for training).
+    valid, position (its order sorts the conversation's calls topologically), ordered_by (turn or level: what position is),
+    arguments (canonical JSON), json (canonical record for training).
     """
     key = ["conv_id", "call_id"]
     calls = calls.select("conv_id", "turn", "call_id", "name", "arguments", "after")
@@ -113,12 +138,12 @@ def link(calls: DataFrame, results: DataFrame, tools: tuple[Tool, ...]) -> DataF
     if forward:
         levels = _positions(calls, edges)
         touched = levels.select("conv_id").distinct().withColumn("levelled", F.lit(True))
-        out = out.join(levels, key, "left").join(touched, "conv_id", "left").withColumn("position", F.when(F.col("levelled"), F.col("position")).otherwise(F.col("turn")))
+        out = out.join(levels, key, "left").join(touched, "conv_id", "left").withColumn("position", F.when(F.col("levelled"), F.col("position")).otherwise(F.col("turn"))).withColumn("ordered_by", F.when(F.col("levelled"), "level").otherwise("turn"))
     else:
-        out = out.withColumn("position", F.col("turn"))
+        out = out.withColumn("position", F.col("turn")).withColumn("ordered_by", F.lit("turn"))
     status = F.when(F.col("n_results").isNull(), "orphan_call").when(F.col("n_calls") > 1, "repeated").when(F.col("n_results") > 1, "ambiguous").otherwise("linked")
-    out = out.select("conv_id", "call_id", "turn", "name", status.alias("status"), F.col("answer.turn").alias("result_turn"), errors(tools, F.col("name"), F.col("arguments")).alias("errors"), "position", canonical_json(F.col("arguments")).alias("arguments"), F.col("answer.content").alias("content"))
-    lone = results.join(uses.select(*key), key, "left_anti").select("conv_id", "call_id", F.lit(None).cast("long").alias("turn"), F.lit(None).cast("string").alias("name"), F.lit("orphan_result").alias("status"), F.col("turn").alias("result_turn"), F.array().cast("array<string>").alias("errors"), F.lit(None).cast("long").alias("position"), F.lit(None).cast("string").alias("arguments"), "content")
+    out = out.select("conv_id", "call_id", "turn", "name", status.alias("status"), F.col("answer.turn").alias("result_turn"), errors(tools, F.col("name"), F.col("arguments")).alias("errors"), "position", "ordered_by", canonical_json(F.col("arguments")).alias("arguments"), F.col("answer.content").alias("content"))
+    lone = results.join(uses.select(*key), key, "left_anti").select("conv_id", "call_id", F.lit(None).cast("long").alias("turn"), F.lit(None).cast("string").alias("name"), F.lit("orphan_result").alias("status"), F.col("turn").alias("result_turn"), F.array().cast("array<string>").alias("errors"), F.lit(None).cast("long").alias("position"), F.lit(None).cast("string").alias("ordered_by"), F.lit(None).cast("string").alias("arguments"), "content")
     both = out.unionByName(lone).withColumn("valid", F.size("errors") == 0)
     record = F.concat(
         F.lit('{"arguments":'), F.coalesce("arguments", F.lit("null")), F.lit(',"content":'), json_string(F.col("content")), F.lit(',"id":'), json_string(F.col("call_id")),

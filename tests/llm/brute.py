@@ -75,6 +75,8 @@ def toxicity_chain(texts, labels, groups=3):
             learned.append(i)
         seen |= ends
     toxic = [i for i in learned if labels[i]]
+    if not toxic or len(toxic) == len(learned):
+        return lambda text: [0.0] * (groups + 1)
     bags, telling = {i: bag(texts[i]) for i in learned}, []
     for term in {t for i in toxic for t in bags[i]}:
         n1, n0 = sum(term in bags[i] for i in toxic), sum(term in bags[i] for i in learned if not labels[i])

@@ -604,3 +604,41 @@ def test_near_duplicates_of_odd_rows(spark, monkeypatch):
     assert all(x["component_id"] is None and x["kept"] for x in got if x["doc_id"] is None)
     kept = minhash.keep_one(d, minhash.Params(width=2))
     assert kept.columns == d.columns and sorted(x["doc_id"] for x in kept.collect() if x["doc_id"] is not None) == sorted(i for i in ids if expected[i] == i)
+
+
+def test_long_chains_and_graphs_of_calls_are_levelled(spark):
+    """Random graphs, chains of hundreds of calls, cycles and what hangs on them, against plain longest paths."""
+    r, calls, deps = random.Random(16), [], {}
+    for conv in range(6):
+        n = 300 if conv == 0 else 25
+        for i in range(n):
+            if conv == 0:
+                after = [f"c{i + 1}"] if i + 1 < n else []
+            elif conv == 5:
+                after = [f"c{(i + 1) % 5}"] if i < 5 else [f"c{i - 5}"] if i < 10 else []
+            else:
+                after = [f"c{j}" for j in r.sample(range(i + 1, n), min(r.choice([0, 1, 1, 2, 3]), n - i - 1))]
+                if conv == 4 and i == n - 1:
+                    after = ["c3"]
+            deps[conv, f"c{i}"] = after
+            calls.append((conv, i, f"c{i}", "t", "{}", after))
+    memo: dict = {}
+
+    def level(conv, c, path=()):
+        if c in path:
+            return None
+        if (conv, c) not in memo:
+            below = [level(conv, d, (*path, c)) for d in deps[conv, c]]
+            found = None if None in below else max([b + 1 for b in below], default=0)
+            if found is None and path:
+                return None
+            memo[conv, c] = found
+        return memo[conv, c]
+
+    import sys
+
+    sys.setrecursionlimit(5000)
+    rows = tool_calls.link(spark.createDataFrame(calls, tool_calls.CALLS), spark.createDataFrame([], tool_calls.RESULTS), ()).collect()
+    assert len(rows) == len(calls) and {x["ordered_by"] for x in rows} == {"level"}
+    for x in rows:
+        assert x["position"] == level(x["conv_id"], x["call_id"]), x
