@@ -43,6 +43,8 @@ WORD = re.compile(r"[^\W\d_]+")
 #: Lengths of word beginnings that are features beside whole words: inflected and compounded forms share them.
 HEADS = (5, 6)
 FOLDS, RIDGE = 5, 0.3
+#: Terms that a task counts before it sends their counts on (results do not change).
+HELD_TERMS = 50_000
 
 
 def words(text: str | None) -> set[str]:
@@ -163,14 +165,21 @@ def train(docs: DataFrame, labels: DataFrame, *, sample: int = 8000, groups: int
 
     def counted(batches):
         n = {0: Counter(), 1: Counter()}
+
+        def held():
+            terms = list(n[0].keys() | n[1].keys())
+            for at in range(0, len(terms), 10_000):
+                part = terms[at : at + 10_000]
+                yield pa.RecordBatch.from_arrays([pa.array(part, pa.string()), pa.array([n[1][t] for t in part], pa.int64()), pa.array([n[0][t] for t in part], pa.int64())], names=["term", "n1", "n0"])
+            n[0].clear(), n[1].clear()
+
         for b in batches:
             for i, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 if i in learned:
                     n[learned[i]].update(bag(t).keys())
-        terms = list(n[0].keys() | n[1].keys())
-        for at in range(0, len(terms), 10_000):
-            part = terms[at : at + 10_000]
-            yield pa.RecordBatch.from_arrays([pa.array(part, pa.string()), pa.array([n[1][t] for t in part], pa.int64()), pa.array([n[0][t] for t in part], pa.int64())], names=["term", "n1", "n0"])
+                    if len(n[0]) + len(n[1]) > HELD_TERMS:
+                        yield from held()
+        yield from held()
 
     counts = texts.mapInArrow(counted, "term string, n1 long, n0 long").groupBy("term").agg(F.sum("n1").alias("n1"), F.sum("n0").alias("n0"))
     vocabulary = significant(counts, ones, len(learned) - ones)
