@@ -191,7 +191,10 @@ def test_estimate_is_unbiased(spark):
         assert abs(got - true) < 0.15
 
 
-def test_components(spark):
+@pytest.mark.parametrize("few", [1_000_000, 0])
+def test_components(spark, monkeypatch, few):
+    monkeypatch.setattr(common, "FEW", few)
+    monkeypatch.setattr(components, "HEAVY", 6)
     r = random.Random(8)
     edges = [(i, i + 1) for i in range(0, 40)] + [(100, x) for x in range(101, 160)] + [(r.randrange(200, 260), r.randrange(200, 260)) for _ in range(30)] + [(5, 5)]
     root = {}
