@@ -17,10 +17,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import held
 from .token_counts import SPLIT, Remembered, splitter
 
 #: Pieces whose ids a worker remembers, long ones excepted; beyond it the older half is forgotten (results do not change).
-REMEMBERED_PIECES = 400_000
+REMEMBERED_PIECES = 250_000
 #: Bits of a word of the bitmap, as a power of two: Python's integers make wide words as cheap as 64-bit ones.
 WORD = 8
 EMPTY_SHA256 = hashlib.sha256(b"").hexdigest()
@@ -138,13 +139,8 @@ class ByteBPE:
         return b"".join(map(self.token.__getitem__, ids))
 
 
-_coders: dict[tuple[str, str], ByteBPE] = {}
-
-
 def coder(path: str, pattern: str = SPLIT) -> ByteBPE:
-    if (path, pattern) not in _coders:
-        _coders[path, pattern] = ByteBPE(path, pattern)
-    return _coders[path, pattern]
+    return held(("bpe", path, pattern), lambda: ByteBPE(path, pattern))
 
 
 def encode(docs: DataFrame, ranks: str, *, pattern: str = SPLIT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

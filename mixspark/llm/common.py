@@ -1,13 +1,15 @@
-"""Shared plumbing: table scans, lineage cuts in the shared folder, bounded samples."""
+"""Shared plumbing: table scans, lineage cuts in the shared folder, joins with few rows, what workers keep."""
 
 from __future__ import annotations
 
+import gc
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..session import cut, find_package, remove, shared_folder
 
-__all__ = ["bounded_rows", "cut", "cut_narrow", "find_package", "join_few", "remove", "shared_folder", "shuffle_parts", "table"]
+__all__ = ["cut", "cut_narrow", "find_package", "held", "join_few", "let_go", "remove", "shared_folder", "table"]
 
 #: Rows up to which a table of a few numbers is broadcast; every such table is counted first.
 FEW = 1_000_000
@@ -35,10 +37,19 @@ def join_few(many: DataFrame, few: DataFrame, on: str | list[str], how: str = "i
     return salted.join(repeated, [*([on] if isinstance(on, str) else on), "_salt"], how).drop("_salt")
 
 
-def bounded_rows(df: DataFrame, key: str, n: int, seed: str = "") -> list:
-    """At most n rows, the same ones whatever the partitioning: those with the smallest hash of key."""
-    return df.orderBy(F.xxhash64(F.lit(seed), F.col(key)), F.col(key)).limit(n).collect()
+_held: dict = {}
+
+
+def held(key: tuple, make):
+    """What a worker process keeps between tasks: one object at a time, so that a worker that goes on to another operator or
+    vocabulary lets the tables and memories of the one before go."""
+    if key not in _held:
+        let_go()
+        _held[key] = make()
+    return _held[key]
 
 
-def shuffle_parts(spark: SparkSession) -> int:
-    return int(spark.conf.get("spark.sql.shuffle.partitions"))
+def let_go() -> None:
+    if _held:
+        _held.clear()
+        gc.collect()

@@ -32,7 +32,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, cut_narrow, join_few
+from .common import cut, cut_narrow, join_few, let_go
 from .components import components
 
 _MIX1, _MIX2, _FOLD = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53), np.uint64(0x9E3779B97F4A7C15)
@@ -107,6 +107,7 @@ def signatures(docs: DataFrame, p: Params, id_col: str = "doc_id", text_col: str
     """id, n (set size), set_key (digest of the set, null if empty), keys (band keys), sig (packed low bits)."""
 
     def run(batches):
+        let_go()
         signer = Signer(p)
         for b in batches:
             n, digest, keys, sig = [], [], [], []

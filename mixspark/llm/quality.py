@@ -21,6 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import let_go
 from .linear import logistic, sigmoid
 
 _KIND = np.full(256, 6, np.uint8)  # 0 lower, 1 upper, 2 digit, 3 space, 4 sentence marks, 5 other ASCII symbols, 6 beyond ASCII
@@ -117,6 +118,7 @@ def scores(docs: DataFrame, ranker: Ranker, *, id_col: str = "doc_id", text_col:
     """id, held_out, score (0 to 1), predicted (1 if score >= the ranker's cut) for every row."""
 
     def run(batches):
+        let_go()
         for b in batches:
             s = ranker.score(np.array([features(t) for t in b.column(1).to_pylist()]).reshape(-1, len(FEATURES)))
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(s, pa.float64()), pa.array((s >= ranker.cut).astype(np.int32), pa.int32())], names=[id_col, "held_out", "score", "predicted"])

@@ -23,6 +23,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import held
+
 #: Bytes of text in an index segment; a longer row is a segment of its own.
 SEGMENT_BYTES = 4 << 20
 
@@ -221,13 +223,8 @@ class Scanner:
         return out
 
 
-_scanners: dict[tuple, Scanner] = {}
-
-
 def _scanner(rules: tuple[Rule, ...]) -> Scanner:
-    if rules not in _scanners:
-        _scanners[rules] = Scanner(rules)
-    return _scanners[rules]
+    return held(("secrets", rules), lambda: Scanner(rules))
 
 
 def _found(scanner: Scanner, texts: list[str | None]) -> list[list[tuple[int, int, int]]]:

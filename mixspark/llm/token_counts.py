@@ -22,6 +22,8 @@ import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import held
+
 #: Pieces whose counts a worker remembers; beyond it the older half is forgotten. Longer pieces aren't remembered, so a memory's
 #: bytes are bounded too (results do not change).
 REMEMBERED_PIECES = 600_000
@@ -228,14 +230,9 @@ class PrefixCounter:
         return out
 
 
-_counters: dict[str, PrefixCounter] = {}
-
-
 def counter(path: str) -> PrefixCounter:
     """One counter for each worker process and vocabulary."""
-    if path not in _counters:
-        _counters[path] = PrefixCounter(path)
-    return _counters[path]
+    return held(("counts", path), lambda: PrefixCounter(path))
 
 
 def token_counts(docs: DataFrame, vocabulary: str, *, id_col: str = "doc_id", text_col: str = "text", limit: int = 512) -> DataFrame:

@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, let_go
 from .linear import logistic, predict
 from .minhash import shingle_set
 
@@ -153,6 +153,7 @@ def train(docs: DataFrame, labels: DataFrame, *, sample: int = 8000, groups: int
     kind = dict(texts.dtypes)["id"]
 
     def hashed(batches):
+        let_go()
         for b in batches:
             sets = [shingle_set(t, 3) for t in b.column(1).to_pylist()]
             low, high = ([int(s[k]) - (1 << 63) if len(s) else 0 for s in sets] for k in (0, -1))
@@ -206,6 +207,7 @@ def scores(docs: DataFrame, chain: Chain, *, threshold: float = 0.5, id_col: str
     names = [f"p_{c}" for c in chain.categories]
 
     def run(batches):
+        let_go()
         for b in batches:
             p = chain.probabilities(b.column(1).to_pylist())
             yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c) for c in p.T), pa.array(p[:, -1] >= threshold)], names=[id_col, *names, "toxic"])
@@ -219,6 +221,7 @@ def drop_toxic(docs: DataFrame, chain: Chain, *, threshold: float = 0.5, text_co
     at = docs.columns.index(text_col)
 
     def run(batches):
+        let_go()
         for b in batches:
             p = chain.probabilities(b.column(at).to_pylist())
             yield b.filter(pa.array(p[:, -1] < threshold))
