@@ -76,17 +76,20 @@ def one_iteration(points: DataFrame, params: MixtureParams, strategy: str = "hyb
 
 def fit(
     points: DataFrame, k: int, *, strategy: str = "fused_arrow", init: str | MixtureParams = "grid", stop: StopRule = StopRule(), guards: Guards = Guards(), covariance: str = "tied",
-    fixed: tuple[str, ...] = (), seed: int = 1, freeze_tol: float | None = None, validate: bool = False, hard: bool = False, checkpoint: str | None = None, run_id: str = "run",
+    fixed: tuple[str, ...] = (), seed: int = 1, freeze_tol: float | None = None, validate: bool = True, hard: bool = False, checkpoint: str | None = None, run_id: str = "run",
 ) -> FitResult:
     """Fit a mixture to wide points (pid and double features) or packed points (pid, f).
 
     fixed names parameters that stay ("weights", "variances"). freeze_tol stops updating clusters whose mean moved by less than
-    that share of the deviations (fused_arrow). checkpoint is a folder in any shared store to which each iteration's model is
+    that share of the deviations (fused_arrow). validate rejects points with null or non-finite features (of missing ones only if
+    guards.missing says so) and ids that repeat, these on a sample of ids; it takes one scan. checkpoint is a folder in any shared store to which each iteration's model is
     appended; a fit with the same run_id goes on from the latest one.
     """
     packed = dict(points.dtypes).get("f", "").startswith("array")
     if covariance in ("tied_full", "full") and strategy != "fused_arrow":
         raise ValueError("full covariances need the fused_arrow strategy")
+    if guards.missing == "marginal" and (strategy != "fused_arrow" or covariance not in ("tied", "diag")):
+        raise ValueError("marginal densities need the fused_arrow strategy and diagonal covariances")
     if freeze_tol is not None and strategy != "fused_arrow":
         raise ValueError("freezing needs the fused_arrow strategy")
     names = ()
@@ -94,7 +97,7 @@ def fit(
         names = tuple(c for c in points.columns if c != "pid")
         points = numbered(points)
     if validate:
-        validate_points(points, full=True)
+        validate_points(points, missing=guards.missing == "marginal")
     params = init
     if checkpoint:
         try:

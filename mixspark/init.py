@@ -88,7 +88,7 @@ def from_sample(points: DataFrame, k: int, fraction: float | None = None, seed:
     best, best_llh = None, -np.inf
     for i in range(starts):
         start = _random_points(sample, k, seed + i, np.where(s["var"] > 0, s["var"], 0.0))
-        result = fit(sample, k, init=start, strategy="fused_arrow", stop=StopRule(tol=1e-3, max_iter=iterations), guards=guards)
+        result = fit(sample, k, init=start, strategy="fused_arrow", stop=StopRule(tol=1e-3, max_iter=iterations), guards=guards, validate=False)
         llh = result.llh if result.llh is not None else -np.inf
         if best is None or llh > best_llh:
             best, best_llh = result.params, llh

@@ -19,11 +19,27 @@ def member_matrix(y: np.ndarray, params: MixtureParams, guards: Guards) -> tuple
         if params.covariance in ("tied", "diag"):
             r, active = params.guarded(guards)
             q = np.where(active, 1 / r, 0.0)
+            if guards.missing == "marginal":
+                there = ~np.isnan(y)
+                d = np.stack([np.where(there, (y - params.means[j]) ** 2, 0.0) @ q[j] for j in range(params.k)], axis=1)
+                return _shares(d, _observed_norm(there, params, guards) - d / 2 + np.log(params.weights), guards)
             d = np.stack([((y - params.means[j]) ** 2) @ q[j] for j in range(params.k)], axis=1)
         else:
             full = np.broadcast_to(params.variances, (params.k, params.p, params.p))
             d = np.stack([(np.linalg.solve(np.linalg.cholesky(full[j]), (y - params.means[j]).T) ** 2).sum(axis=0) for j in range(params.k)], axis=1)
-        logs = np.log(params.weights) + params.log_norm(guards) - d / 2
+        return _shares(d, np.log(params.weights) + params.log_norm(guards) - d / 2, guards)
+
+
+def _observed_norm(there: np.ndarray, params: MixtureParams, guards: Guards) -> np.ndarray:
+    """Log of the density at distance 0 over the dimensions that each point has (n x k)."""
+    r, active = params.guarded(guards)
+    count = there @ active.T if guards.nulls == "skip_rescale" else there.sum(axis=1)[:, None]
+    return -0.5 * (count * np.log(2 * np.pi) + there @ np.where(active, np.log(r), 0.0).T)
+
+
+def _shares(d: np.ndarray, logs: np.ndarray, guards: Guards) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Memberships, log-densities and distances from distances and weighted log-densities (n x k)."""
+    with np.errstate(divide="ignore", invalid="ignore", over="ignore"):
         if guards.underflow == "logsumexp":
             top = logs.max(axis=1, keepdims=True)
             mass = np.exp(logs - top)
@@ -53,6 +69,11 @@ def moments(y: np.ndarray, w: np.ndarray | None, params: MixtureParams, guards:
         if frozen is not None and frozen[j]:
             continue
         gap = y - params.means[j]
+        if guards.missing == "marginal":  # what isn't there is expected at the cluster's mean, with its variance
+            gone = np.isnan(y)
+            gap = np.where(gone, 0.0, gap)
+            s1[j], s2[j] = x[:, j] @ gap, x[:, j] @ (gap * gap) + (x[:, j] @ gone) * params.row_variances()[j]
+            continue
         s1[j] = x[:, j] @ gap
         s2[j] = (gap * x[:, j, None]).T @ gap if full else x[:, j] @ (gap * gap)
     seen = ~np.isnan(log_density)
@@ -67,7 +88,7 @@ def _arrow(packed: DataFrame, params: MixtureParams, guards: Guards, frozen: np.
         total = None
         for b in batches:
             lists = b.column(0)
-            y = lists.flatten().to_numpy(zero_copy_only=False).reshape(-1, p) if len(lists) else np.empty((0, p))
+            y = np.asarray(lists.flatten().to_numpy(zero_copy_only=False), float).reshape(-1, p) if len(lists) else np.empty((0, p))
             s0, s1, s2, llh, n_llh, n = moments(y, None, params, guards, frozen, hard)
             flat = np.concatenate([s0, s1.ravel(), s2.ravel(), [llh, n_llh, n]])
             total = flat if total is None else total + flat
@@ -145,7 +166,7 @@ class Fused:
     def __init__(self, engine: str = "sql", hard: bool = False):
         self.engine, self.hard, self.name = engine, hard, f"fused_{engine}"
         self.frozen: np.ndarray | None = None  # clusters whose means no longer move: their second moments are reused
-        self.last_s2: np.ndarray | None = None
+        self.spread: np.ndarray | None = None  # their variances about the means that they stay at
 
     def prepare(self, points: DataFrame) -> DataFrame:
         return points if dict(points.dtypes).get("f", "").startswith("array") else wide_to_packed(points)
@@ -165,9 +186,12 @@ class Fused:
         s0, s1 = flat[:k], flat[k : k + k * p].reshape(k, p)
         s2 = flat[k + k * p : -3].reshape((k, p, p) if full else (k, p))
         llh, n_llh, n = flat[-3], int(flat[-2]), int(flat[-1])
-        if self.frozen is not None and self.last_s2 is not None:
-            s2 = np.where(self.frozen.reshape((-1,) + (1,) * (s2.ndim - 1)), self.last_s2, s2)
-        self.last_s2 = s2
+        wide = lambda a: a.reshape((-1,) + (1,) * (s2.ndim - 1))
+        if self.frozen is not None and self.spread is not None:
+            s2 = np.where(wide(self.frozen), self.spread * wide(s0), s2)
+        if self.engine == "arrow" and not self.hard:
+            d = s1 / np.where(s0 > 0, s0, 1.0)[:, None]
+            self.spread = s2 / wide(np.where(s0 > 0, s0, 1.0)) - (d[:, :, None] * d[:, None, :] if full else d * d)
         new = from_moments(params, s0, s1, s2, n, guards, fixed)
         return Step(new, float(llh) if n_llh else None, n, n_llh, n - n_llh, null_dims(params), int((s0 <= 0).sum()))
 

@@ -11,11 +11,13 @@ from dataclasses import dataclass, field, replace
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 COVARIANCES = ("tied", "diag", "tied_full", "full")
 NULLS = ("skip", "unit", "skip_rescale", "floor")
 UNDERFLOW = ("invdist", "logsumexp", "none")
 EMPTY = ("keep", "reseed", "drop")
+MISSING = ("reject", "marginal")
 
 
 @dataclass(frozen=True)
@@ -23,17 +25,21 @@ class Guards:
     """What happens where numbers vanish.
 
     underflow: memberships of a point whose total density is 0 (inverse distance, log-sum-exp evaluation, or undefined).
-    nulls: dimensions of zero variance (left out; set to 1; left out with the normaliser's exponent lowered; floored).
+    nulls: dimensions of zero variance (left out; set to 1; left out with the normaliser's exponent lowered; floored at the share
+    `floor` of the variance of all points, or at `floor` itself where that is 0).
     empty: clusters without weight (keep their mean, get the overall mean, or go).
+    missing: points with null or NaN features (an error; or these dimensions are integrated out of the point's density and stand
+    for what the cluster expects of them, in the fused_arrow strategy with diagonal covariances).
     """
 
     underflow: str = "invdist"
     nulls: str = "skip"
     empty: str = "keep"
     floor: float = 1e-6
+    missing: str = "reject"
 
     def __post_init__(self):
-        if self.underflow not in UNDERFLOW or self.nulls not in NULLS or self.empty not in EMPTY:
+        if self.underflow not in UNDERFLOW or self.nulls not in NULLS or self.empty not in EMPTY or self.missing not in MISSING:
             raise ValueError(f"unknown guard: {self}")
 
 
@@ -67,6 +73,11 @@ class MixtureParams:
         """k x p, whatever the (diagonal) covariance."""
         return np.broadcast_to(self.variances, (self.k, self.p)) if self.covariance == "tied" else self.variances
 
+    def total_variances(self) -> np.ndarray:
+        """Variance of all points in each dimension: within clusters and between their means."""
+        w = self.weights / max(float(self.weights.sum()), 1e-300)
+        return w @ (self.row_variances() + (self.means - w @ self.means) ** 2)
+
     def guarded(self, guards: Guards) -> tuple[np.ndarray, np.ndarray]:
         """Variances with null dimensions replaced, k x p, and which dimensions count, k x p."""
         r = np.array(self.row_variances())
@@ -74,7 +85,8 @@ class MixtureParams:
         if guards.nulls == "unit":
             return np.where(null, 1.0, r), np.ones_like(null)
         if guards.nulls == "floor":
-            return np.maximum(r, guards.floor), np.ones_like(null)
+            total = self.total_variances()
+            return np.maximum(r, guards.floor * np.where(total > 0, total, 1.0)), np.ones_like(null)
         return np.where(null, 1.0, r), ~null
 
     def active_dims(self, guards: Guards = Guards()) -> list[list[int]]:
@@ -144,5 +156,5 @@ class MixtureParams:
     @classmethod
     def load(cls, spark: SparkSession, path: str, run_id: str = "run") -> MixtureParams | None:
         """The latest iteration of a run, or None."""
-        row = spark.read.parquet(path).filter(f"run_id = '{run_id}'").orderBy("iter", ascending=False).first()
+        row = spark.read.parquet(path).filter(F.col("run_id") == run_id).orderBy("iter", ascending=False).first()
         return None if row is None else cls.from_json(row["model"])

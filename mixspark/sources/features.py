@@ -7,6 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..session import cut
 from .io import load
 
 BASKET = ("weekday", "sales", "discount", "cost", "products", "categories")
@@ -117,10 +118,14 @@ def feature_names(points: DataFrame) -> list[str]:
 
 
 def standardize(points: DataFrame) -> DataFrame:
-    """Zero mean and unit variance for every feature; constant features become 0."""
+    """Zero mean and unit variance for every feature; constant features become 0, missing ones stay missing.
+
+    The statistics are read once and become literals, so later scans of the result are one projection.
+    """
     names = feature_names(points)
-    s = points.agg(*[F.avg(c).alias(f"m_{c}") for c in names], *[F.stddev_pop(c).alias(f"s_{c}") for c in names])
-    return points.crossJoin(F.broadcast(s)).select("pid", *[F.coalesce(F.try_divide(F.col(c) - F.col(f"m_{c}"), F.col(f"s_{c}")), F.lit(0.0)).alias(c) for c in names])
+    s = points.agg(*[F.avg(c).alias(f"m_{c}") for c in names], *[F.stddev_pop(c).alias(f"s_{c}") for c in names]).first()
+    scaled = lambda c: (F.col(c) - s[f"m_{c}"]) / s[f"s_{c}"] if s[f"s_{c}"] else F.when(F.col(c).isNotNull(), 0.0)
+    return points.select("pid", *[scaled(c).alias(c) for c in names])
 
 
 def impute(points: DataFrame, how: str = "zero") -> DataFrame:
@@ -136,7 +141,15 @@ def impute(points: DataFrame, how: str = "zero") -> DataFrame:
 
 
 def assign_point_id(df: DataFrame, by: Sequence[str] | None = None) -> DataFrame:
-    """A unique pid: by a total order (reproducible; for small data), or whatever partitions give (persist it once)."""
-    if by:
-        return df.withColumn("pid", F.row_number().over(Window.orderBy(*by)).cast("long"))
-    return df.withColumn("pid", F.monotonically_increasing_id())
+    """A unique pid: from 1 on by a total order (reproducible), or whatever partitions give (persist it once).
+
+    The order is kept in ranges: rows are sorted inside each, and a range begins where the ones before it end, so no task holds all.
+    """
+    if not by:
+        return df.withColumn("pid", F.monotonically_increasing_id())
+    place = F.monotonically_increasing_id()  # range in the upper bits, place inside it in the lower 33
+    rows = cut(df.repartitionByRange(*by).sortWithinPartitions(*by).withColumn("_at", place))
+    part = F.shiftrightunsigned("_at", 33)
+    sizes = rows.groupBy(part.alias("_part")).agg(F.count("*").alias("_n"))
+    starts = sizes.select("_part", (F.sum("_n").over(Window.orderBy("_part")) - F.col("_n")).alias("_start"))  # one row a range
+    return rows.join(F.broadcast(starts), part == F.col("_part")).withColumn("pid", F.col("_start") + F.col("_at").bitwiseAND((1 << 33) - 1) + 1).drop("_at", "_part", "_start")

@@ -43,19 +43,22 @@ def tall_to_wide(tall: DataFrame, p: int) -> DataFrame:
     return tall.groupBy("pid").pivot("v", list(range(1, p + 1))).agg(F.first("val")).select("pid", *[F.col(str(v)).alias(f"f{v}") for v in range(1, p + 1)])
 
 
-def validate_points(points: DataFrame, full: bool = False, sample: float = 0.01) -> None:
-    """Ids must be unique and not null, features finite; by default ids are checked on a sample of id hashes (all rows of an id)."""
+def validate_points(points: DataFrame, full: bool = False, sample: float = 0.01, missing: bool = False) -> None:
+    """Ids must be unique and not null, features finite (or missing, where that is allowed); by default ids are checked on a sample
+    of id hashes (all rows of an id), features always."""
     names = feature_names(points)
-    some = points if full else points.filter(F.pmod(F.xxhash64("pid"), F.lit(10_000)) < max(1, int(sample * 10_000)))
+    some = points.select("pid") if full else points.select("pid").filter(F.col("pid").isNull() | (F.pmod(F.xxhash64("pid"), F.lit(10_000)) < max(1, int(sample * 10_000))))
     repeated = some.groupBy("pid").count().filter("count > 1 or pid is null").limit(1)
     if not repeated.isEmpty():
         raise ValueError("point ids must be unique and not null")
-    kinds = dict(points.dtypes)
-    plain = [c for c in names if kinds[c] == "double"]
-    if plain:
-        wrong = [F.col(c).isNull() | F.isnan(c) | (F.abs(c) == float("inf")) for c in plain]
-        anywhere = wrong[0]
-        for w in wrong[1:]:
-            anywhere = anywhere | w
-        if not points.filter(anywhere).limit(1).isEmpty():
-            raise ValueError("features must be finite; see features.impute")
+    odd = lambda c: c.isNull() | F.isnan(c) | (F.abs(c) == float("inf"))
+    if missing:
+        odd = lambda c: F.coalesce(~F.isnan(c) & (F.abs(c) == float("inf")), F.lit(False))
+    wrong = F.lit(False)
+    for c, kind in points.select(*names).dtypes:
+        if kind.startswith("array"):
+            wrong = wrong | F.col(c).isNull() | F.coalesce(F.exists(F.col(c).cast("array<double>"), odd), F.lit(False))
+        else:
+            wrong = wrong | odd(F.col(c).cast("double"))
+    if not points.filter(wrong).limit(1).isEmpty():
+        raise ValueError("features must be finite; see features.impute and Guards.missing")
