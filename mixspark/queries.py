@@ -13,7 +13,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import init
-from .baselines import compressed_em, local_em, mllib_gmm, sample_only
+from .baselines import background, compressed_em, local_em, mllib_gmm, sample_only
+from .baselines.mixtures import mllib_kmeans
 from .driver import StopRule, fit, kmeans
 from .functions import measures
 from .functions.density import log_weights
@@ -24,6 +25,7 @@ from .params import Guards, MixtureParams
 from .plans import cost, oracle, sqlgen
 from .sources import features, gen
 from .sources.io import load
+from .session import cut
 from .sources.layouts import numbered, packed_to_wide, tall_to_wide, wide_to_packed, wide_to_tall
 
 K, P = 3, 6
@@ -61,6 +63,10 @@ def _table(spark: SparkSession, params: MixtureParams) -> DataFrame:
     return params.as_tall(spark).select("j", "v", S("mean"), S("var"), S("weight"))
 
 
+def _rounded_table(spark: SparkSession, params: MixtureParams) -> DataFrame:
+    return params.as_tall(spark).select("j", "v", (F.round("mean", 7) + 0.0).alias("mean"), (F.round("var", 7) + 0.0).alias("var"), F.round("weight", 8).alias("weight"))
+
+
 def _p0(points: DataFrame) -> MixtureParams:
     return init.grid(points, K)
 
@@ -98,14 +104,20 @@ def lineitem_points(spark, sf_dir):
     return features.line_points(spark, sf_dir)
 
 
-@query("""SELECT event_id AS pid, CAST(hour(ts) AS DOUBLE) AS hour, value, CAST(json_extract_string(props, '$.k') AS DOUBLE) AS k, CAST(count(*) OVER (PARTITION BY user_id) AS DOUBLE) AS user_events,
-  coalesce(date_diff('microsecond', lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id), ts), 0) / 1e6 AS gap FROM events""")
+_EVENTS = """SELECT event_id AS pid, CAST(hour(ts) AS DOUBLE) AS hour, value, CAST(json_extract_string(props, '$.k') AS DOUBLE) AS k, CAST(count(*) OVER (PARTITION BY user_id) AS DOUBLE) AS user_events,
+  coalesce(date_diff('microsecond', lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id), ts), 0) / 1e6 AS gap FROM events"""
+
+
+@query(_EVENTS)
 def event_points(spark, sf_dir):
     return features.event_points(spark, sf_dir)
 
 
-@query(f"""SELECT pid, recency, frequency, {S9('money')} AS money, acctbal FROM (SELECT c_custkey AS pid, CAST(coalesce(date_diff('day', latest, last), 0) AS DOUBLE) AS recency, coalesce(frequency, 0) AS frequency, coalesce(money, 0) AS money, c_acctbal AS acctbal
-  FROM customer LEFT JOIN (SELECT o_custkey, max(o_orderdate) AS latest, CAST(count(*) AS DOUBLE) AS frequency, sum(o_totalprice) AS money FROM orders GROUP BY o_custkey) ON c_custkey = o_custkey, (SELECT max(o_orderdate) AS last FROM orders))""")
+_CUSTOMERS = """SELECT c_custkey AS pid, CAST(coalesce(date_diff('day', latest, last), 0) AS DOUBLE) AS recency, coalesce(frequency, 0) AS frequency, coalesce(money, 0) AS money, c_acctbal AS acctbal
+  FROM customer LEFT JOIN (SELECT o_custkey, max(o_orderdate) AS latest, CAST(count(*) AS DOUBLE) AS frequency, sum(o_totalprice) AS money FROM orders GROUP BY o_custkey) ON c_custkey = o_custkey, (SELECT max(o_orderdate) AS last FROM orders)"""
+
+
+@query(f"SELECT pid, recency, frequency, {S9('money')} AS money, acctbal FROM ({_CUSTOMERS})")
 def customer_rfm(spark, sf_dir):
     return features.customer_points(spark, sf_dir).select("pid", "recency", "frequency", S("money"), "acctbal")
 
@@ -113,9 +125,11 @@ def customer_rfm(spark, sf_dir):
 _COUNT = "len(regexp_extract_all(text, '{}'))"
 
 
-@query(f"""SELECT doc_id AS pid, CAST(length(text) AS DOUBLE) AS chars, CAST({_COUNT.format('[^ \\n\\t\\r]+')} AS DOUBLE) AS words, {', '.join(f"{S9(x)} AS {n}" for n, x in (('digits', 'd'), ('capitals', 'c'), ('blanks', 'b')))}, CAST(breaks AS DOUBLE) AS breaks,
-  {', '.join(f"CASE WHEN lang = '{x}' THEN 1.0 ELSE 0.0 END AS lang_{x}" for x in ('de', 'en', 'es', 'fr'))}
-  FROM (SELECT *, {_COUNT.format('[0-9]')} / greatest(length(text), 1)::DOUBLE AS d, {_COUNT.format('[A-Z]')} / greatest(length(text), 1)::DOUBLE AS c, {_COUNT.format('[ \\n\\t\\r]')} / greatest(length(text), 1)::DOUBLE AS b, {_COUNT.format('\\n')} AS breaks FROM documents)""")
+_DOCUMENTS = f"""SELECT doc_id AS pid, CAST(length(text) AS DOUBLE) AS chars, CAST({_COUNT.format('[^ \\n\\t\\r]+')} AS DOUBLE) AS words, d, c, b, CAST(breaks AS DOUBLE) AS breaks, {', '.join(f"CASE WHEN lang = '{x}' THEN 1.0 ELSE 0.0 END AS lang_{x}" for x in ('de', 'en', 'es', 'fr'))}
+  FROM (SELECT *, {_COUNT.format('[0-9]')} / greatest(length(text), 1)::DOUBLE AS d, {_COUNT.format('[A-Z]')} / greatest(length(text), 1)::DOUBLE AS c, {_COUNT.format('[ \\n\\t\\r]')} / greatest(length(text), 1)::DOUBLE AS b, {_COUNT.format('\\n')} AS breaks FROM documents)"""
+
+
+@query(f"SELECT pid, chars, words, {', '.join(f'{S9(x)} AS {n}' for n, x in (('digits', 'd'), ('capitals', 'c'), ('blanks', 'b')))}, breaks, lang_de, lang_en, lang_es, lang_fr FROM ({_DOCUMENTS})")
 def doc_shape_features(spark, sf_dir):
     return _rounded(features.document_points(spark, sf_dir))
 
@@ -347,6 +361,22 @@ def em_generated_sql_t3(spark, sf_dir):
         pts.unpersist()
 
 
+def _generated(strategy: str):
+    def run(spark, sf_dir):
+        pts = _points(spark, sf_dir).persist()
+        try:
+            return _table(spark, sqlgen.fit(pts, init.grid(pts, K), 2, strategy=strategy))
+        finally:
+            pts.unpersist()
+
+    run.__name__, run.__doc__ = f"em_generated_{strategy}_t2", f"Two iterations of the {strategy} strategy by generated statements alone."
+    return query(oracle.params_sql(_B, P, K, 2))(run)
+
+
+for _s in ("wide", "tall"):
+    _generated(_s)
+
+
 @query(oracle.params_sql(_B, P, K, 2, covariance="diag"))
 def em_diag_t2(spark, sf_dir):
     return _table(spark, _fit(spark, sf_dir, "fused_sql", 2, covariance="diag"))
@@ -363,22 +393,67 @@ def em_full_t2(spark, sf_dir):
     return _table(spark, _fit(spark, sf_dir, "fused_arrow", 2, points=pts, covariance="full"))
 
 
+@query(f"""WITH {_B2}, {oracle.tall(2)}, {oracle.grid(K)}, k0 AS (SELECT a.j, a.v AS v1, b.v AS v2, CASE WHEN a.v = b.v THEN a.var ELSE 0 END AS cov FROM r0 a JOIN r0 b ON a.j = b.j),
+{oracle.full_step(1, tied=True)}, {oracle.full_step(2, tied=True)}
+SELECT CAST(c.j AS INT) AS j, CAST(c.v AS INT) AS v, {S9('mean')} AS mean, {S9('cov')} AS var, {S9('weight')} AS weight FROM c2 c JOIN k2 k ON c.j = k.j AND c.v = k.v1 AND c.v = k.v2 JOIN w2 w ON w.j = c.j""")
+def em_tied_full_t2(spark, sf_dir):
+    """Two iterations with a full covariance shared by all clusters."""
+    pts = _points(spark, sf_dir).select("pid", F.col("f2").alias("f1"), F.col("f5").alias("f2"))
+    return _table(spark, _fit(spark, sf_dir, "fused_arrow", 2, points=pts, covariance="tied_full"))
+
+
 _Z = oracle.standardized(_B, P)
+
+
+def _llh_sql(name: str, chain: str, step: int) -> str:
+    return f"SELECT * FROM ({chain} SELECT '{name}' AS name, {S9('llh')} AS value FROM (SELECT sum(log_density) AS llh FROM x{step} WHERE j = 1))"
+
+
+@query(" UNION ALL ".join(_llh_sql(c, oracle.chain(_Z, P, K, 3, covariance=c, last_e=True), 4) for c in ("diag", "tied")))
+def pooled_against_own_variances(spark, sf_dir):
+    """Ablation: the likelihood after three iterations with variances shared by all clusters and with each cluster's own."""
+    z, rows = features.standardize(_points(spark, sf_dir)).persist(), []
+    for covariance in ("diag", "tied"):
+        rows.append((covariance, float(fit(z, K, strategy="fused_arrow", init=init.grid(z, K, covariance), stop=StopRule(-1.0, 4), covariance=covariance).llh)))
+    z.unpersist()
+    return _summary(spark, rows).select("name", S("value"))
+
+
+_START = np.random.default_rng(1).random((K, P))
+_RANDOM = oracle.grid(K, unit_variance=True).replace("c0 AS MATERIALIZED", "cg AS MATERIALIZED") + f""", c0 AS MATERIALIZED (SELECT j, u.v, m * u AS mean FROM (SELECT v, avg(val) AS m FROM tall GROUP BY v) a
+  JOIN (VALUES {', '.join(f"({j + 1}, {v + 1}, CAST('{float(_START[j, v])!r}' AS DOUBLE))" for j in range(K) for v in range(P))}) u(j, v, u) ON a.v = u.v)"""
+
+
+@query(f"WITH {_B}, {oracle.tall(P)}, {_RANDOM}, {oracle.estep(1, P)}, {oracle.mstep(1)}, {oracle.estep(2, P)}, {oracle.mstep(2)} SELECT CAST(c.j AS INT) AS j, CAST(c.v AS INT) AS v, {S9('mean')} AS mean, {S9('var')} AS var, {S9('weight')} AS weight FROM c2 c JOIN r2 r ON c.j = r.j AND c.v = r.v JOIN w2 w ON c.j = w.j")
+def classical_em_t2(spark, sf_dir):
+    """The classical baseline: all points from the start, random means about the overall one and unit variances; two iterations."""
+    pts = _points(spark, sf_dir)
+    return _table(spark, _fit(spark, sf_dir, "fused_sql", 2, points=pts, start=init.random_mean(pts, K, seed=1)))
+
+
 _KMEANS = f"SELECT CAST(j AS INT) AS j, CAST(v AS INT) AS v, round(mean, 8) + 0.0 AS mean FROM c3"
 
 
+def _kmeans(spark, sf_dir, assign: str) -> MixtureParams:
+    z = features.standardize(_points(spark, sf_dir).persist()).persist()
+    try:
+        return kmeans(z, K, assign=assign, stop=StopRule(-1.0, 3)).params
+    finally:
+        z.unpersist()
+
+
 def _centres(spark, params: MixtureParams) -> DataFrame:
     return params.as_tall(spark).select("j", "v", (F.round("mean", 8) + 0.0).alias("mean"))
 
 
 @query(f"{oracle.chain(_Z, P, K, 3, fixed=('weights', 'variances'), unit_variance=True)} {_KMEANS}")
 def kmeans_soft_t3(spark, sf_dir):
-    return _centres(spark, kmeans(features.standardize(_points(spark, sf_dir)), K, assign="soft", stop=StopRule(-1.0, 3)).params)
+    return _centres(spark, _kmeans(spark, sf_dir, "soft"))
 
 
 @query(f"WITH {_Z}, {oracle.tall(P)}, {oracle.grid(K)}, {oracle.hard_step(1)}, {oracle.hard_step(2)}, {oracle.hard_step(3)} {_KMEANS}")
 def kmeans_hard_t3(spark, sf_dir):
-    return _centres(spark, kmeans(features.standardize(_points(spark, sf_dir)), K, assign="hard", stop=StopRule(-1.0, 3)).params)
+    return _centres(spark, _kmeans(spark, sf_dir, "hard"))
 
 
 _NH = oracle.baskets("hour(o_orderdate)")
@@ -394,18 +469,34 @@ SELECT CAST(c.j AS INT) AS j, CAST(c.v AS INT) AS v, {S9('mean')} AS mean, {S9('
         pts.unpersist()
         return r.params.as_tall(spark).withColumn("llh", F.lit(float(r.llh))).select("j", "v", S("mean"), S("var"), S("weight"), S("llh"))
 
-    run.__name__ = {"skip": "null_skip", "unit": "null_unit", "skip_rescale": "null_rescale"}[mode]
+    run.__name__ = {"skip": "null_skip", "unit": "null_unit", "skip_rescale": "null_rescale", "floor": "null_floor"}[mode]
     run.__doc__ = f"Two iterations with a constant variable under the guard {mode}."
     return query(sql)(run)
 
 
-for _m in ("skip", "unit", "skip_rescale"):
+for _m in ("skip", "unit", "skip_rescale", "floor"):
     _null(_m)
 
 
+_HOLES = f"{_Z.replace('wide AS MATERIALIZED', 'sound AS MATERIALIZED')}, wide AS MATERIALIZED (SELECT pid, {', '.join(f'CASE WHEN (pid + {v}) % 11 <> 0 THEN f{v} END AS f{v}' for v in range(1, 7))} FROM sound)"
+
+
+@query(f"WITH {_HOLES}, {oracle.tall(P)}, {oracle.grid(K)}, {oracle.marginal_step(1)}, {oracle.marginal_step(2)}, {oracle.marginal_step(3)} {oracle.rounded_params(3)}")
+def em_marginal_t3(spark, sf_dir):
+    """Three iterations over points with missing dimensions, which are integrated out."""
+    z = features.standardize(_points(spark, sf_dir))
+    holes = z.select("pid", *[F.when((F.col("pid") + v) % 11 != 0, F.col(f"f{v}")).alias(f"f{v}") for v in range(1, 7)])
+    return _rounded_table(spark, _fit(spark, sf_dir, "fused_arrow", 3, points=holes, guards=Guards(missing="marginal")))
+
+
 # --- scores and reports -----------------------------------------------------------------------------------------------------------
 
 
+def _kept(spark, sf_dir) -> DataFrame:
+    """The points written once to the shared folder: the fit and the scoring after it scan these files."""
+    return cut(_points(spark, sf_dir))
+
+
 def _model(spark, sf_dir, steps: int, points=None) -> MixtureParams:
     return replace(_fit(spark, sf_dir, "fused_sql", steps, points=points), names=features.BASKET)
 
@@ -419,13 +510,13 @@ _L1, _L3 = oracle.chain(_B, P, K, 1, last_e=True), oracle.chain(_B, P, K, 3, las
 
 @query(f"{_L1} SELECT pid, cluster, round(prob, 9) AS prob FROM {_labels_sql(1)}")
 def hard_labels(spark, sf_dir):
-    pts = _points(spark, sf_dir)
-    return score.assign(pts, _model(spark, sf_dir, 1)).withColumn("prob", F.round("prob", 9))
+    pts = _kept(spark, sf_dir)
+    return score.assign(pts, _model(spark, sf_dir, 1, pts)).withColumn("prob", F.round("prob", 9))
 
 
 @query(f"{_L1} SELECT pid, CAST(j AS INT) AS j, round(x, 9) + 0.0 AS x FROM x2")
 def soft_long(spark, sf_dir):
-    return _x9(score.memberships(_points(spark, sf_dir), _model(spark, sf_dir, 1)))
+    return _x9(score.memberships(pts := _kept(spark, sf_dir), _model(spark, sf_dir, 1, pts)))
 
 
 @query(f"{oracle.chain(_B, P, K, 3)} SELECT CAST(c.j AS INT) AS j, CASE c.v {' '.join(f"WHEN {i + 1} THEN '{n}'" for i, n in enumerate(features.BASKET))} END AS name, {S9('mean')} AS mean, {S9('std')} AS std FROM c3 c JOIN (SELECT j, v, sqrt(var) AS std FROM r3) r ON c.j = r.j AND c.v = r.v")
@@ -441,7 +532,7 @@ def cluster_shares_cum(spark, sf_dir):
 @query(f"""{_L3} SELECT cluster, c_mktsegment AS segment, r_name AS region, CAST(grouping(cluster) * 4 + grouping(c_mktsegment) * 2 + grouping(r_name) AS BIGINT) AS gid, count(*) AS n
 FROM {_labels_sql(3)} JOIN orders ON pid = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY CUBE (cluster, c_mktsegment, r_name)""")
 def cluster_cube_segment(spark, sf_dir):
-    labels = score.assign(_points(spark, sf_dir), _model(spark, sf_dir, 3))
+    labels = score.assign(pts := _kept(spark, sf_dir), _model(spark, sf_dir, 3, pts))
     o, c = load(spark, sf_dir, "orders").select("o_orderkey", "o_custkey"), load(spark, sf_dir, "customer").select("c_custkey", "c_nationkey", F.col("c_mktsegment").alias("segment"))
     n, r = load(spark, sf_dir, "nation").select("n_nationkey", "n_regionkey"), load(spark, sf_dir, "region").select("r_regionkey", F.col("r_name").alias("region"))
     j = labels.join(o, F.col("pid") == F.col("o_orderkey")).join(c, F.col("o_custkey") == F.col("c_custkey")).join(n, F.col("c_nationkey") == F.col("n_nationkey")).join(r, F.col("n_regionkey") == F.col("r_regionkey"))
@@ -450,24 +541,24 @@ def cluster_cube_segment(spark, sf_dir):
 
 @query(f"{_L3}, l AS (SELECT pid, j, d, min(d) OVER (PARTITION BY pid) AS least, row_number() OVER (PARTITION BY pid ORDER BY x DESC, j) AS place FROM x4) SELECT pid, CAST(j AS INT) AS cluster, {S9('d')} AS distance, {S9('least')} AS least FROM l WHERE place = 1 ORDER BY l.least DESC, pid LIMIT 10")
 def top_outliers(spark, sf_dir):
-    return score.outliers(_points(spark, sf_dir), _model(spark, sf_dir, 3)).select("pid", "cluster", S("distance"), S("least"))
+    return score.outliers(pts := _kept(spark, sf_dir), _model(spark, sf_dir, 3, pts)).select("pid", "cluster", S("distance"), S("least"))
 
 
 @query(f"{_L3}, l AS (SELECT pid, j, d, row_number() OVER (PARTITION BY pid ORDER BY x DESC, j) AS place FROM x4), m AS (SELECT pid, j, d, row_number() OVER (PARTITION BY j ORDER BY d, pid) AS near FROM l WHERE place = 1) SELECT CAST(j AS INT) AS cluster, CAST(near AS INT) AS rank, pid, {S9('d')} AS distance FROM m WHERE near <= 3")
 def typical_points(spark, sf_dir):
-    return score.typical(_points(spark, sf_dir), _model(spark, sf_dir, 3)).select("cluster", "rank", "pid", S("distance"))
+    return score.typical(pts := _kept(spark, sf_dir), _model(spark, sf_dir, 3, pts)).select("cluster", "rank", "pid", S("distance"))
 
 
 @query(f"{_L3} SELECT pid, cluster FROM (SELECT pid, CAST(j AS INT) AS cluster FROM (SELECT pid, j, row_number() OVER (PARTITION BY pid ORDER BY x DESC, j) AS place FROM x2) WHERE place = 1) EXCEPT SELECT pid, cluster FROM {_labels_sql(3)}")
 def label_moves_except(spark, sf_dir):
-    pts = _points(spark, sf_dir)
-    labels = lambda t: score.assign(pts, _model(spark, sf_dir, t)).select("pid", "cluster")
+    pts = _kept(spark, sf_dir)
+    labels = lambda t: score.assign(pts, _model(spark, sf_dir, t, pts)).select("pid", "cluster")
     return labels(1).exceptAll(labels(3))
 
 
 @query(f"{_L3} SELECT cluster AS a, o_orderpriority AS b, count(*) AS n FROM {_labels_sql(3)} JOIN orders ON pid = o_orderkey GROUP BY ALL")
 def ari_contingency(spark, sf_dir):
-    labels = score.assign(_points(spark, sf_dir), _model(spark, sf_dir, 3))
+    labels = score.assign(pts := _kept(spark, sf_dir), _model(spark, sf_dir, 3, pts))
     return measures.contingency(labels, load(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("pid"), "o_orderpriority"), "cluster", "o_orderpriority")
 
 
@@ -562,50 +653,51 @@ def _whole_fit(spark, points: DataFrame, k: int, iterations: int, *, names=None,
     return r.params.as_tall(spark).join(F.broadcast(names), "v").withColumn("llh", F.lit(float(r.llh) if r.llh is not None else None).cast("double"))
 
 
-@query()
-def basket_fit_k9(spark, sf_dir):
-    """The retail workload: six variables, nine clusters, five iterations from a sample start."""
-    return _whole_fit(spark, features.baskets(spark, sf_dir), 9, 5)
-
-
-@query()
-def basket_scores(spark, sf_dir):
-    pts = features.standardize(features.baskets(spark, sf_dir)).persist()
-    model = fit(pts, 9, init="sample", stop=StopRule(1e-3, 5)).params
-    pts.unpersist()
-    return score.assign(pts, model)
+def _checked_fit(name: str, doc: str, select: str, columns: list[str], k: int, steps: int, build, standard: bool = True):
+    """Register a fit from the grid start over fixed steps with its SQL chain, and the same from a sample start, rows only."""
+    base, p = oracle.points_from(select, columns), len(columns)
+    base = oracle.standardized(base, p) if standard else base
 
+    def run(spark, sf_dir):
+        pts = build(spark, sf_dir)
+        pts = features.standardize(numbered(pts).persist()) if standard else pts
+        return _rounded_table(spark, _fit(spark, sf_dir, "fused_arrow", steps, points=pts, k=k))
 
-@query()
-def lineitem_fit_k10(spark, sf_dir):
-    return _whole_fit(spark, features.line_points(spark, sf_dir), 10, 5)
+    def sampled(spark, sf_dir):
+        return _whole_fit(spark, build(spark, sf_dir), k, 5, standard=standard)
 
+    run.__name__, run.__doc__ = name, f"{doc} {steps} iterations from the grid start."
+    sampled.__name__, sampled.__doc__ = f"{name}_sample", f"{doc} Up to five iterations from a sample start."
+    query(f"{oracle.chain(base, p, k, steps)} {oracle.rounded_params(steps)}")(run)
+    query()(sampled)
+    return run
 
-@query()
-def event_fit_k5(spark, sf_dir):
-    return _whole_fit(spark, features.event_points(spark, sf_dir), 5, 5)
 
+_BASKET_SQL = f"WITH {_B.replace('wide AS MATERIALIZED', 'orig AS MATERIALIZED')} SELECT * FROM orig"
+basket_fit_k9 = _checked_fit("basket_fit_k9", "The retail workload: six variables, nine clusters.", _BASKET_SQL, [f"f{v}" for v in range(1, 7)], 9, 5, features.baskets)
+lineitem_fit_k10 = _checked_fit("lineitem_fit_k10", "Order lines: ten variables, ten clusters.", _LINES, ["quantity", "extendedprice", "discount", "tax", "linenumber", "ship_day", "ship_weekday", "p_size", "p_retailprice", "o_totalprice"], 10, 2, features.line_points)
+_checked_fit("event_fit_k5", "Events: five variables, five clusters.", _EVENTS, ["hour", "value", "k", "user_events", "gap"], 5, 3, features.event_points)
+_checked_fit("customer_fit_k5", "Customers: four variables, five clusters.", _CUSTOMERS, ["recency", "frequency", "money", "acctbal"], 5, 3, features.customer_points)
+_checked_fit("doc_fit_k6", "Shapes of documents: ten variables, six clusters.", _DOCUMENTS, ["chars", "words", "d", "c", "b", "breaks", *(f"lang_{x}" for x in ("de", "en", "es", "fr"))], 6, 3, features.document_points)
 
-@query()
-def customer_fit_k5(spark, sf_dir):
-    return _whole_fit(spark, features.customer_points(spark, sf_dir), 5, 5)
 
+def _mixed(spark, sf_dir):
+    c = load(spark, sf_dir, "customer")
+    return c.select(F.col("c_custkey").alias("pid"), F.col("c_acctbal").alias("acctbal"), *features.one_hot(F.col("c_mktsegment"), _SEGMENTS, "seg_"))
 
-@query()
-def doc_fit_k6(spark, sf_dir):
-    return _whole_fit(spark, features.document_points(spark, sf_dir), 6, 5)
 
-
-@query()
-def mixed_fit_k4(spark, sf_dir):
-    """Customers by balance and the 0/1 columns of their market segment: categorical variables by expansion."""
-    c = load(spark, sf_dir, "customer")
-    return _whole_fit(spark, c.select(F.col("c_custkey").alias("pid"), F.col("c_acctbal").alias("acctbal"), *features.one_hot(F.col("c_mktsegment"), _SEGMENTS, "seg_")), 4, 5)
+_checked_fit("mixed_fit_k4", "Customers by balance and the 0/1 columns of their segment: categorical variables by expansion.",
+    f"SELECT c_custkey AS pid, c_acctbal, {', '.join(f"CASE WHEN c_mktsegment = '{x}' THEN 1.0 ELSE 0.0 END AS seg_{x}" for x in _SEGMENTS)} FROM customer", ["c_acctbal", *(f"seg_{x}" for x in _SEGMENTS)], 4, 3, _mixed)
+_checked_fit("embedding_fit_k10", "Vectors of 64 components, ten clusters.", f"SELECT vec_id AS pid, {', '.join(f'embedding[{v}] AS e{v}' for v in range(1, 65))} FROM embeddings", [f"e{v}" for v in range(1, 65)], 10, 2, features.embedding_points, standard=False)
 
 
 @query()
-def embedding_fit_k10(spark, sf_dir):
-    return _whole_fit(spark, features.embedding_points(spark, sf_dir), 10, 5, standard=False)
+def basket_scores(spark, sf_dir):
+    """Cluster and membership of every basket after the retail fit from a sample start."""
+    pts = features.standardize(features.baskets(spark, sf_dir)).persist()
+    model = fit(pts, 9, init="sample", stop=StopRule(1e-3, 5)).params
+    pts.unpersist()
+    return score.assign(pts, model)
 
 
 @query()
@@ -683,20 +775,115 @@ def mllib_mixture(spark, sf_dir):
     return mllib_gmm(features.standardize(features.baskets(spark, sf_dir)), K)
 
 
-@query()
+def _bic_sql() -> str:
+    parts = []
+    for k in range(2, 6):
+        m = measures.n_parameters(k, P)
+        llh = f"{oracle.chain(_Z, P, k, 2, last_e=True)} SELECT sum(log_density) AS llh, count(*) AS n FROM x3 WHERE j = 1"
+        parts.append(f"SELECT 'bic_{k}' AS name, {S9(f'(-2 * llh + {m} * ln(n))')} AS value FROM ({llh})")
+        parts.append(f"SELECT 'aic_{k}' AS name, {S9(f'(-2 * llh + 2 * {m})')} AS value FROM ({llh})")
+    return " UNION ALL ".join(parts)
+
+
+@query(_bic_sql())
 def choose_k_bic(spark, sf_dir):
-    """BIC and AIC for 2 to 6 clusters."""
-    pts = features.standardize(features.baskets(spark, sf_dir)).persist()
+    """BIC and AIC for 2 to 5 clusters after two iterations from the grid start."""
+    pts = features.standardize(_points(spark, sf_dir).persist()).persist()
     n, rows = pts.count(), []
-    for k in range(2, 7):
-        llh = fit(pts, k, init="grid", stop=StopRule(1e-3, 5), guards=Guards(underflow="logsumexp")).llh
-        rows += [(f"bic_{k}", measures.bic(llh, k, P, n)), (f"aic_{k}", measures.aic(llh, k, P))]
+    for k in range(2, 6):
+        llh = fit(pts, k, init="grid", stop=StopRule(-1.0, 3)).llh
+        rows += [(f"bic_{k}", float(measures.bic(llh, k, P, n))), (f"aic_{k}", float(measures.aic(llh, k, P)))]
     pts.unpersist()
-    return _summary(spark, rows)
+    return _summary(spark, rows).select("name", S("value"))
 
 
-@query()
+_SHAPE = "pow(avg(pow(val - m, 2)), {})"
+
+
+@query(f"""{_L1}, lab AS (SELECT cluster, v, val, avg(val) OVER (PARTITION BY cluster, v) AS m FROM tall JOIN {_labels_sql(1)} USING (pid))
+SELECT cluster, 'f' || v AS name, round(avg(pow(val - m, 3)) / {_SHAPE.format(1.5)}, 6) + 0.0 AS skewness, round(avg(pow(val - m, 4)) / {_SHAPE.format(2)} - 3, 6) + 0.0 AS kurtosis FROM lab GROUP BY cluster, v""")
 def normality(spark, sf_dir):
     """Skewness and kurtosis of each variable by cluster."""
-    pts = _points(spark, sf_dir)
-    return measures.shape(pts.join(score.assign(pts, _model(spark, sf_dir, 1)).select("pid", "cluster"), "pid"), "cluster")
+    pts = _kept(spark, sf_dir)
+    found = measures.shape(pts.join(score.assign(pts, _model(spark, sf_dir, 1, pts)).select("pid", "cluster"), "pid"), "cluster")
+    return found.select("cluster", "name", (F.round("skewness", 6) + 0.0).alias("skewness"), (F.round("kurtosis", 6) + 0.0).alias("kurtosis"))
+
+
+@query()
+def mllib_kmeans_k3(spark, sf_dir):
+    """MLlib's K-means on the standardized baskets."""
+    return mllib_kmeans(features.standardize(features.baskets(spark, sf_dir)), K)
+
+
+# --- background clusterers --------------------------------------------------------------------------------------------------------------
+
+_CELL = ", ".join(f"CAST(floor(f{v} / 1.5) AS BIGINT) AS g{v - 1}" for v in range(1, 7))
+_FACES = " OR ".join(f"({' AND '.join(f'a.g{w} = b.g{w}' for w in range(6) if w != v)} AND abs(a.g{v} - b.g{v}) = 1)" for v in range(6))
+
+
+@query(f"""WITH RECURSIVE {_Z}, cells AS MATERIALIZED (SELECT g0, g1, g2, g3, g4, g5, count(*) AS n, [g0, g1, g2, g3, g4, g5] AS cell FROM (SELECT {_CELL} FROM wide) GROUP BY ALL HAVING count(*) >= 5),
+touch AS MATERIALIZED (SELECT a.cell AS x, b.cell AS y FROM cells a JOIN cells b ON {_FACES}),
+reach AS (SELECT cell, cell AS seen FROM cells UNION SELECT reach.cell, y FROM reach JOIN touch ON seen = x)
+SELECT g0, g1, g2, g3, g4, g5, n, array_to_string(min(seen), ',') AS region FROM cells JOIN reach USING (cell) GROUP BY ALL""")
+def density_regions_baskets(spark, sf_dir):
+    """Density-based regions of the standardized baskets over all six variables."""
+    z = features.standardize(_points(spark, sf_dir))
+    return background.density_regions(z, 1.5, 5).withColumn("region", F.concat_ws(",", F.col("region").cast("array<string>")))
+
+
+_BINS = ", ".join(f"CAST(least(floor((f{v} - min(f{v}) OVER ()) / greatest((max(f{v}) OVER () - min(f{v}) OVER ()) / 10, 1e-300)), 9) AS BIGINT) AS b{v - 1}" for v in range(1, 7))
+
+
+@query(f"""WITH {_B}, binned AS (SELECT {_BINS} FROM wide), cubed AS (SELECT b0, b1, b2, b3, b4, b5, {', '.join(f'grouping(b{v}) AS h{v}' for v in range(6))}, count(*) AS n FROM binned GROUP BY CUBE (b0, b1, b2, b3, b4, b5))
+SELECT concat_ws(',', {', '.join(f"CASE WHEN h{v} = 0 THEN '{v}' END" for v in range(6))}) AS variables, concat_ws(',', {', '.join(f'CASE WHEN h{v} = 0 THEN b{v} END' for v in range(6))}) AS cell, n
+FROM cubed WHERE h0 + h1 + h2 + h3 + h4 + h5 < 6 AND n >= 0.1 * (SELECT count(*) FROM wide)""")
+def dense_subspaces(spark, sf_dir):
+    """Dense cells of all subspaces of the basket variables, bottom up."""
+    text = lambda c: F.concat_ws(",", F.col(c).cast("array<string>")).alias(c)
+    return background.grid_subspace(_points(spark, sf_dir)).select(text("variables"), text("cell"), "n")
+
+
+@query(f"""WITH {_B}, {oracle.tall(P)}, span AS (SELECT v, min(val) AS lo, (max(val) - min(val)) / 20 AS w FROM tall GROUP BY v HAVING max(val) > min(val)),
+counts AS (SELECT t.v, CAST(least(floor((val - lo) / w), 19) AS BIGINT) AS b, count(*) AS n FROM tall t JOIN span s ON t.v = s.v GROUP BY ALL),
+filled AS (SELECT s.v, lo, w, r.b, coalesce(n, 0) AS n FROM span s CROSS JOIN (SELECT unnest(range(20)) AS b) r LEFT JOIN counts c ON c.v = s.v AND c.b = r.b),
+deep AS (SELECT *, least(max(n) OVER (PARTITION BY v ORDER BY b ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), max(n) OVER (PARTITION BY v ORDER BY b ROWS BETWEEN 1 FOLLOWING AND UNBOUNDED FOLLOWING)) - n AS depth FROM filled),
+placed AS (SELECT *, row_number() OVER (PARTITION BY v ORDER BY depth DESC, b) AS place FROM deep WHERE b BETWEEN 1 AND 18)
+SELECT 'f' || v AS name, {S9('(lo + (b + 0.5) * w)')} AS cut, depth FROM placed WHERE place = 1 AND depth > 0""")
+def separating_planes(spark, sf_dir):
+    """Where axis-parallel planes separate the basket variables best."""
+    return background.hyperplane_grid(_points(spark, sf_dir)).select("name", S("cut"), "depth")
+
+
+@query(f"""{oracle.chain(_B, P, K, 1, last_e=True)}, spreads AS (SELECT cluster, 'f' || v AS name, stddev_pop(val) AS spread FROM tall JOIN {_labels_sql(1)} USING (pid) GROUP BY ALL)
+SELECT cluster, name, {S9('spread')} AS spread, CAST(place AS INT) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY cluster ORDER BY spread, name) AS place FROM spreads) WHERE place <= 2""")
+def narrow_variables(spark, sf_dir):
+    """Projected clustering: the two variables in which each cluster is narrowest."""
+    pts = _kept(spark, sf_dir)
+    labels = score.assign(pts, _model(spark, sf_dir, 1, pts)).select("pid", "cluster")
+    return background.projected(pts, labels).select("cluster", "name", S("spread"), "rank")
+
+
+_SIDE = 2 * 1.0 / P**0.5
+
+
+@query(f"WITH {_Z} SELECT n, {', '.join(f'round(m{v}, 7) + 0.0 AS m{v}, round(s{v}, 7) + 0.0 AS s{v}' for v in range(1, 7))} FROM (SELECT count(*) AS n, {', '.join(f'avg(f{v}) AS m{v}, var_pop(f{v}) AS s{v}' for v in range(1, 7))} FROM wide GROUP BY {', '.join(f'floor(f{v} / {_SIDE!r})' for v in range(1, 7))})")
+def micro_clusters(spark, sf_dir):
+    """Micro-cluster summaries of the standardized baskets within a radius of one deviation."""
+    c = background.cf_summaries(features.standardize(_points(spark, sf_dir)), 1.0)
+    cell = lambda name, of, v: (F.round(F.get(of, F.lit(v - 1)), 7) + 0.0).alias(f"{name}{v}")
+    return c.select("n", *[cell(x, of, v) for v in range(1, 7) for x, of in (("m", "mean"), ("s", "spread"))])
+
+
+@query()
+def medoids(spark, sf_dir):
+    """Three medoids of the standardized baskets by random swaps on a sample."""
+    return background.medoid_search(features.standardize(_points(spark, sf_dir)), 3)
+
+
+@query()
+def merged_clusters(spark, sf_dir):
+    """Nine clusters of the baskets merged to three, the closest first."""
+    pts = features.standardize(_points(spark, sf_dir).persist()).persist()
+    model = fit(pts, 9, init="grid", stop=StopRule(-1.0, 3)).params
+    pts.unpersist()
+    return _rounded_table(spark, background.agglomerate(model, 3))

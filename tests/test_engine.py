@@ -1,6 +1,8 @@
 """Invariants, plans, variants, baselines, streams and the registered queries against their SQL."""
 
+import itertools
 import math
+from dataclasses import replace
 
 import duckdb
 import numpy as np
@@ -22,7 +24,7 @@ from mixspark.sources.io import load
 from mixspark.streaming import streams
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-FAST = ("basket_features", "event_points", "customer_rfm", "point_layout_roundtrip", "gen_points", "dist_hybrid", "member_invdist", "member_tall_join", "mstep_pooled", "em_hybrid_t3", "em_generated_sql_t3", "em_full_t2", "kmeans_hard_t3", "null_unit", "hard_labels", "cluster_cube_segment", "event_asof_model", "event_interval_pairs", "event_session", "cost_scan_table")
+FAST = ("basket_features", "event_points", "customer_rfm", "point_layout_roundtrip", "gen_points", "dist_hybrid", "member_invdist", "member_tall_join", "mstep_pooled", "em_hybrid_t3", "em_generated_sql_t3", "em_full_t2", "kmeans_hard_t3", "null_unit", "null_floor", "em_marginal_t3", "em_tied_full_t2", "basket_fit_k9", "choose_k_bic", "density_regions_baskets", "dense_subspaces", "separating_planes", "narrow_variables", "micro_clusters", "em_generated_wide_t2", "em_generated_tall_t2", "hard_labels", "cluster_cube_segment", "event_asof_model", "event_interval_pairs", "event_session", "cost_scan_table")
 
 
 @pytest.fixture(scope="module")
@@ -86,6 +88,47 @@ def test_diag_full_and_fixed(spark, baskets):
         fit(z, 2, covariance="full", strategy="wide")
 
 
+def test_frozen_clusters_keep_their_variances(spark):
+    """Clusters that still moved a little when they were frozen: variances as without freezing, not inflated by that last move."""
+    rng = np.random.default_rng(4)
+    y = np.concatenate([rng.normal(0, 1, 4000), rng.normal(12, 1, 4000)])
+    pts = spark.createDataFrame([(i, float(v)) for i, v in enumerate(y)], "pid long, f1 double").persist()
+    start = MixtureParams(np.array([[0.45], [12.45]]), np.array([[1.0], [1.0]]), np.array([0.5, 0.5]), "diag")
+    free = fit(pts, 2, init=start, covariance="diag", stop=StopRule(-1.0, 6)).params
+    frozen = fit(pts, 2, init=start, covariance="diag", stop=StopRule(-1.0, 6), freeze_tol=0.5).params
+    assert np.allclose(frozen.means, free.means, atol=0.02) and np.allclose(frozen.variances, free.variances, atol=0.02)
+    tied = replace(start, variances=np.array([1.0]), covariance="tied")
+    assert np.allclose(fit(pts, 2, init=tied, stop=StopRule(-1.0, 6), freeze_tol=0.5).params.variances, fit(pts, 2, init=tied, stop=StopRule(-1.0, 6)).params.variances, atol=0.02)
+    pts.unpersist()
+
+
+def test_missing_dimensions_are_integrated_out(spark):
+    rng = np.random.default_rng(5)
+    y = np.where(rng.random((3000, 1)) < 0.5, rng.normal(0, 1, (3000, 3)), rng.normal(6, 1, (3000, 3)))
+    holes = np.where(rng.random(y.shape) < 0.3, np.nan, y)
+    pts = spark.createDataFrame([(i, *(None if np.isnan(v) else float(v) for v in r)) for i, r in enumerate(holes)], "pid long, f1 double, f2 double, f3 double")
+    start = MixtureParams(np.array([[1.0] * 3, [5.0] * 3]), np.ones(3), np.array([0.5, 0.5]))
+    with pytest.raises(ValueError, match="finite"):
+        fit(pts, 2, init=start)
+    got = fit(pts, 2, init=start, guards=Guards(missing="marginal"), stop=StopRule(-1.0, 8))
+    assert np.allclose(got.params.means, [[0] * 3, [6] * 3], atol=0.12) and np.allclose(got.params.variances, 1, atol=0.1) and measures.trace_is_monotone(got.steps)
+    whole = spark.createDataFrame([(i, *map(float, r)) for i, r in enumerate(y)], "pid long, f1 double, f2 double, f3 double")
+    a, b = (fit(whole, 2, init=start, guards=Guards(missing=m), stop=StopRule(-1.0, 3)).params for m in ("reject", "marginal"))
+    assert np.allclose(a.means, b.means) and np.allclose(a.variances, b.variances)
+    with pytest.raises(ValueError, match="fused_arrow"):
+        fit(pts, 2, init=start, strategy="hybrid", guards=Guards(missing="marginal"))
+
+
+def test_the_variance_floor_is_a_share_of_all_points_variance():
+    p = MixtureParams(np.array([[0.0, 5.0], [100.0, 5.0]]), np.array([0.0, 0.0]), np.array([0.5, 0.5]))
+    assert p.guarded(Guards(nulls="floor", floor=1e-3))[0].tolist() == [[2.5, 1e-3], [2.5, 1e-3]]
+
+
+def test_numbered_rows_follow_their_order(spark):
+    df = spark.range(1000).select(((F.col("id") * 7919) % 1000).alias("x")).repartition(7)
+    assert [(r["pid"], r["x"]) for r in features.assign_point_id(df, ["x"]).orderBy("pid").collect()] == [(i + 1, i) for i in range(1000)]
+
+
 def test_freeze_resume_and_undefined_likelihood(spark, baskets, tmp_path):
     z = features.standardize(baskets)
     assert fit(z, 3, freeze_tol=0.5, stop=StopRule(-1, 4)).params.iteration == 4
@@ -239,3 +282,29 @@ def test_streams(spark, sf, baskets, tmp_path):
     assert _drain(streams.followed_by(source().filter("event_type = 'click'"), source()), spark, "pairs").columns == ["first_id", "second_id", "t1", "t2"]
     values = source().select(F.col("event_id").alias("pid"), "ts", "value")
     assert _drain(streams.drift(values, MixtureParams([[50.0], [200.0]], [400.0], [0.5, 0.5])), spark, "drift", "complete").count() > 0
+
+
+def test_density_regions_reach_along_long_chains(spark):
+    """A chain of a hundred cells in three variables is one region, and a lone cell another."""
+    rows = [(i * 10 + r, float(i if i < 50 else 49), float(0 if i < 50 else i - 49), 0.5) for i in range(100) for r in range(3)] + [(9000 + r, 500.0, 500.0, 0.5) for r in range(3)] + [(9999, 800.0, 0.0, 0.0)]
+    got = density_regions(spark.createDataFrame(rows, "pid long, a double, b double, c double"), 1.0, 3)
+    assert sorted(r["count"] for r in got.groupBy("region").count().collect()) == [1, 100]
+
+
+def test_dense_subspaces_by_brute_force(spark):
+    rng = np.random.default_rng(6)
+    y = np.round(rng.random((400, 4)) ** 2, 3)
+    got = {(tuple(r["variables"]), tuple(r["cell"])): r["n"] for r in grid_subspace(spark.createDataFrame([(i, *map(float, r)) for i, r in enumerate(y)], "pid long, a double, b double, c double, d double"), 4, 0.08).collect()}
+    lo, width, true = y.min(axis=0), (y.max(axis=0) - y.min(axis=0)) / 4, {}
+    cells = np.minimum(np.floor((y - lo) / width), 3).astype(int)
+    for size in range(1, 5):
+        for dims in itertools.combinations(range(4), size):
+            for c, n in zip(*np.unique(cells[:, dims], axis=0, return_counts=True), strict=True):
+                if n >= 0.08 * 400:
+                    true[dims, tuple(map(int, c))] = int(n)
+    assert got == true and max(len(d) for d, _ in true) > 1
+
+
+def test_statements_of_every_strategy_are_their_own():
+    texts = {s: [x.text for x in sqlgen.statements(s, 2, 3)] for s in ("wide", "tall", "hybrid")}
+    assert len(texts["tall"]) == 7 and texts["wide"][0] != texts["hybrid"][0] and "GROUP BY j, v" in texts["tall"][-1] and "c2_3" in texts["wide"][0]
