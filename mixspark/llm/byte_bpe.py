@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import held
+from .common import held, slices
 from .token_counts import SPLIT, Remembered, splitter
 
 #: Pieces whose ids a worker remembers, long ones excepted; beyond it the older half is forgotten (results do not change).
@@ -148,7 +148,7 @@ def encode(docs: DataFrame, ranks: str, *, pattern: str = SPLIT, id_col: str = "
 
     def run(batches):
         bpe = coder(ranks, pattern)
-        for b in batches:
+        for b in slices(batches):
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([bpe.encode(t or "") for t in b.column(1).to_pylist()], pa.list_(pa.int32()))], names=[id_col, "ids"])
 
     src = docs.select(F.col(id_col), F.col(text_col).cast("string").alias("text"))
@@ -160,7 +160,7 @@ def decode(encoded: DataFrame, ranks: str, *, id_col: str = "doc_id", ids_col: s
 
     def run(batches):
         bpe = coder(ranks)
-        for b in batches:
+        for b in slices(batches):
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([bpe.decode(i or ()).decode("utf-8", "replace") for i in b.column(1).to_pylist()], pa.string())], names=[id_col, "text"])
 
     src = encoded.select(id_col, F.col(ids_col).alias("ids"))
@@ -172,7 +172,7 @@ def round_trip(docs: DataFrame, ranks: str, *, pattern: str = SPLIT, id_col: str
 
     def run(batches):
         bpe = coder(ranks, pattern)
-        for b in batches:
+        for b in slices(batches):
             n, ids_sha, text_sha = [], [], []
             for t in b.column(1).to_pylist():
                 if not t:

@@ -4,12 +4,13 @@ from __future__ import annotations
 
 import gc
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..session import cut, find_package, remove, shared_folder
 
-__all__ = ["cut", "cut_narrow", "find_package", "held", "join_few", "let_go", "remove", "shared_folder", "table"]
+__all__ = ["cut", "cut_narrow", "find_package", "held", "join_few", "let_go", "remove", "shared_folder", "slices", "table"]
 
 #: Rows up to which a table of a few numbers is broadcast; every such table is counted first.
 FEW = 1_000_000
@@ -49,6 +50,19 @@ def held(key: tuple, make):
     return _held[key]
 
 
+#: Rows of an Arrow batch that Python objects are made of at a time.
+SLICE_ROWS = 1000
+
+
+def slices(batches):
+    """The batches in parts of bounded rows, so that a worker holds the texts of one part only as Python objects; what Arrow's pool
+    keeps in reserve is given back at the end."""
+    for b in batches:
+        for at in range(0, b.num_rows, SLICE_ROWS):
+            yield b.slice(at, SLICE_ROWS)
+    pa.default_memory_pool().release_unused()
+
+
 def let_go() -> None:
     if _held:
         _held.clear()

@@ -32,7 +32,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, cut_narrow, join_few, let_go
+from .common import cut, cut_narrow, join_few, let_go, slices
 from .components import components
 
 _MIX1, _MIX2, _FOLD = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53), np.uint64(0x9E3779B97F4A7C15)
@@ -109,7 +109,7 @@ def signatures(docs: DataFrame, p: Params, id_col: str = "doc_id", text_col: str
     def run(batches):
         let_go()
         signer = Signer(p)
-        for b in batches:
+        for b in slices(batches):
             n, digest, keys, sig = [], [], [], []
             for t in b.column(1).to_pylist():
                 s = shingle_set(t, p.width)
@@ -150,7 +150,7 @@ def _sets(ids: DataFrame, docs: DataFrame, p: Params, id_col: str, text_col: str
     """id, set (packed sorted hashes) of the given distinct ids; other texts are filtered out before hashing."""
 
     def hashed(batches):
-        for b in batches:
+        for b in slices(batches):
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([shingle_set(t, p.width).tobytes() for t in b.column(1).to_pylist()], pa.binary())], names=["id", "set"])
 
     src = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
@@ -163,7 +163,7 @@ def confirm(pairs: DataFrame, docs: DataFrame, p: Params, id_col: str, text_col:
     sets = _sets(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), docs, p, id_col, text_col)
 
     def compared(batches):
-        for b in batches:
+        for b in slices(batches):
             keep = []
             for s, t in zip(b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True):
                 x, y = np.frombuffer(s, np.uint64), np.frombuffer(t, np.uint64)

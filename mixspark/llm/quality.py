@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import let_go
+from .common import let_go, slices
 from .linear import logistic, sigmoid
 
 _KIND = np.full(256, 6, np.uint8)  # 0 lower, 1 upper, 2 digit, 3 space, 4 sentence marks, 5 other ASCII symbols, 6 beyond ASCII
@@ -93,7 +93,7 @@ def fit(x: np.ndarray, y: np.ndarray, *, pairs: int = 60_000, cut: float = 0.3,
 
 def _vectors(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     def run(batches):
-        for b in batches:
+        for b in slices(batches):
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([features(t) for t in b.column(1).to_pylist()], pa.list_(pa.float64()))], names=["id", "x"])
 
     return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "id long, x array<double>")
@@ -119,7 +119,7 @@ def scores(docs: DataFrame, ranker: Ranker, *, id_col: str = "doc_id", text_col:
 
     def run(batches):
         let_go()
-        for b in batches:
+        for b in slices(batches):
             s = ranker.score(np.array([features(t) for t in b.column(1).to_pylist()]).reshape(-1, len(FEATURES)))
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(s, pa.float64()), pa.array((s >= ranker.cut).astype(np.int32), pa.int32())], names=[id_col, "held_out", "score", "predicted"])
 

@@ -23,10 +23,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import held
+from .common import held, slices
 
 #: Bytes of text in an index segment; a longer row is a segment of its own.
-SEGMENT_BYTES = 4 << 20
+SEGMENT_BYTES = 1 << 20
 
 
 @dataclass(frozen=True)
@@ -253,7 +253,7 @@ def secret_spans(docs: DataFrame, *, rules: tuple[Rule, ...] = BASE + ADDED, id_
     def run(batches):
         scanner = _scanner(rules)
         kind = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int64()), ("end", pa.int64())]))
-        for b in batches:
+        for b in slices(batches):
             rows = [[{"kind": rules[k].kind, "start": s, "end": e} for s, k, e in spans] for spans in _found(scanner, b.column(1).to_pylist())]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(rows, kind)], names=[id_col, "spans"])
 
@@ -278,7 +278,7 @@ def redact(docs: DataFrame, *, rules: tuple[Rule, ...] = BASE + ADDED, text_col:
 
     def run(batches):
         scanner = _scanner(rules)
-        for b in batches:
+        for b in slices(batches):
             texts = b.column(text_at).to_pylist()
             for i, spans in enumerate(_found(scanner, texts)):
                 if not spans:

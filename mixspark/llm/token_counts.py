@@ -22,7 +22,7 @@ import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import held
+from .common import held, slices
 
 #: Pieces whose counts a worker remembers; beyond it the older half is forgotten. Longer pieces aren't remembered, so a memory's
 #: bytes are bounded too (results do not change).
@@ -240,7 +240,7 @@ def token_counts(docs: DataFrame, vocabulary: str, *, id_col: str = "doc_id", te
 
     def run(batches):
         count = counter(vocabulary).count
-        for b in batches:
+        for b in slices(batches):
             texts = b.column(1).to_pylist()
             n = [count(t) if t else 0 for t in texts]
             yield pa.RecordBatch.from_arrays(

@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, let_go
+from .common import cut, let_go, slices
 from .linear import logistic, predict
 from .minhash import shingle_set
 
@@ -154,7 +154,7 @@ def train(docs: DataFrame, labels: DataFrame, *, sample: int = 8000, groups: int
 
     def hashed(batches):
         let_go()
-        for b in batches:
+        for b in slices(batches):
             sets = [shingle_set(t, 3) for t in b.column(1).to_pylist()]
             low, high = ([int(s[k]) - (1 << 63) if len(s) else 0 for s in sets] for k in (0, -1))
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(low, pa.int64()), pa.array(high, pa.int64())], names=["id", "y", "low", "high"])
@@ -174,7 +174,7 @@ def train(docs: DataFrame, labels: DataFrame, *, sample: int = 8000, groups: int
                 yield pa.RecordBatch.from_arrays([pa.array(part, pa.string()), pa.array([n[1][t] for t in part], pa.int64()), pa.array([n[0][t] for t in part], pa.int64())], names=["term", "n1", "n0"])
             n[0].clear(), n[1].clear()
 
-        for b in batches:
+        for b in slices(batches):
             for i, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 if i in learned:
                     n[learned[i]].update(bag(t).keys())
@@ -187,7 +187,7 @@ def train(docs: DataFrame, labels: DataFrame, *, sample: int = 8000, groups: int
     reader = Chain((), vocabulary, ())
 
     def described(batches):
-        for b in batches:
+        for b in slices(batches):
             at = [k for k, i in enumerate(b.column(0).to_pylist()) if i in learned]
             own = [b.column(1)[k].as_py() for k in at]
             x = reader.features(own)
@@ -208,7 +208,7 @@ def scores(docs: DataFrame, chain: Chain, *, threshold: float = 0.5, id_col: str
 
     def run(batches):
         let_go()
-        for b in batches:
+        for b in slices(batches):
             p = chain.probabilities(b.column(1).to_pylist())
             yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c) for c in p.T), pa.array(p[:, -1] >= threshold)], names=[id_col, *names, "toxic"])
 
@@ -222,7 +222,7 @@ def drop_toxic(docs: DataFrame, chain: Chain, *, threshold: float = 0.5, text_co
 
     def run(batches):
         let_go()
-        for b in batches:
+        for b in slices(batches):
             p = chain.probabilities(b.column(at).to_pylist())
             yield b.filter(pa.array(p[:, -1] < threshold))
 
