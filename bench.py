@@ -1,4 +1,5 @@
-"""Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]: prints one JSON line. `--scaling` adds the studies of time by p, k, n, join and strategy."""
+"""Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS], and time by dimensions, clusters, points and join method: prints one
+JSON line. `--scaling` adds the longer studies of every strategy."""
 
 from __future__ import annotations
 
@@ -12,7 +13,7 @@ from mixspark.session import local
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = int(os.environ.get("BENCH_CPUS", "8"))
-#: Rows-only fits and one query of each strategy; each is timed once after a warm-up of the session.
+#: Checked fits and one query of each strategy; each is timed once after a warm-up of the session.
 HEADLINE = ("basket_features", "em_wide_t3", "em_tall_t3", "em_hybrid_t3", "em_fused_sql_t3", "em_fused_arrow_t3", "em_diag_t2", "kmeans_hard_t3", "hard_labels", "basket_fit_k9", "lineitem_fit_k10", "event_session", "event_asof_model")
 
 
@@ -40,6 +41,50 @@ def per_iteration(points, k: int, strategy: str, p: int, reps: int = 3) -> float
     return statistics.median(times[1:])
 
 
+def curves(spark) -> dict:
+    """Seconds an iteration of the default strategy by p (to 100), k (to 50), n, and on the given tables, with the straight line's
+    R squared; and of the distance join by join method, the nested loop among them."""
+    from pyspark.sql import functions as F
+
+    from mixspark import init
+    from mixspark.plans.cost import fit_slope
+    from mixspark.sources import features, gen
+    from mixspark.sources.layouts import wide_to_packed, wide_to_tall
+
+    out = {}
+    cases = {"p": [(10_000, p, 20) for p in (5, 10, 20, 50, 100)], "k": [(10_000, 20, k) for k in (2, 5, 10, 20, 50)], "n": [(n, 10, 10) for n in (10_000, 50_000, 250_000, 1_000_000)]}
+    for at, (name, sizes) in enumerate({"n": cases["n"], "p": cases["p"], "k": cases["k"]}.items()):
+        ts = []
+        for n, p, k in sizes:
+            g = wide_to_packed(gen.mixture(spark, n, p, k).drop("truth")).repartition(CPUS).persist()
+            g.count()
+            ts.append(round(per_iteration(g, k, "fused_arrow", p), 3))
+            g.unpersist()
+        xs = [c[at] for c in sizes]
+        out[name] = {"x": xs, "sec": ts, "r2": round(fit_slope(xs, ts)[2], 3)}
+    lines = features.line_points(spark, SF).persist()
+    n = lines.count()
+    t = per_iteration(lines, 10, "fused_arrow", 10)
+    out["lineitem"] = {"n": n, "p": 10, "k": 10, "sec": round(t, 3), "terms_per_s": round(n * 100 / t)}
+    lines.unpersist()
+    slices = []
+    for p in (8, 16, 32, 64):
+        e = features.embedding_points(spark, SF, p).persist()
+        e.count()
+        slices.append(round(per_iteration(e, 10, "fused_arrow", p), 3))
+        e.unpersist()
+    out["embeddings"] = {"p": [8, 16, 32, 64], "sec": slices}
+    g = gen.mixture(spark, 10_000, 10, 10).drop("truth")
+    params, tall = init.grid(g, 10).as_tall(spark), wide_to_tall(g).persist()
+    tall.count()
+    term = F.sum((F.col("val") - F.col("mean")) * (F.col("val") - F.col("mean")) / F.col("var"))
+    for hint in ("MERGE", "SHUFFLE_HASH", "BROADCAST", "SHUFFLE_REPLICATE_NL"):
+        run = lambda hint=hint: tall.join(params.hint(hint), "v").groupBy("pid", "j").agg(term.alias("d")).agg(F.sum("d")).collect()
+        out[f"distance_join_{hint.lower()}"] = {"sec": round(min(timed(run), timed(run)), 3)}
+    tall.unpersist()
+    return out
+
+
 def scaling(spark) -> dict:
     """The synthetic study: seconds an iteration by dimensions, clusters and points, with the straight line's R squared."""
     from mixspark.driver import StopRule, fit
@@ -50,8 +95,8 @@ def scaling(spark) -> dict:
     out = {}
     for strategy in ("fused_arrow", "fused_sql", "hybrid"):
         for name, cases in {
-            "p": [(10_000, p, 20) for p in (5, 10, 20, 50)],
-            "k": [(10_000, 20, k) for k in (2, 5, 10, 20)],
+            "p": [(10_000, p, 20) for p in (5, 10, 20, 50, 100)],
+            "k": [(10_000, 20, k) for k in (2, 5, 10, 20, 50)],
             "n": [(n, 10, 10) for n in (10_000, 50_000, 250_000, 1_000_000)],
         }.items():
             if strategy == "hybrid" and name == "n":
@@ -97,6 +142,7 @@ def main() -> None:
     for name in HEADLINE:
         seconds[name] = round(timed(lambda name=name: QUERIES[name](spark, SF).write.format("noop").mode("overwrite").save()), 3)
     line = {"metric": "headline queries, total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF.rsplit("sf", 1)[-1]}
+    line["curves"] = curves(spark)
     if "--scaling" in sys.argv:
         line["scaling"] = scaling(spark)
     print(json.dumps(line))
