@@ -17,10 +17,25 @@ def micros(ts: Column) -> Column:
     return F.timestamp_diff("MICROSECOND", F.lit("1970-01-01 00:00:00").cast("timestamp_ntz"), ts)
 
 
-def gaps(events: DataFrame, key: str, ts: str, ident: str) -> DataFrame:
+def in_slices(events: DataFrame, key: str, ts: str, ident: str, keep: Sequence[str] = (), slice_seconds: int = 86_400) -> DataFrame:
+    """ident, *keep, ts, before (time of the key's row before; null for its first) and key_rows (how many rows the key has).
+
+    Rows are ordered within a key's time slices only. A head row a slice carries what the slices before it leave, so a key with
+    many rows is spread over as many tasks as it has slices, and one row a slice is all that is ordered over a whole key.
+    """
+    rows = events.select(key, ident, ts, *keep, F.floor(seconds(F.col(ts)) / slice_seconds).alias("_slice"), F.lit(1).alias("_row"))
+    by_key = Window.partitionBy(key)
+    ends = events.select(key, F.col(ts).alias("_ts"), F.floor(seconds(F.col(ts)) / slice_seconds).alias("_slice")).groupBy(key, "_slice").agg(F.max("_ts").alias("_last"), F.count("*").alias("_n"))
+    heads = ends.select(key, "_slice", F.max("_last").over(by_key.orderBy("_slice").rowsBetween(Window.unboundedPreceding, -1)).alias(ts), F.sum("_n").over(by_key).alias("_total"), F.lit(0).alias("_row"))
+    of_slice = Window.partitionBy(key, "_slice")
+    both = rows.unionByName(heads, allowMissingColumns=True)
+    seen = both.withColumn("before", F.lag(ts).over(of_slice.orderBy("_row", ts, ident))).withColumn("key_rows", F.max("_total").over(of_slice))
+    return seen.filter("_row = 1").select(ident, *keep, ts, "before", "key_rows")
+
+
+def gaps(events: DataFrame, key: str, ts: str, ident: str, slice_seconds: int = 86_400) -> DataFrame:
     """ident, gap: seconds since the key's row before; 0 for its first."""
-    before = F.lag(ts).over(Window.partitionBy(key).orderBy(ts, ident))
-    return events.select(ident, (F.coalesce(F.timestamp_diff("MICROSECOND", before, F.col(ts)), F.lit(0)) / 1e6).alias("gap"))
+    return in_slices(events, key, ts, ident, slice_seconds=slice_seconds).select(ident, (F.coalesce(F.timestamp_diff("MICROSECOND", "before", F.col(ts)), F.lit(0)) / 1e6).alias("gap"))
 
 
 def as_of(left: DataFrame, right: DataFrame, left_ts: str, right_ts: str, values: Sequence[str], by: Sequence[str] = (), slice_seconds: int = 86_400) -> DataFrame:

@@ -12,16 +12,16 @@ from ..sources.layouts import wide_to_tall
 from .updates import Step, finish, keep_fixed, new_means, new_variances, null_dims
 
 
-def _tall_params(tall: DataFrame, params: MixtureParams, guards: Guards) -> DataFrame:
+def _tall_params(tall: DataFrame, params: MixtureParams, guards: Guards, hint: str = "BROADCAST") -> DataFrame:
     r, active = params.guarded(guards)
     rows = [(j + 1, v + 1, float(params.means[j, v]), float(1 / r[j, v]) if active[j, v] else 0.0) for j in range(params.k) for v in range(params.p)]
-    return F.broadcast(tall.sparkSession.createDataFrame(rows, "j int, v int, mean double, inverse double"))
+    return tall.sparkSession.createDataFrame(rows, "j int, v int, mean double, inverse double").hint(hint)
 
 
-def distances(tall: DataFrame, params: MixtureParams, guards: Guards = Guards()) -> DataFrame:
-    """pid, j, d. The parameter table has k * p rows, whatever the data, and is broadcast."""
+def distances(tall: DataFrame, params: MixtureParams, guards: Guards = Guards(), hint: str = "BROADCAST") -> DataFrame:
+    """pid, j, d. The parameter table has k * p rows, whatever the data, and is broadcast; other hints are there to compare."""
     gap = F.col("val") - F.col("mean")
-    return tall.join(_tall_params(tall, params, guards), "v").groupBy("pid", "j").agg(F.sum(gap * gap * F.col("inverse")).alias("d"))
+    return tall.join(_tall_params(tall, params, guards, hint), "v").groupBy("pid", "j").agg(F.sum(gap * gap * F.col("inverse")).alias("d"))
 
 
 def densities(dist: DataFrame, params: MixtureParams, guards: Guards = Guards()) -> DataFrame:

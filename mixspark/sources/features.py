@@ -7,6 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..operators.relational import in_slices
 from ..session import cut
 from .io import load
 
@@ -61,13 +62,11 @@ def line_points(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def event_points(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Hour, value, the number in props, how often the user occurs, and seconds since the user's event before."""
-    e = load(spark, sf_dir, "events").select("event_id", "ts", "user_id", "value", "props")
-    by_user = Window.partitionBy("user_id")
-    before = F.lag("ts").over(by_user.orderBy("ts", "event_id"))
-    gap = F.coalesce(F.timestamp_diff("MICROSECOND", before, F.col("ts")), F.lit(0)) / 1e6
+    e = in_slices(load(spark, sf_dir, "events"), "user_id", "ts", "event_id", ("value", "props"))
+    gap = F.coalesce(F.timestamp_diff("MICROSECOND", "before", F.col("ts")), F.lit(0)) / 1e6
     return e.select(
         F.col("event_id").alias("pid"), F.hour("ts").cast("double").alias("hour"), "value", F.get_json_object("props", "$.k").cast("double").alias("k"),
-        F.count("*").over(by_user).cast("double").alias("user_events"), gap.alias("gap"),
+        F.col("key_rows").cast("double").alias("user_events"), gap.alias("gap"),
     )
 
 
@@ -89,14 +88,19 @@ def embedding_points(spark: SparkSession, sf_dir: str, p: int = 64) -> DataFrame
 
 
 def document_points(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Shape of documents: length, words, shares of digits, capitals and spaces, lines, and the language as 0/1 columns."""
+    """Shape of documents: length, words, shares of digits, capitals, spaces and punctuation, lines, mean length of a word, share
+    of lines that repeat another, and the language as 0/1 columns."""
     t = F.col("text")
+    lines = F.split(t, "\n", -1)
+    repeated = 1 - F.size(F.array_distinct(lines)) / F.size(lines)
+    blanks = F.regexp_count(t, F.lit("[ \\n\\t\\r]"))
     n = F.greatest(F.length(t), F.lit(1)).cast("double")
     share = lambda of: (F.regexp_count(t, F.lit(of)) / n)
     words = F.regexp_count(t, F.lit("[^ \\n\\t\\r]+")).cast("double")
     return load(spark, sf_dir, "documents").select(
         F.col("doc_id").alias("pid"), F.length(t).cast("double").alias("chars"), words.alias("words"), share("[0-9]").alias("digits"), share("[A-Z]").alias("capitals"),
-        share("[ \\n\\t\\r]").alias("blanks"), F.regexp_count(t, F.lit("\\n")).cast("double").alias("breaks"), *one_hot(F.col("lang"), ("de", "en", "es", "fr"), "lang_"),
+        share("[ \\n\\t\\r]").alias("blanks"), F.regexp_count(t, F.lit("\\n")).cast("double").alias("breaks"),
+        share("[!-/:-@\\[-`{-~]").alias("punctuation"), ((F.length(t) - blanks) / F.greatest(words, F.lit(1.0))).alias("word_length"), repeated.alias("repeated_lines"), *one_hot(F.col("lang"), ("de", "en", "es", "fr"), "lang_"),
     )
 
 
