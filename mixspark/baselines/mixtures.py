@@ -6,17 +6,19 @@ from dataclasses import replace
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.ml.clustering import GaussianMixture, KMeans
 from pyspark.ml.feature import VectorAssembler
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..driver import StopRule, fit
-from ..operators.fused import moments
+from ..operators.fused import member_matrix, moments
 from ..operators.updates import from_moments, new_variances
 from ..params import Guards, MixtureParams
+from ..session import cut
 from ..sources.features import feature_names
-from ..sources.layouts import numbered
+from ..sources.layouts import numbered, wide_to_packed
 
 
 def local_em(points: DataFrame, start: MixtureParams, iterations: int = 10, guards: Guards = Guards(), most_rows: int = 2_000_000) -> MixtureParams:
@@ -31,8 +33,6 @@ def local_em(points: DataFrame, start: MixtureParams, iterations: int = 10, guar
 
 def numpy_step(y: np.ndarray, params: MixtureParams, guards: Guards = Guards()) -> tuple[MixtureParams, float, int]:
     """One textbook iteration with two passes: the reference that tests hold strategies against."""
-    from ..operators.fused import member_matrix
-
     x, log_density, _ = member_matrix(y, params, guards)
     s0 = x.sum(axis=0)
     means = np.where(s0[:, None] > 0, (x.T @ y) / np.where(s0 > 0, s0, 1)[:, None], params.means)
@@ -79,15 +79,79 @@ def compressed_em(points: DataFrame, start: MixtureParams, iterations: int = 5,
         table = summaries(points, start, cells).persist()
     pdf: pd.DataFrame = table.drop("cell").toPandas()
     table.unpersist()
-    p, w = start.p, pdf["n"].to_numpy()
-    y, inner = pdf[[f"a{i}" for i in range(p)]].to_numpy(), pdf[[f"b{i}" for i in range(p)]].to_numpy()
-    from ..operators.fused import member_matrix
+    y, inner = (pdf[[f"{x}{i}" for i in range(start.p)]].to_numpy() for x in "ab")
+    return _fit_rows(pdf["n"].to_numpy(), y, inner, start, iterations, guards)
+
 
+def _fit_rows(n: np.ndarray, mean: np.ndarray, var: np.ndarray, model: MixtureParams, iterations: int, guards: Guards) -> MixtureParams:
+    """Iterations over rows that stand for n points each. Spread inside a row is no information about means but is about variances."""
     for _ in range(iterations):
-        s0, s1, s2, _, _, n = moments(y, w, start, guards)
-        x = member_matrix(y, start, guards)[0] * w[:, None]
-        start = from_moments(start, s0, s1, s2 + x.T @ inner, int(n), guards)  # spread inside a cell is no information about means but is about variances
-    return start
+        s0, s1, s2, _, _, total = moments(mean, n, model, guards)
+        x = member_matrix(mean, model, guards)[0] * n[:, None]
+        model = from_moments(model, s0, s1, s2 + x.T @ var, int(total), guards)
+    return model
+
+
+def _merged(n: np.ndarray, mean: np.ndarray, var: np.ndarray, group: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """One row a group, with the count, mean and variance of all its points."""
+    add = lambda x: np.bincount(group, x, minlength=group.max() + 1)
+    total = add(n)
+    centre = np.stack([add(n * c) for c in mean.T], axis=1) / total[:, None]
+    gap = mean - centre[group]
+    return total, centre, np.stack([add(n * c) for c in (var + gap * gap).T], axis=1) / total[:, None]
+
+
+def squeeze(n: np.ndarray, mean: np.ndarray, var: np.ndarray, model: MixtureParams, most: int, sure: float, guards: Guards) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """At most `most` rows for the same points: rows that surely belong to a cluster (membership of `sure` or more) become one row of
+    that cluster, and the others one row a cell, whose side is doubled until they fit."""
+    x, _, d = member_matrix(mean, model, guards)
+    best, certain = x.argmax(axis=1), (x.max(axis=1) >= sure) & (d.min(axis=1) <= model.p)
+    scale = np.sqrt(np.maximum(model.row_variances().mean(axis=0), 1e-300))
+    cells = 8.0
+    while True:
+        key = np.column_stack([best, certain, np.where(certain[:, None], 0.0, np.round(mean / scale * cells))])
+        group = np.unique(key, axis=0, return_inverse=True)[1].ravel()
+        if group.max() < most:
+            return _merged(n, mean, var, group)
+        cells = cells / 2 if cells > 2.0**-40 else 0.0
+
+
+def buffered_rows(points: DataFrame, model: MixtureParams, buffer_rows: int = 20_000, sure: float = 0.99, refine: int = 1, most_rows: int = 200_000) -> DataFrame:
+    """n, mean, var: at most most_rows rows that stand for all points, made in one scan with a buffer of bounded size in each task.
+
+    Points stream into the buffer; when it is full the model is refined on it and half of it is freed by `squeeze`. Tasks' buffers are
+    merged in the same way, eight at a time, until all fit one machine. Counts, means and variances of the whole stay exact.
+    """
+    if buffer_rows < 4 * (model.k + 1) or most_rows < buffer_rows:
+        raise ValueError("the buffer must hold four rows a cluster, and the last machine one buffer")
+    guards, p = Guards(underflow="logsumexp"), model.p
+
+    def stream(batches):
+        own, held = model, (np.empty(0), np.empty((0, p)), np.empty((0, p)))
+        for b in batches:
+            column = lambda c, b=b: np.asarray(b.column(c).flatten().to_numpy(zero_copy_only=False), float).reshape(-1, p)
+            y = column("mean")
+            fresh = (b.column("n").to_numpy(), y, column("var")) if "var" in b.schema.names else (np.ones(len(y)), y, np.zeros_like(y))
+            for at in range(0, len(y), buffer_rows):
+                held = tuple(np.concatenate([h, f[at : at + buffer_rows]]) for h, f in zip(held, fresh, strict=True))
+                if len(held[0]) > buffer_rows:
+                    own = _fit_rows(*held, own, refine, guards)
+                    held = squeeze(*held, own, buffer_rows // 2, sure, guards)
+        if len(held[0]):
+            lists = [pa.array(list(h), pa.list_(pa.float64())) for h in held[1:]]
+            yield pa.RecordBatch.from_arrays([pa.array(held[0]), *lists], names=["n", "mean", "var"])
+
+    packed = points if dict(points.dtypes).get("f", "").startswith("array") else wide_to_packed(points)
+    rows = cut(packed.select(F.col("f").alias("mean")).mapInArrow(stream, "n double, mean array<double>, var array<double>"))
+    while (count := rows.count()) > most_rows:
+        rows = cut(rows.repartition(-(-count // (8 * buffer_rows))).mapInArrow(stream, rows.schema))
+    return rows
+
+
+def buffered_em(points: DataFrame, start: MixtureParams, iterations: int = 5, guards: Guards = Guards(), **options) -> MixtureParams:
+    """EM in bounded memory over one scan: fit on the rows that streaming buffers leave."""
+    pdf = buffered_rows(points, start, **options).toPandas()
+    return _fit_rows(pdf["n"].to_numpy(), np.stack(pdf["mean"]), np.stack(pdf["var"]), start, iterations, guards)
 
 
 def _vectors(points: DataFrame) -> DataFrame:

@@ -14,8 +14,8 @@ from pyspark.sql import functions as F
 
 from . import init
 from .baselines import background, compressed_em, local_em, mllib_gmm, sample_only
-from .baselines.mixtures import mllib_kmeans
-from .driver import StopRule, fit, kmeans
+from .baselines.mixtures import buffered_em, buffered_rows, mllib_kmeans
+from .driver import StopRule, fit, kmeans, one_iteration
 from .functions import measures
 from .functions.density import log_weights
 from .functions.numbers import significant, significant_sql
@@ -23,6 +23,7 @@ from .operators import hybrid, score, tall, wide
 from .operators.relational import as_of, gaps, interval_pairs, sessions, windows
 from .params import Guards, MixtureParams
 from .plans import cost, oracle, sqlgen
+from .plans.measured import measure
 from .sources import features, gen
 from .sources.io import load
 from .session import cut
@@ -125,11 +126,13 @@ def customer_rfm(spark, sf_dir):
 _COUNT = "len(regexp_extract_all(text, '{}'))"
 
 
-_DOCUMENTS = f"""SELECT doc_id AS pid, CAST(length(text) AS DOUBLE) AS chars, CAST({_COUNT.format('[^ \\n\\t\\r]+')} AS DOUBLE) AS words, d, c, b, CAST(breaks AS DOUBLE) AS breaks, {', '.join(f"CASE WHEN lang = '{x}' THEN 1.0 ELSE 0.0 END AS lang_{x}" for x in ('de', 'en', 'es', 'fr'))}
-  FROM (SELECT *, {_COUNT.format('[0-9]')} / greatest(length(text), 1)::DOUBLE AS d, {_COUNT.format('[A-Z]')} / greatest(length(text), 1)::DOUBLE AS c, {_COUNT.format('[ \\n\\t\\r]')} / greatest(length(text), 1)::DOUBLE AS b, {_COUNT.format('\\n')} AS breaks FROM documents)"""
+_PUNCTUATION = "[!-/:-@\\[-`{-~]"
+_DOCUMENTS = f"""SELECT doc_id AS pid, CAST(length(text) AS DOUBLE) AS chars, CAST({_COUNT.format('[^ \\n\\t\\r]+')} AS DOUBLE) AS words, d, c, b, CAST(breaks AS DOUBLE) AS breaks, u,
+  (length(text) - {_COUNT.format('[ \\n\\t\\r]')}) / greatest({_COUNT.format('[^ \\n\\t\\r]+')}, 1)::DOUBLE AS wl, 1 - len(list_distinct(string_split(text, chr(10)))) / len(string_split(text, chr(10)))::DOUBLE AS rl, {', '.join(f"CASE WHEN lang = '{x}' THEN 1.0 ELSE 0.0 END AS lang_{x}" for x in ('de', 'en', 'es', 'fr'))}
+  FROM (SELECT *, {_COUNT.format('[0-9]')} / greatest(length(text), 1)::DOUBLE AS d, {_COUNT.format('[A-Z]')} / greatest(length(text), 1)::DOUBLE AS c, {_COUNT.format('[ \\n\\t\\r]')} / greatest(length(text), 1)::DOUBLE AS b, {_COUNT.format(_PUNCTUATION)} / greatest(length(text), 1)::DOUBLE AS u, {_COUNT.format('\\n')} AS breaks FROM documents)"""
 
 
-@query(f"SELECT pid, chars, words, {', '.join(f'{S9(x)} AS {n}' for n, x in (('digits', 'd'), ('capitals', 'c'), ('blanks', 'b')))}, breaks, lang_de, lang_en, lang_es, lang_fr FROM ({_DOCUMENTS})")
+@query(f"SELECT pid, chars, words, {', '.join(f'{S9(x)} AS {n}' for n, x in (('digits', 'd'), ('capitals', 'c'), ('blanks', 'b'), ('punctuation', 'u'), ('word_length', 'wl'), ('repeated_lines', 'rl')))}, breaks, lang_de, lang_en, lang_es, lang_fr FROM ({_DOCUMENTS})")
 def doc_shape_features(spark, sf_dir):
     return _rounded(features.document_points(spark, sf_dir))
 
@@ -608,6 +611,43 @@ def event_session(spark, sf_dir):
     return sessions(load(spark, sf_dir, "events"), "user_id", "30 minutes").select("user_id", "start_us", "stop_us", "n", S("total"))
 
 
+_COUNTED = "count(*) AS n, count(o_orderkey) AS n_orders, count(c_custkey) AS n_customers, round(sum(c_acctbal), 2) AS balance"
+
+
+def _join_kind(how: str, sql: str, doc: str):
+    def f(spark, sf_dir):
+        c = load(spark, sf_dir, "customer").select("c_custkey", "c_acctbal", "c_nationkey").filter("c_acctbal > 0")
+        o = load(spark, sf_dir, "orders").select("o_orderkey", "o_custkey").filter("o_orderkey % 3 <> 0")
+        return o.join(c, F.col("o_custkey") == F.col("c_custkey"), how).agg(F.count("*").alias("n"), F.count("o_orderkey").alias("n_orders"), F.count("c_custkey").alias("n_customers"), F.round(F.sum("c_acctbal"), 2).alias("balance"))
+
+    f.__name__, f.__doc__ = f"orders_customers_{how}", doc
+    return query(f"SELECT {_COUNTED} FROM (SELECT o_orderkey, o_custkey FROM orders WHERE o_orderkey % 3 <> 0) {sql} JOIN (SELECT c_custkey, c_acctbal FROM customer WHERE c_acctbal > 0) ON o_custkey = c_custkey")(f)
+
+
+_join_kind("inner", "INNER", "Two of three orders with customers in credit.")
+_join_kind("right", "RIGHT", "Customers in credit, with or without such orders.")
+_join_kind("full", "FULL", "Either side, matched or not.")
+
+
+@query("SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)")
+def customers_with_orders_semi(spark, sf_dir):
+    """Customers that have an order: no row is repeated by its orders."""
+    return load(spark, sf_dir, "customer").select("c_custkey").join(load(spark, sf_dir, "orders").select("o_custkey"), F.col("c_custkey") == F.col("o_custkey"), "left_semi")
+
+
+def _distance_by(hint: str):
+    def f(spark, sf_dir):
+        pts = _points(spark, sf_dir)
+        return tall.distances(wide_to_tall(pts), _p0(pts), hint=hint).select("pid", "j", S("d"))
+
+    f.__name__, f.__doc__ = f"dist_join_{hint.lower()}", f"Distances by the tall layout, the join with the parameters forced to {hint}."
+    return query(_DIST)(f)
+
+
+for _hint in ("BROADCAST", "MERGE", "SHUFFLE_HASH", "SHUFFLE_REPLICATE_NL"):
+    _distance_by(_hint)
+
+
 # --- cost model -----------------------------------------------------------------------------------------------------------------------
 
 _GRID = [(n, p, k) for n in (10_000, 1_545_075) for p in (6, 100) for k in (9, 50)]
@@ -637,6 +677,27 @@ def cost_text_table(spark, sf_dir):
     return _cost_table(spark, lambda s, n, p, k: cost.statement_chars(s, k, p))
 
 
+@query(f"WITH {_B} SELECT strategy, passes, passes * (SELECT count(*) FROM wide) AS rows FROM (VALUES ('wide', 2), ('fused_sql', 1), ('fused_arrow', 1)) AS t(strategy, passes)")
+def measured_scans(spark, sf_dir):
+    """Scans of the points, and rows they put out, as counted in the executed plans of an iteration."""
+    pts = _points(spark, sf_dir).persist()
+    p0 = _p0(pts)
+    found = [(s, measure(spark, lambda s=s: one_iteration(pts, p0, s))) for s in ("wide", "fused_sql", "fused_arrow")]
+    pts.unpersist()
+    return spark.createDataFrame([(s, m.scans(), m.scanned()) for s, m in found], "strategy string, passes int, rows long")
+
+
+@query()
+def measured_costs(spark, sf_dir):
+    """Scans, rows scanned a point, seconds, and bytes shuffled, spilled and held, of an iteration by each strategy."""
+    pts = _points(spark, sf_dir).persist()
+    n, p0 = pts.count(), _p0(pts)
+    found = [(s, measure(spark, lambda s=s: one_iteration(pts, p0, s))) for s in ("wide", "tall", "tall_join", "hybrid", "fused_sql", "fused_arrow")]
+    pts.unpersist()
+    rows = [(s, m.scans(), m.scanned() / max(n, 1), m.seconds, m.shuffle_bytes, m.spill_bytes, m.peak_memory) for s, m in found]
+    return spark.createDataFrame(rows, "strategy string, scans int, rows_a_point double, seconds double, shuffle_bytes long, spill_bytes long, peak_memory long")
+
+
 # --- whole fits: invariants are tested instead of values ---------------------------------------------------------------------------------
 
 
@@ -678,7 +739,7 @@ basket_fit_k9 = _checked_fit("basket_fit_k9", "The retail workload: six variable
 lineitem_fit_k10 = _checked_fit("lineitem_fit_k10", "Order lines: ten variables, ten clusters.", _LINES, ["quantity", "extendedprice", "discount", "tax", "linenumber", "ship_day", "ship_weekday", "p_size", "p_retailprice", "o_totalprice"], 10, 2, features.line_points)
 _checked_fit("event_fit_k5", "Events: five variables, five clusters.", _EVENTS, ["hour", "value", "k", "user_events", "gap"], 5, 3, features.event_points)
 _checked_fit("customer_fit_k5", "Customers: four variables, five clusters.", _CUSTOMERS, ["recency", "frequency", "money", "acctbal"], 5, 3, features.customer_points)
-_checked_fit("doc_fit_k6", "Shapes of documents: ten variables, six clusters.", _DOCUMENTS, ["chars", "words", "d", "c", "b", "breaks", *(f"lang_{x}" for x in ("de", "en", "es", "fr"))], 6, 3, features.document_points)
+_checked_fit("doc_fit_k6", "Shapes of documents: thirteen variables, six clusters.", _DOCUMENTS, ["chars", "words", "d", "c", "b", "breaks", "u", "wl", "rl", *(f"lang_{x}" for x in ("de", "en", "es", "fr"))], 6, 3, features.document_points)
 
 
 def _mixed(spark, sf_dir):
@@ -759,17 +820,29 @@ def init_compare(spark, sf_dir):
 
 @query()
 def baseline_compare(spark, sf_dir):
-    """Log-likelihood of the full fit, the compressing fit, the sample-only fit and the local fit from the same start."""
+    """Log-likelihood of the full fit, both compressing fits, the sample-only fit and the local fit from the same start."""
     pts = features.standardize(features.baskets(spark, sf_dir)).persist()
     start = init.from_sample(numbered(pts), 5)
     found = {
-        "full": fit(pts, 5, init=start, stop=StopRule(-1.0, 5)).params, "compressed": compressed_em(pts, start, iterations=5), "sample_only": sample_only(pts, 5, 0.1), "local": local_em(pts, start, iterations=5),
+        "full": fit(pts, 5, init=start, stop=StopRule(-1.0, 5)).params, "compressed": compressed_em(pts, start, iterations=5), "buffered": buffered_em(pts, start, iterations=5), "sample_only": sample_only(pts, 5, 0.1), "local": local_em(pts, start, iterations=5),
     }
     rows = [(name, measures.loglik(score.soft_scores(pts, m, Guards(underflow="logsumexp")))[0]) for name, m in found.items()]
     pts.unpersist()
     return _summary(spark, rows)
 
 
+@query(f"WITH {_B}, {oracle.tall(P)} SELECT CAST(v AS INT) AS v, CAST(count(*) AS DOUBLE) AS n, {S9('avg(val)')} AS mean, {S9('var_pop(val)')} AS var FROM tall GROUP BY v")
+def buffered_totals(spark, sf_dir):
+    """Counts, means and variances of all points from the rows that bounded buffers leave of them: none may be lost on the way."""
+    pts = _points(spark, sf_dir)
+    rows = buffered_rows(pts, _p0(pts), buffer_rows=1000, most_rows=2000)
+    by_variable = rows.select("n", F.posexplode(F.arrays_zip("mean", "var")).alias("v0", "row")).select((F.col("v0") + 1).cast("int").alias("v"), "n", "row.mean", "row.var")
+    means = by_variable.groupBy("v").agg(F.sum("n").alias("total"), (F.sum(F.col("n") * F.col("mean")) / F.sum("n")).alias("centre"))
+    gap = F.col("mean") - F.col("centre")
+    spread = by_variable.join(F.broadcast(means), "v").groupBy("v", "total", "centre").agg((F.sum(F.col("n") * (F.col("var") + gap * gap)) / F.col("total")).alias("spread"))
+    return spread.select("v", F.col("total").alias("n"), S("centre").alias("mean"), S("spread").alias("var"))
+
+
 @query()
 def mllib_mixture(spark, sf_dir):
     return mllib_gmm(features.standardize(features.baskets(spark, sf_dir)), K)

@@ -11,11 +11,12 @@ from pyspark.sql import functions as F
 
 from mixspark import init
 from mixspark.baselines import agglomerate, cf_summaries, compressed_em, density_regions, grid_subspace, hyperplane_grid, local_em, medoid_search, mllib_kmeans, projected
-from mixspark.baselines.mixtures import numpy_step
+from mixspark.baselines.mixtures import buffered_em, buffered_rows, numpy_step, squeeze
 from mixspark.driver import StopRule, fit, kmeans
 from mixspark.functions import measures
 from mixspark.functions.udfs import GridInit, UnpackModel, register_sql, weighted_mean
 from mixspark.operators import hybrid, score, tall, wide
+from mixspark.operators.relational import gaps
 from mixspark.params import Guards, MixtureParams
 from mixspark.plans import cost, sqlgen
 from mixspark.queries import ORACLES, QUERIES
@@ -24,7 +25,7 @@ from mixspark.sources.io import load
 from mixspark.streaming import streams
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-FAST = ("basket_features", "event_points", "customer_rfm", "point_layout_roundtrip", "gen_points", "dist_hybrid", "member_invdist", "member_tall_join", "mstep_pooled", "em_hybrid_t3", "em_generated_sql_t3", "em_full_t2", "kmeans_hard_t3", "null_unit", "null_floor", "em_marginal_t3", "em_tied_full_t2", "basket_fit_k9", "choose_k_bic", "density_regions_baskets", "dense_subspaces", "separating_planes", "narrow_variables", "micro_clusters", "em_generated_wide_t2", "em_generated_tall_t2", "hard_labels", "cluster_cube_segment", "event_asof_model", "event_interval_pairs", "event_session", "cost_scan_table")
+FAST = ("basket_features", "event_points", "customer_rfm", "point_layout_roundtrip", "gen_points", "dist_hybrid", "member_invdist", "member_tall_join", "mstep_pooled", "em_hybrid_t3", "em_generated_sql_t3", "em_full_t2", "kmeans_hard_t3", "null_unit", "null_floor", "em_marginal_t3", "em_tied_full_t2", "basket_fit_k9", "choose_k_bic", "density_regions_baskets", "dense_subspaces", "separating_planes", "narrow_variables", "micro_clusters", "em_generated_wide_t2", "em_generated_tall_t2", "hard_labels", "cluster_cube_segment", "event_asof_model", "event_interval_pairs", "event_session", "cost_scan_table", "event_gap_lag", "doc_shape_features", "dist_join_merge", "dist_join_shuffle_replicate_nl", "orders_customers_full", "customers_with_orders_semi", "measured_scans", "buffered_totals")
 
 
 @pytest.fixture(scope="module")
@@ -308,3 +309,47 @@ def test_dense_subspaces_by_brute_force(spark):
 def test_statements_of_every_strategy_are_their_own():
     texts = {s: [x.text for x in sqlgen.statements(s, 2, 3)] for s in ("wide", "tall", "hybrid")}
     assert len(texts["tall"]) == 7 and texts["wide"][0] != texts["hybrid"][0] and "GROUP BY j, v" in texts["tall"][-1] and "c2_3" in texts["wide"][0]
+
+
+def test_gaps_do_not_depend_on_the_slices(spark):
+    rows = [(i, i % 7 or None, f"2024-01-{1 + i * 13 % 27:02d} {i % 24:02d}:00:00" if i % 11 else None) for i in range(300)]
+    events = spark.createDataFrame(rows, "ident int, who int, at string").selectExpr("ident", "who", "CAST(at AS timestamp_ntz) AS ts")
+    whole = sorted(gaps(events, "who", "ts", "ident", 10**9).collect())
+    assert len(whole) == 300 and sum(r.gap > 0 for r in whole) > 200
+    for seconds in (3600, 86_400, 10**6):
+        assert sorted(gaps(events, "who", "ts", "ident", seconds).collect()) == whole
+    assert gaps(events.limit(0), "who", "ts", "ident").count() == 0
+
+
+def test_buffers_are_bounded_and_keep_every_point(spark):
+    points = gen.mixture(spark, 30_000, 3, 4, seed=3).drop("truth").repartition(6)
+    start = init.grid(points, 4)
+    rows = buffered_rows(points, start, buffer_rows=400, most_rows=1000).toPandas()
+    assert len(rows) <= 1000 and rows["n"].sum() == points.count()
+    y, mean, var = points.select("f1", "f2", "f3").toPandas().to_numpy(), np.stack(rows["mean"]), np.stack(rows["var"])
+    centre = rows["n"].to_numpy() @ mean / rows["n"].sum()
+    np.testing.assert_allclose(centre, y.mean(axis=0), rtol=1e-9)
+    np.testing.assert_allclose(rows["n"].to_numpy() @ (var + (mean - centre) ** 2) / rows["n"].sum(), y.var(axis=0), rtol=1e-9)
+    llh = lambda m: measures.loglik(score.soft_scores(points, m, Guards(underflow="logsumexp")))[0]
+    full = fit(points, 4, init=start, stop=StopRule(-1, 8)).params
+    assert llh(buffered_em(points, start, 8, buffer_rows=400, most_rows=1000)) > llh(full) - 0.02 * abs(llh(full))
+    with pytest.raises(ValueError, match="buffer"):
+        buffered_rows(points, start, buffer_rows=8)
+
+
+def test_squeeze_fits_however_far_points_lie(spark):
+    rng = np.random.default_rng(1)
+    y = rng.normal(size=(2000, 2)) * 10.0 ** rng.integers(0, 12, size=(2000, 1))
+    model = MixtureParams(np.array([[0.0, 0.0], [5.0, 5.0]]), np.ones(2), np.array([0.5, 0.5]))
+    n, mean, var = squeeze(np.ones(2000), y, np.zeros_like(y), model, 50, 0.99, Guards(underflow="logsumexp"))
+    assert len(n) <= 50 and n.sum() == 2000 and (var >= 0).all()
+    np.testing.assert_allclose(n @ mean, y.sum(axis=0), rtol=1e-6)
+
+
+def test_document_shapes_of_awkward_texts(spark, tmp_path):
+    rows = [(1, "", "en"), (2, "a!\nb\na!\n", "de"), (3, "?" * 5000, None)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string").write.parquet(str(tmp_path / "documents.parquet"))
+    got = {r.pid: r for r in features.document_points(spark, str(tmp_path)).collect()}
+    assert (got[1].word_length, got[1].repeated_lines, got[1].punctuation) == (0, 0, 0)
+    assert (got[2].word_length, got[2].repeated_lines, got[2].breaks) == (5 / 3, 0.25, 3)
+    assert (got[3].word_length, got[3].punctuation) == (5000, 1)
