@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import os
+import tempfile
 from dataclasses import replace
 
 import numpy as np
@@ -21,27 +23,61 @@ from ..sources.features import feature_names
 from ..sources.layouts import numbered, wide_to_packed
 
 
-def local_em(points: DataFrame, start: MixtureParams, iterations: int = 10, guards: Guards = Guards(), most_rows: int = 2_000_000) -> MixtureParams:
-    """Export to one machine and fit there: refused beyond a row cap, which is what makes it a baseline only."""
-    if points.limit(most_rows + 1).count() > most_rows:
+def local_em(points: DataFrame, start: MixtureParams, iterations: int = 10, guards: Guards = Guards(), most_rows: int | None = None, block_rows: int = 100_000) -> MixtureParams:
+    """Export to one machine and fit there: one task takes all points, which is what makes it a baseline only.
+
+    They go to a file on that machine's disk, and each iteration reads it twice in blocks of block_rows, so memory is bounded
+    whatever the number of points. More than most_rows are refused, if that is given.
+    """
+    if most_rows is not None and points.limit(most_rows + 1).count() > most_rows:
         raise ValueError(f"more than {most_rows} points do not fit one machine")
-    y = points.select(*feature_names(points)).toPandas().to_numpy(float)
-    for _ in range(iterations):
-        start = numpy_step(y, start, guards)[0]
-    return start
+    p = start.p
+
+    def run(batches):
+        with tempfile.TemporaryFile(dir=os.environ.get("SPARK_LOCAL_DIRS", "").split(",")[0] or None) as f:
+            for b in batches:
+                np.asarray(b.column(0).flatten().to_numpy(zero_copy_only=False), float).tofile(f)
+
+            def blocks():
+                f.seek(0)
+                while len(y := np.fromfile(f, count=block_rows * p)):
+                    yield y.reshape(-1, p)
+
+            params = start
+            for _ in range(iterations):
+                params = _textbook_step(blocks, params, guards)[0]
+            found = [params.means.ravel(), params.variances.ravel(), params.weights]
+            yield pa.RecordBatch.from_arrays([*[pa.array([list(a)], pa.list_(pa.float64())) for a in found], pa.array([params.n], pa.int64())], names=["means", "variances", "weights", "n"])
+
+    packed = points if dict(points.dtypes).get("f", "").startswith("array") else wide_to_packed(points)
+    r = packed.select("f").repartition(1).mapInArrow(run, "means array<double>, variances array<double>, weights array<double>, n long").first()
+    shaped = {c: np.array(r[c], float).reshape(getattr(start, c).shape) for c in ("means", "variances", "weights")}
+    return replace(start, **shaped, n=r["n"], iteration=start.iteration + iterations)
 
 
 def numpy_step(y: np.ndarray, params: MixtureParams, guards: Guards = Guards()) -> tuple[MixtureParams, float, int]:
     """One textbook iteration with two passes: the reference that tests hold strategies against."""
-    x, log_density, _ = member_matrix(y, params, guards)
-    s0 = x.sum(axis=0)
-    means = np.where(s0[:, None] > 0, (x.T @ y) / np.where(s0 > 0, s0, 1)[:, None], params.means)
-    if params.covariance in ("tied", "diag"):
-        scatter = np.stack([x[:, j] @ (y - means[j]) ** 2 for j in range(params.k)])
-    else:
-        scatter = np.stack([((y - means[j]) * x[:, j, None]).T @ (y - means[j]) for j in range(params.k)])
-    new = replace(params, means=means, variances=new_variances(scatter, s0, len(y), params), weights=s0 / s0.sum(), n=len(y), iteration=params.iteration + 1)
-    return new, float(np.nansum(log_density)), int(np.isnan(log_density).sum())
+    return _textbook_step(lambda: [y], params, guards)
+
+
+def _textbook_step(blocks, params: MixtureParams, guards: Guards) -> tuple[MixtureParams, float, int]:
+    """One textbook iteration over the points in blocks(), which gives them anew for each of the two passes."""
+    k, p = params.k, params.p
+    s0, sums, llh, gone, n = np.zeros(k), np.zeros((k, p)), 0.0, 0, 0
+    for y in blocks():
+        x, log_density, _ = member_matrix(y, params, guards)
+        s0, sums, llh = s0 + x.sum(axis=0), sums + x.T @ y, llh + float(np.nansum(log_density))
+        gone, n = gone + int(np.isnan(log_density).sum()), n + len(y)
+    means = np.where(s0[:, None] > 0, sums / np.where(s0 > 0, s0, 1)[:, None], params.means)
+    scatter = np.zeros((k, p) if params.covariance in ("tied", "diag") else (k, p, p))
+    for y in blocks():
+        x = member_matrix(y, params, guards)[0]
+        if params.covariance in ("tied", "diag"):
+            scatter += np.stack([x[:, j] @ (y - means[j]) ** 2 for j in range(k)])
+        else:
+            scatter += np.stack([((y - means[j]) * x[:, j, None]).T @ (y - means[j]) for j in range(k)])
+    new = replace(params, means=means, variances=new_variances(scatter, s0, n, params), weights=s0 / s0.sum(), n=n, iteration=params.iteration + 1)
+    return new, llh, gone
 
 
 def sample_only(points: DataFrame, k: int, fraction: float = 0.1, seed: int = 1, iterations: int = 10) -> MixtureParams:

@@ -203,6 +203,22 @@ def test_baselines(spark, baskets):
         local_em(z, start, 1, most_rows=10)
 
 
+def test_local_em_takes_all_points_in_bounded_blocks(spark):
+    """More points than one block, in each form of covariance; and more than the two million that were once refused."""
+    y = np.random.default_rng(6).normal(0, 3, (1000, 2))
+    points = spark.createDataFrame([(i, *map(float, r)) for i, r in enumerate(y)], "pid long, f1 double, f2 double")
+    for covariance, variances in (("tied", np.ones(2)), ("diag", np.ones((2, 2))), ("full", np.tile(np.eye(2), (2, 1, 1)))):
+        start = MixtureParams(np.array([[-1.0, 0.0], [1.0, 0.0]]), variances, np.array([0.5, 0.5]), covariance)
+        expected = numpy_step(y, numpy_step(y, start)[0])[0]
+        got = local_em(points, start, 2, block_rows=64)
+        assert got.n == 1000 and got.iteration == expected.iteration
+        for c in ("means", "variances", "weights"):
+            np.testing.assert_allclose(getattr(got, c), getattr(expected, c), rtol=1e-9, atol=1e-12)
+    many = spark.range(2_000_001).select(F.col("id").alias("pid"), (F.col("id") % 3).cast("double").alias("f1"))
+    got = local_em(many, MixtureParams(np.array([[0.5]]), np.ones(1), np.ones(1)), 1)
+    assert got.n == 2_000_001 and got.means[0, 0] == pytest.approx(1) and got.variances[0] == pytest.approx(2 / 3)
+
+
 def test_compressed_em_counts_every_point_in_however_few_cells(spark):
     y = np.random.default_rng(4).normal(0, 30, (300, 6))
     points = spark.createDataFrame([(i, *map(float, r)) for i, r in enumerate(y)], "pid long, " + ", ".join(f"f{v + 1} double" for v in range(6)))
