@@ -89,11 +89,20 @@ class Remembered(dict):
         value = self.older.get(key)
         if value is None:
             value = self.f(key)
+        self.keep(key, value)
+        return value
+
+    def keep(self, key, value) -> None:
         if len(self) >= self.limit:
             self.older = dict(self)
             self.clear()
         self[key] = value
-        return value
+
+    def learn(self, keys: set, values_of) -> None:
+        """Work out the values of all keys that aren't remembered at once, by values_of(list of keys)."""
+        fresh = [k for k in keys.difference(self).difference(self.older) if len(k) <= self.longest]
+        for key, value in zip(fresh, values_of(fresh), strict=True):
+            self.keep(key, value)
 
 
 class PrefixCounter:
