@@ -230,6 +230,15 @@ def test_compressed_em_counts_every_point_in_however_few_cells(spark):
         np.testing.assert_allclose(got.row_variances()[0], y.var(axis=0), rtol=1e-9)
 
 
+def test_generated_points_stand_for_the_orders_of_the_table(spark, sf):
+    keys = [r[0] for r in load(spark, sf, "orders").select("o_orderkey").collect()]
+    got = QUERIES["gen_points"](spark, sf).collect()
+    assert sorted(r["pid"] for r in got) == sorted(keys)
+    first = {r["pid"]: r for r in gen.mixture(spark, 1000, 2, 3).collect()}
+    both = [r for r in got if r["pid"] in first]
+    assert both and all(r["truth"] == first[r["pid"]]["truth"] and r["f1"] == pytest.approx(first[r["pid"]]["f1"], rel=1e-8) for r in both)
+
+
 def test_cost_model():
     assert cost.scans("hybrid", 9) == {"n": 21, "pn": 1, "kn": 0, "kpn": 0}
     assert cost.minimum_scans() == 4 and cost.statement_chars("horizontal", 50, 100) == 50_000
