@@ -239,6 +239,16 @@ def test_generated_points_stand_for_the_orders_of_the_table(spark, sf):
     assert both and all(r["truth"] == first[r["pid"]]["truth"] and r["f1"] == pytest.approx(first[r["pid"]]["f1"], rel=1e-8) for r in both)
 
 
+@pytest.mark.parametrize("name", ["cost_rows_table"])
+def test_costs_are_those_of_point_sets_in_the_tables(spark, sf, name):
+    df = QUERIES[name](spark, sf)
+    read = {f.rsplit("/", 1)[1] for f in df.inputFiles()}
+    assert {"lineitem.parquet", "part.parquet", "orders.parquet", "customer.parquet", "embeddings.parquet"} <= read
+    counts = {(r["points"], r["n"], r["p"]) for r in df.collect()}
+    made = {"baskets": features.baskets, "lines": features.line_points, "customers": features.customer_points}
+    assert counts == {(n, f(spark, sf).count(), len(features.feature_names(f(spark, sf)))) for n, f in made.items()} | {("embeddings", load(spark, sf, "embeddings").count(), 64)}
+
+
 def test_cost_model():
     assert cost.scans("hybrid", 9) == {"n": 21, "pn": 1, "kn": 0, "kpn": 0}
     assert cost.minimum_scans() == 4 and cost.statement_chars("horizontal", 50, 100) == 50_000
