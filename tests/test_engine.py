@@ -239,7 +239,7 @@ def test_generated_points_stand_for_the_orders_of_the_table(spark, sf):
     assert both and all(r["truth"] == first[r["pid"]]["truth"] and r["f1"] == pytest.approx(first[r["pid"]]["f1"], rel=1e-8) for r in both)
 
 
-@pytest.mark.parametrize("name", ["cost_rows_table", "cost_scan_table"])
+@pytest.mark.parametrize("name", ["cost_rows_table", "cost_scan_table", "cost_text_table"])
 def test_costs_are_those_of_point_sets_in_the_tables(spark, sf, name):
     df = QUERIES[name](spark, sf)
     read = {f.rsplit("/", 1)[1] for f in df.inputFiles()}
